@@ -11,7 +11,7 @@ from tufilter.llm.common import held_out, read_table
 
 
 def op2_compression_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Quality score of every document; ``score`` is rounded to no digits, ``predicted`` is 1 from 0.3 on."""
+    """Quality score of every document; ``predicted`` is 1 from 0.3 on."""
     from tufilter.llm.quality import HOLD_MODULUS, HOLD_REMAINDER, fit_quality, score_quality
 
     docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
@@ -21,6 +21,13 @@ def op2_compression_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op5_covering_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tufilter.llm.simhash import hex_fingerprint, near_duplicates
+
+    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
+    return near_duplicates(docs, width=3, radius=3).select("doc_id", hex_fingerprint(F.col("fp")).alias("fingerprint"), "component_id")
+
+
 def op9_suffix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tufilter.llm.decontaminate import contamination_report
 
@@ -32,6 +39,7 @@ def op9_suffix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 def llm_queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_compression_quality": op2_compression_quality,
+        "op5_covering_simhash": op5_covering_simhash,
         "op9_suffix_decontamination": op9_suffix_decontamination,
     }
 
