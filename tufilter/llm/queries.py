@@ -28,6 +28,26 @@ def op5_covering_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(docs, width=3, radius=3).select("doc_id", hex_fingerprint(F.col("fp")).alias("fingerprint"), "component_id")
 
 
+def tokenizer_path() -> str:
+    from tufilter import _tokenizer_assets
+
+    return _tokenizer_assets.path("word_bpe_49k.json")
+
+
+def op8_transducer_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tufilter.llm.bpe import build_lexicon, decode, encode, frequent_words, load_word_bpe
+
+    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
+    bpe = load_word_bpe(tokenizer_path())
+    ids = encode(docs, bpe, build_lexicon(bpe, frequent_words(docs, bpe))).drop("text")
+    return decode(ids, bpe).select(
+        "doc_id",
+        F.size("ids").cast("long").alias("n_tokens"),
+        F.sha2(F.array_join(F.col("ids").cast("array<string>"), " "), 256).alias("ids_sha256"),
+        F.sha2("decoded", 256).alias("decoded_sha256"),
+    )
+
+
 def op9_suffix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tufilter.llm.decontaminate import contamination_report
 
@@ -40,6 +60,7 @@ def llm_queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_compression_quality": op2_compression_quality,
         "op5_covering_simhash": op5_covering_simhash,
+        "op8_transducer_bpe": op8_transducer_bpe,
         "op9_suffix_decontamination": op9_suffix_decontamination,
     }
 
