@@ -28,6 +28,34 @@ def op5_covering_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(docs, width=3, radius=3).select("doc_id", hex_fingerprint(F.col("fp")).alias("fingerprint"), "component_id")
 
 
+def op6_content_addressed_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tufilter.llm.warc import read_records, write_archive
+
+    archive = write_archive(read_table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+    return read_records(archive).select(F.col("record_id").alias("page_id"), "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+def op7_delta_token_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Totals after four commits: insert counts by words, revise them to letter runs, insert counts by words under a
+    second version, delete one source from it; the revision is committed twice and counts once."""
+    from tufilter.llm.common import materialize, scratch_path
+    from tufilter.llm.rollups import TokenRollup, deletes, inserts, revisions
+
+    docs = read_table(spark, sf_dir, "documents")
+    text = F.coalesce("text", F.lit(""))
+    counted = materialize(docs.select("source", "lang", F.regexp_count(text, F.lit(r"\S+")).alias("words"), F.regexp_count(text, F.lit(r"\p{L}+")).alias("letters")), "counts")
+    rollup = TokenRollup(spark, scratch_path(spark, "rollup"))
+    words = counted.select("source", "lang", F.col("words").alias("n_tokens"))
+    revised = revisions(counted.select("source", "lang", F.col("words").alias("old_tokens"), F.col("letters").alias("n_tokens")), "letters-1")
+    rollup.commit("0001-load", inserts(words, "letters-1"))
+    rollup.commit("0002-revise", revised)
+    rollup.commit("0003-words", inserts(words, "words-1"))
+    rollup.commit("0002-revise", revised)
+    rollup.compact()
+    rollup.commit("0004-withdraw", deletes(words.filter(F.col("source") == "src1"), "words-1"))
+    return rollup.totals()
+
+
 def tokenizer_path() -> str:
     from tufilter import _tokenizer_assets
 
@@ -60,6 +88,8 @@ def llm_queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_compression_quality": op2_compression_quality,
         "op5_covering_simhash": op5_covering_simhash,
+        "op6_content_addressed_warc": op6_content_addressed_warc,
+        "op7_delta_token_rollups": op7_delta_token_rollups,
         "op8_transducer_bpe": op8_transducer_bpe,
         "op9_suffix_decontamination": op9_suffix_decontamination,
     }
@@ -97,5 +127,38 @@ FROM doc LEFT JOIN words_hit USING (doc_id) LEFT JOIN items USING (doc_id)
 """
 
 
+OP6_SQL = """
+WITH p AS (
+  SELECT page_id, encode(coalesce(html, '')) AS payload FROM pages
+), d AS (
+  SELECT page_id, octet_length(payload) AS payload_bytes, sha1(payload) AS h, sha256(payload) AS strong FROM p
+), o AS (
+  SELECT *, max(page_id) OVER (PARTITION BY strong) AS owner FROM d
+), n AS (
+  SELECT *, list_transform(range(0, 8), lambda i: CAST('0x' || substr(h, CAST(1 + 5 * i AS INT), 5) AS BIGINT)) AS parts FROM o
+)
+SELECT page_id, CAST(payload_bytes AS BIGINT) AS payload_bytes,
+       array_to_string(list_transform(parts, lambda v: array_to_string(list_transform([15, 10, 5, 0],
+         lambda s: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', CAST(1 + ((v >> s) & 31) AS INT), 1)), '')), '') AS payload_digest,
+       CASE WHEN page_id = owner THEN 'response' ELSE 'revisit' END AS record_type,
+       CASE WHEN page_id = owner THEN NULL ELSE owner END AS refers_to
+FROM n
+"""
+
+OP7_SQL = r"""
+WITH c AS (
+  SELECT source, lang, len(regexp_extract_all(coalesce(text, ''), '\S+')) AS words,
+         len(regexp_extract_all(coalesce(text, ''), '\p{L}+')) AS letters FROM documents
+)
+SELECT source, lang, 'letters-1' AS tokenizer, count(*) AS n_docs, CAST(sum(letters) AS BIGINT) AS n_tokens FROM c GROUP BY source, lang
+UNION ALL
+SELECT source, lang, 'words-1', count(*), CAST(sum(words) AS BIGINT) FROM c WHERE source IS DISTINCT FROM 'src1' GROUP BY source, lang
+"""
+
+
 def llm_oracle_sql() -> dict[str, str]:
-    return {"op9_suffix_decontamination": OP9_SQL}
+    return {
+        "op6_content_addressed_warc": OP6_SQL,
+        "op7_delta_token_rollups": OP7_SQL,
+        "op9_suffix_decontamination": OP9_SQL,
+    }
