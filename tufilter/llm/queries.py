@@ -84,6 +84,14 @@ def op9_suffix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return report.select("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
 
 
+def op10_cross_parsing_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tufilter.llm.langid import fit_languages, identify, is_held_out
+
+    docs = read_table(spark, sf_dir, "documents")
+    model = fit_languages(docs)
+    return identify(docs.select("doc_id", "text"), model).select("doc_id", is_held_out(F.col("doc_id")).alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
+
+
 def llm_queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_compression_quality": op2_compression_quality,
@@ -92,6 +100,7 @@ def llm_queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op7_delta_token_rollups": op7_delta_token_rollups,
         "op8_transducer_bpe": op8_transducer_bpe,
         "op9_suffix_decontamination": op9_suffix_decontamination,
+        "op10_cross_parsing_language": op10_cross_parsing_language,
     }
 
 
