@@ -21,6 +21,16 @@ def op2_compression_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op3_string_kernel_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tufilter.llm.toxicity import HOLD_MODULUS, HOLD_REMAINDER, fit_toxicity, score_toxicity
+
+    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
+    model = fit_toxicity(docs, read_table(spark, sf_dir, "labels"))
+    return score_toxicity(docs, model, 0.5).select(
+        "doc_id", held_out(F.col("doc_id"), HOLD_MODULUS, HOLD_REMAINDER).alias("held_out"), F.col("toxicity_score").alias("score"), F.col("toxicity_pred").alias("predicted")
+    )
+
+
 def op5_covering_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tufilter.llm.simhash import hex_fingerprint, near_duplicates
 
@@ -95,6 +105,7 @@ def op10_cross_parsing_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 def llm_queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_compression_quality": op2_compression_quality,
+        "op3_string_kernel_toxicity": op3_string_kernel_toxicity,
         "op5_covering_simhash": op5_covering_simhash,
         "op6_content_addressed_warc": op6_content_addressed_warc,
         "op7_delta_token_rollups": op7_delta_token_rollups,
