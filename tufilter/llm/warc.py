@@ -6,8 +6,9 @@ the one with the largest id is the response, the others are revisits that refer
 Every payload is verified against its digest when the archive is read; a mismatch stops the job.
 
 Everything is built-in expressions and equi joins. Digests are computed in the scan; only ids, digests and lengths are
-shuffled to find the owner of each payload; payload bytes are shuffled once, for the join that selects the rows to
-store. A payload shared by very many records is one digest with one partial aggregate per task.
+shuffled to find the owner of each payload; payload bytes are shuffled once and not sorted, for the hash join with the
+owners that selects the rows to store. A payload shared by very many records is one digest with one partial aggregate
+per task.
 
 Nulls and edge cases: a null text is an empty payload; a null url gives a header without a target; a null id yields a
 record without an id line, and is the owner of a payload only if no record with an id has it (all records without an id
@@ -79,9 +80,11 @@ def write_archive(pages: DataFrame, record_id: str = "page_id", uri: str = "url"
     narrow = materialize(
         keyed.select("id", "uri", "digest", base32_sha1(F.col("payload")).alias("sha1"), F.octet_length("payload").cast("long").alias("bytes")), "records"
     )
-    owners = materialize(narrow.groupBy("digest").agg(F.max("id").alias("owner")), "owners")
+    # rows that repeat an id and a payload are counted, so that the usual case needs no second look at payloads
+    repeats = narrow.groupBy("digest", "id").agg(F.count("*").alias("n"))
+    owners = materialize(repeats.groupBy("digest").agg(F.max(F.struct("id", "n")).alias("top")).select("digest", F.col("top.id").alias("owner"), F.col("top.n").alias("n")), "owners")
 
-    shared = narrow.join(owners, "digest")
+    shared = narrow.join(owners.select("digest", "owner"), "digest")
     response = (F.col("bytes") < min_bytes) | F.col("id").eqNullSafe(F.col("owner"))
     target = F.translate(F.col("uri"), "\r\n", "")
     http = F.concat(
@@ -104,9 +107,14 @@ def write_archive(pages: DataFrame, record_id: str = "page_id", uri: str = "url"
     headers_path, payloads_path = f"{root}/headers", f"{root}/payloads"
     shared.withColumn("http_header", http).select(header.alias("record_header"), "http_header", "digest").write.option("compression", "zstd").parquet(headers_path)
 
-    chosen = owners.select(F.col("digest").alias("d"), "owner")
-    stored = keyed.join(chosen, (F.col("digest") == F.col("d")) & F.col("id").eqNullSafe(F.col("owner")), "left_semi")
-    stored.dropDuplicates(["digest", "id"]).select("digest", "payload").write.option("compression", "zstd").parquet(payloads_path)
+    def stored(chosen: DataFrame) -> DataFrame:
+        chosen = chosen.select(F.col("digest").alias("d"), "owner").hint("shuffle_hash")
+        return keyed.join(chosen, (F.col("digest") == F.col("d")) & F.col("id").eqNullSafe(F.col("owner")), "left_semi")
+
+    once = stored(owners.filter("n = 1")).select("digest", "payload")
+    if owners.filter("n > 1").take(1):
+        once = once.unionByName(stored(owners.filter("n > 1")).dropDuplicates(["digest"]).select("digest", "payload"))
+    once.write.option("compression", "zstd").parquet(payloads_path)
     return Archive(spark, headers_path, payloads_path)
 
 
