@@ -23,7 +23,8 @@ import os
 import tempfile
 import unicodedata
 from collections import Counter
-from dataclasses import dataclass, field
+from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -116,6 +117,16 @@ class Splitter:
         return out + self.plain(text[at:])
 
 
+def gather(flat: np.ndarray, begin: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """The stretches flat[begin:begin + count], one after another."""
+    return flat[np.repeat(begin - (np.cumsum(count) - count), count) + np.arange(int(count.sum()))]
+
+
+def _lists(flat: np.ndarray, count: np.ndarray) -> list[list[int]]:
+    values, ends = flat.tolist(), np.cumsum(count).tolist()
+    return [values[a:z] for a, z in zip([0, *ends], ends)]
+
+
 class Merger:
     """Exact merges for many words at once."""
 
@@ -160,29 +171,42 @@ class Merger:
         return out.reshape(shape)
 
     def encode(self, words: list[bytes]) -> list[list[int]]:
-        """Ids of each word (UTF-8); words of similar length are merged together, very long ones on their own."""
-        out: list[list[int]] = [[] for _ in words]
+        return _lists(*self.encode_flat(words))
+
+    def encode_flat(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all words (UTF-8), one after another, and how many each has; words of similar length are merged
+        together, very long ones on their own."""
         sizes = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
+        parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []  # places of words, ids, number of ids
         low = 0
         for high in (4, 8, 12, 16, 24, 40, 64):
             chosen = np.flatnonzero((sizes > low) & (sizes <= high))
             low = high
             if len(chosen):
-                self._together([words[i] for i in chosen], sizes[chosen], high, chosen, out)
-        for i in np.flatnonzero(sizes > low):
-            out[i] = self.encode_long(words[i])
-        return out
-
-    def _together(self, words, sizes, width, chosen, out) -> None:
-        raw = np.frombuffer(b"".join(w.ljust(width, b"\0") for w in words), dtype=np.uint8).reshape(len(words), width)
+                parts.append((chosen, *self._together([words[i] for i in chosen.tolist()], sizes[chosen], high)))
+        for i in np.flatnonzero(sizes > low).tolist():
+            ids = self.encode_long(words[i])
+            parts.append((np.array([i]), np.array(ids, dtype=np.int32), np.array([len(ids)])))
+        count = np.zeros(len(words), dtype=np.int64)
+        if not parts:
+            return np.zeros(0, dtype=np.int32), count
+        begin = np.zeros(len(words), dtype=np.int64)
+        at = 0
+        for chosen, ids, n in parts:
+            count[chosen] = n
+            begin[chosen] = at + np.cumsum(n) - n
+            at += len(ids)
+        return gather(np.concatenate([ids for _, ids, _ in parts]), begin, count), count
+
+    def _together(self, words, sizes, width) -> tuple[np.ndarray, np.ndarray]:
+        raw = np.frombuffer(b"".join([w.ljust(width, b"\0") for w in words]), dtype=np.uint8).reshape(len(words), width)
         column = np.arange(width)
         sym = np.where(column < sizes[:, None], self.bpe.first_ids[raw], -1).astype(np.int32)
         row = np.arange(len(words))
         sym[row, sizes - 1] = self.bpe.last_ids[raw[row, sizes - 1]]
         if (sym[column < sizes[:, None]] < 0).any():  # a byte without a symbol: drop it, word by word
-            for i, w in enumerate(words):
-                out[chosen[i]] = self.encode_long(w)
-            return
+            each = [self.encode_long(w) for w in words]
+            return np.array([i for v in each for i in v], dtype=np.int32), np.array([len(v) for v in each])
         rank = np.full((len(words), width), NO_RANK, dtype=np.int32)
         rank[:, :-1] = self.ranks(sym[:, :-1], sym[:, 1:])
         where = np.arange(len(words))
@@ -193,26 +217,22 @@ class Merger:
             at = rank.argmin(axis=1)
             row = np.arange(len(where))
             joined = self.bpe.merged[rank[row, at]]
-            shift = np.minimum(column + (column > at[:, None]), width - 1)
-            tail = sym[:, -1].copy()
-            sym = np.take_along_axis(sym, shift, axis=1)
-            sym[:, -1] = np.where(at == width - 1, tail, -1)
-            sym[row, at] = joined
-            rank = np.take_along_axis(rank, shift, axis=1)
+            # close the gap: everything right of the pair moves one place
+            moves = column[1:-1] > at[:, None]
+            sym[:, 1:-1] = np.where(moves, sym[:, 2:], sym[:, 1:-1])
+            rank[:, 1:-1] = np.where(moves, rank[:, 2:], rank[:, 1:-1])
+            sym[:, -1] = -1
             rank[:, -1] = NO_RANK
+            sym[row, at] = joined
             after = np.minimum(at + 1, width - 1)
-            rank[row, at] = np.where(at + 1 < width, self.ranks(joined, sym[row, after]), NO_RANK)
+            rank[row, at] = self.ranks(joined, sym[row, after])
             inner = np.flatnonzero(at > 0)
             rank[inner, at[inner] - 1] = self.ranks(sym[inner, at[inner] - 1], joined[inner])
             done = rank.min(axis=1) >= NO_RANK
             if done.any():
                 final[where[done]] = sym[done]
                 sym, rank, where = sym[~done], rank[~done], where[~done]
-        length = (final >= 0).sum(axis=1)
-        flat, at = final[final >= 0].tolist(), 0
-        for i, n in zip(chosen.tolist(), length.tolist()):
-            out[i] = flat[at : at + n]
-            at += n
+        return final[final >= 0], (final >= 0).sum(axis=1)
 
     def encode_long(self, word: bytes) -> list[int]:
         """One word with a queue of merges: n log n, for words of any length."""
@@ -378,47 +398,60 @@ class MappedLexicon:
             live = live[sizes[live] > depth]
         return out
 
-    def ids(self, index: int) -> list[int]:
-        return self.fst.ids[self.fst.offsets[index] : self.fst.offsets[index + 1]].tolist()
+    def ids(self, index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        begin = self.fst.offsets[index].astype(np.int64)
+        count = self.fst.offsets[index + 1] - begin
+        return gather(self.fst.ids, begin, count), count
 
 
 @dataclass
 class Encoder:
-    """Words of a task are resolved once and kept while they are few enough."""
+    """Words of a task are resolved once, numbered, and kept while they are few enough."""
 
     bpe: WordBpe
     fst: Transducer
-    keep_words: int = 120_000
-    cache: dict[str | int, list[int]] = field(default_factory=dict)
+    keep_words: int = 250_000
 
     def __post_init__(self):
         self.split, self.merger, self.lexicon = Splitter(self.bpe), Merger(self.bpe), MappedLexicon(self.fst)
-        self.special = {n: [i] for n, i in enumerate(self.bpe.special.values())}
+        self.forget()
+
+    def forget(self) -> None:
+        special = list(self.bpe.special.values())
+        self.number: dict[str | int, int] = {n: n for n in range(len(special))}  # word -> its place below
+        self.flat = np.array(special, dtype=np.int32)
+        self.count = np.ones(len(special), dtype=np.int64)
 
-    def resolve(self, words: list[str]) -> None:
+    def learn(self, words: list[str]) -> None:
         raw = [w.encode("utf-8", "replace") for w in words]
-        found = self.lexicon.find(raw)
-        rest = np.flatnonzero(found < 0)
-        for i in np.flatnonzero(found >= 0).tolist():
-            self.cache[words[i]] = self.lexicon.ids(found[i])
-        for i, ids in zip(rest.tolist(), self.merger.encode([raw[i] for i in rest.tolist()])):
-            self.cache[words[i]] = ids
+        index = self.lexicon.find(raw)
+        known, rest = np.flatnonzero(index >= 0), np.flatnonzero(index < 0)
+        flat_known, count_known = self.lexicon.ids(index[known])
+        flat_rest, count_rest = self.merger.encode_flat([raw[i] for i in rest.tolist()])
+        first = len(self.count)
+        for n, i in enumerate([*known.tolist(), *rest.tolist()]):
+            self.number[words[i]] = first + n
+        self.flat = np.concatenate([self.flat, flat_known, flat_rest])
+        self.count = np.concatenate([self.count, count_known, count_rest])
+
+    def encode_flat(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts, one after another, and how many each text has."""
+        per_text = [self.split(t) if t else [] for t in texts]
+        if len(self.number) > self.keep_words:
+            self.forget()
+        fresh = set().union(*per_text).difference(self.number)
+        if fresh:
+            self.learn(list(fresh))
+        sizes = np.fromiter(map(len, per_text), dtype=np.int64, count=len(texts))
+        words = np.fromiter(map(self.number.__getitem__, chain.from_iterable(per_text)), dtype=np.int64, count=int(sizes.sum()))
+        begin = np.cumsum(self.count) - self.count
+        count = self.count[words]
+        total = np.concatenate([[0], np.cumsum(count)])
+        ends = np.cumsum(sizes)
+        return gather(self.flat, begin[words], count), total[ends] - total[ends - sizes]
 
     def encode(self, texts: list[str | None]) -> list[list[int]]:
-        per_text = [self.split(t) if t else [] for t in texts]
-        if len(self.cache) > self.keep_words:
-            self.cache.clear()
-        self.cache.update(self.special)
-        fresh = set().union(*per_text).difference(self.cache)
-        self.resolve([w for w in fresh])
-        get = self.cache.__getitem__
-        out = []
-        for words in per_text:
-            ids: list[int] = []
-            for part in map(get, words):
-                ids += part
-            out.append(ids)
-        return out
+        return _lists(*self.encode_flat(texts))
 
 
 def frequent_words(docs: DataFrame, bpe: WordBpe, share: float = 4e-6, limit: int = 30_000) -> list[str]:
@@ -468,10 +501,9 @@ def encode(docs: DataFrame, bpe: WordBpe, lexicon: Transducer, column: str = "id
         encoder = Encoder(*shared.value)
 
         def each(batch: pa.RecordBatch) -> pa.RecordBatch:
-            ids = encoder.encode(batch.column(batch.schema.names.index("text")).to_pylist())
-            ends = np.cumsum([0, *map(len, ids)], dtype=np.int32)
-            flat = np.fromiter((i for v in ids for i in v), dtype=np.int32, count=int(ends[-1]))
-            return pa.RecordBatch.from_arrays([*batch.columns, pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], [*batch.schema.names, column])
+            flat, count = encoder.encode_flat(batch.column(batch.schema.names.index("text")).to_pylist())
+            ends = np.concatenate([[0], np.cumsum(count)]).astype(np.int32)
+            return pa.RecordBatch.from_arrays([*batch.columns, pa.ListArray.from_arrays(pa.array(ends), pa.array(flat.astype(np.int32)))], [*batch.schema.names, column])
 
         return each
 
@@ -486,6 +518,7 @@ def decode(df: DataFrame, bpe: WordBpe, ids: str = "ids", column: str = "decoded
 
     def run(batches):
         tokens = shared.value.tokens
+        gaps = "" in tokens
         for batch in batches:
             for start in range(0, len(batch), 256):
                 part = batch.slice(start, 256)
@@ -493,7 +526,8 @@ def decode(df: DataFrame, bpe: WordBpe, ids: str = "ids", column: str = "decoded
                 for v in part.column(part.schema.names.index(ids)):
                     known = np.asarray(v.values.drop_null(), dtype=np.int64) if v.is_valid else np.zeros(0, dtype=np.int64)
                     known = known[(known >= 0) & (known < len(tokens))].tolist()
-                    texts.append(" ".join([t for t in map(tokens.__getitem__, known) if t]))
+                    words = map(tokens.__getitem__, known)
+                    texts.append(" ".join([t for t in words if t] if gaps else words))
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], [*part.schema.names, column])
 
     return df.mapInArrow(run, _schema(df, f"`{column}` string"))
