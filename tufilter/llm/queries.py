@@ -10,6 +10,13 @@ from pyspark.sql import functions as F
 from tufilter.llm.common import held_out, read_table
 
 
+def op1_region_html(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tufilter.llm.html_extract import extract_text
+
+    pages = read_table(spark, sf_dir, "pages").select("page_id", "url", "html")
+    return extract_text(pages, into="text").select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
+
+
 def op2_compression_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Quality score of every document; ``predicted`` is 1 from 0.3 on."""
     from tufilter.llm.quality import HOLD_MODULUS, HOLD_REMAINDER, fit_quality, score_quality
@@ -31,6 +38,12 @@ def op3_string_kernel_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op4_balanced_postings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tufilter.llm.ann import search
+
+    return search(read_table(spark, sf_dir, "embeddings"), F.col("vec_id") % 100 == 0, k=10)
+
+
 def op5_covering_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tufilter.llm.simhash import hex_fingerprint, near_duplicates
 
@@ -104,8 +117,10 @@ def op10_cross_parsing_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def llm_queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_region_html": op1_region_html,
         "op2_compression_quality": op2_compression_quality,
         "op3_string_kernel_toxicity": op3_string_kernel_toxicity,
+        "op4_balanced_postings": op4_balanced_postings,
         "op5_covering_simhash": op5_covering_simhash,
         "op6_content_addressed_warc": op6_content_addressed_warc,
         "op7_delta_token_rollups": op7_delta_token_rollups,
