@@ -44,3 +44,14 @@ def hash_number(*parts: Column | str) -> Column:
 def ratio(a: Column, b: Column, default: float = 0.0) -> Column:
     """a / b, or ``default`` where that is undefined."""
     return F.coalesce(F.try_divide(a.cast("double"), b.cast("double")), F.lit(default))
+
+
+def word_window(words: Column, start: Column, n: int, sep: str = " ") -> Column:
+    """``n`` words from a zero-based place on, joined; each word is one indexed access."""
+    return F.concat_ws(sep, *[F.get(words, start + k) for k in range(n)])
+
+
+def word_ngrams(words: Column, n: int, sep: str = " ") -> Column:
+    """All runs of ``n`` words in order, repeats included; none for shorter arrays."""
+    starts = F.sequence(F.lit(0), F.greatest(F.size(words) - n, F.lit(0)))
+    return F.when(F.size(words) >= n, F.transform(starts, lambda i: word_window(words, i, n, sep))).otherwise(F.array().cast("array<string>"))

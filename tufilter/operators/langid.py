@@ -22,7 +22,8 @@ UNDECIDED = "und"
 
 def stopword_votes(c: Column | str) -> list[tuple[str, Column]]:
     words = letter_words(c)
-    return [(lang, F.size(F.filter(words, lambda w, ws=ws: w.isin(*ws)))) for lang, ws in sorted(STOPWORDS.items())]
+    among = lambda ws: lambda w: w.isin(*ws)
+    return [(lang, F.size(F.filter(words, among(ws)))) for lang, ws in sorted(STOPWORDS.items())]
 
 
 def detect_by_stopwords(c: Column | str) -> Column:
@@ -37,16 +38,21 @@ def language_ok(src_det: Column, tgt_det: Column, src_lang: str = "en", tgt_lang
 
 
 def grams(df: DataFrame, keys: list[str], c: str, sizes: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
-    """One row per character n-gram of the lower-cased letters of a text, words parted by one blank."""
-    clean = F.concat(F.lit(" "), F.array_join(letter_words(c), " "), F.lit(" "))
-    lists = [F.transform(F.sequence(F.lit(1), F.greatest(F.length("_t") - n + 1, F.lit(1))), lambda i, n=n: F.substring(F.col("_t"), i, F.lit(n))) for n in sizes]
-    return df.select(*keys, clean.alias("_t")).select(*keys, F.explode(F.concat(*lists)).alias("gram"))
+    """(keys, gram, n): character n-grams of each lower-cased word with a blank on either side.
+
+    Words are counted first, so a word that a text or a language repeats is cut into n-grams once.
+    """
+    words = df.select(*keys, F.explode(letter_words(c)).alias("_w")).groupBy(*keys, "_w").agg(F.count("*").alias("_n"))
+    padded = F.concat(F.lit(" "), F.col("_w"), F.lit(" "))
+    cut = lambda n: F.transform(F.sequence(F.lit(1), F.greatest(F.length(padded) - n + 1, F.lit(1))), lambda i: F.substring(padded, i, F.lit(n)))
+    rows = words.select(*keys, "_n", F.explode(F.concat(*[cut(n) for n in sizes])).alias("gram"))
+    return rows.groupBy(*keys, "gram").agg(F.sum("_n").alias("n"))
 
 
 def train_langid(docs: DataFrame, sizes: tuple[int, ...] = (1, 2, 3), alpha: float = 0.5) -> DataFrame:
     """(lang, gram, logp) with add-``alpha`` smoothing over the grams that any language has; grams unseen in a language
     are given by the row with gram null."""
-    counted = grams(docs.filter(F.col("lang").isNotNull()), ["lang"], "text", sizes).groupBy("lang", "gram").agg(F.count("*").alias("n"))
+    counted = grams(docs.filter(F.col("lang").isNotNull()), ["lang"], "text", sizes)
     kinds = counted.agg(F.countDistinct("gram").alias("v"))
     total = counted.groupBy("lang").agg(F.sum("n").alias("total")).crossJoin(F.broadcast(kinds))  # one row
     floor = F.col("total") + F.lit(alpha) * F.col("v")
@@ -59,7 +65,7 @@ def detect_language(df: DataFrame, key: str, c: str, model: DataFrame, sizes: tu
 
     N-grams are counted per text first, so a text sends each distinct n-gram once. Texts without letters are ``und``.
     """
-    counted = grams(df.filter(F.size(letter_words(c)) > 0), [key], c, sizes).groupBy(key, "gram").agg(F.count("*").alias("n"))
+    counted = grams(df, [key], c, sizes)
     floors = model.filter("gram is null").select("lang", F.col("logp").alias("floor"))
     gain = model.filter("gram is not null").join(F.broadcast(floors), "lang").select("lang", "gram", (F.col("logp") - F.col("floor")).alias("gain"))
     # sum over grams = floor for each known gram, plus what each language gains on it

@@ -9,10 +9,10 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tufilter.functions.text import ratio, tokens
+from tufilter.functions.text import ratio, tokens, word_window
 from tufilter.operators.langid import detect_by_stopwords
 from tufilter.sources.tables import materialize
 
@@ -26,17 +26,13 @@ def lm_corpus(docs: DataFrame, lang: str, exclude_sources: tuple[str, ...] = ("s
     return split.filter(detect_by_stopwords("text") == lang)
 
 
-def _join(parts: Column) -> Column:
-    return F.array_join(parts, SEP)
-
-
 def ngrams(sentences: DataFrame, keys: list[str], order: int, c: str = "text", end: bool = True) -> DataFrame:
     """(keys, ctx, word): every predicted token with the order - 1 tokens before it (start marks fill up)."""
     marked = F.concat(F.array_repeat(F.lit(START), max(order - 1, 1)), tokens(c), F.array(F.lit(END)) if end else F.array().cast("array<string>"))
     pad = max(order - 1, 1)
-    at = F.sequence(F.lit(pad + 1), F.greatest(F.size("_t"), F.lit(pad + 1)))
-    ctx = (lambda i: _join(F.slice(F.col("_t"), i - (order - 1), F.lit(order - 1)))) if order > 1 else (lambda i: F.lit(""))
-    pairs = F.transform(at, lambda i: F.struct(ctx(i).alias("ctx"), F.get(F.col("_t"), i - 1).alias("word")))
+    at = F.sequence(F.lit(pad), F.greatest(F.size("_t") - 1, F.lit(pad)))
+    context = lambda i: word_window(F.col("_t"), i - (order - 1), order - 1, SEP) if order > 1 else F.lit("")
+    pairs = F.transform(at, lambda i: F.struct(context(i).alias("ctx"), F.get(F.col("_t"), i).alias("word")))
     return sentences.select(*keys, marked.alias("_t")).filter(F.size("_t") > pad).select(*keys, F.explode(pairs).alias("p")).select(*keys, "p.ctx", "p.word")
 
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tufilter.functions.text import letter_words, tokens
+from tufilter.functions.text import letter_words, tokens, word_ngrams
 
 
 def confusion(df: DataFrame, gold: str, pred: str) -> DataFrame:
@@ -61,17 +61,13 @@ def corpus_bleu(df: DataFrame, hypothesis: str, reference: str, keys: list[str],
     """
     both = df.select(*keys, tokens(hypothesis).alias("h"), tokens(reference).alias("r"))
 
-    def grams(c: str, n: int):
-        return F.transform(F.sequence(F.lit(1), F.greatest(F.size(c) - n + 1, F.lit(1))), lambda i: F.array_join(F.slice(F.col(c), i, F.lit(n)), " "))
-
     out = both.select(*keys, F.size("h").alias("hl"), F.size("r").alias("rl"), "h", "r")
     aggs = [F.sum("hl").alias("hl"), F.sum("rl").alias("rl")]
+    times = lambda bag, v: F.size(F.filter(bag, lambda x: x == v))
+    clip = lambda h, r: F.aggregate(F.array_distinct(h), F.lit(0), lambda acc, v: acc + F.least(times(h, v), times(r, v)))
     for n in range(1, order + 1):
-        out = out.withColumn(f"hg{n}", F.when(F.size("h") >= n, grams("h", n)).otherwise(F.array().cast("array<string>")))
-        out = out.withColumn(f"rg{n}", F.when(F.size("r") >= n, grams("r", n)).otherwise(F.array().cast("array<string>")))
-        times = lambda bag, v: F.size(F.filter(bag, lambda x: x == v))
-        clipped = F.aggregate(F.array_distinct(f"hg{n}"), F.lit(0), lambda acc, v, n=n: acc + F.least(times(F.col(f"hg{n}"), v), times(F.col(f"rg{n}"), v)))
-        out = out.withColumn(f"m{n}", clipped)
+        out = out.withColumns({f"hg{n}": word_ngrams(F.col("h"), n), f"rg{n}": word_ngrams(F.col("r"), n)})
+        out = out.withColumn(f"m{n}", clip(F.col(f"hg{n}"), F.col(f"rg{n}")))
         aggs += [F.sum(f"m{n}").alias(f"m{n}"), F.sum(F.size(f"hg{n}")).alias(f"t{n}")]
     total = out.groupBy(*keys).agg(*aggs)
     logs = sum((F.log(F.col(f"m{n}") / F.col(f"t{n}")) for n in range(1, order + 1)), F.lit(0.0)) / order
@@ -95,7 +91,7 @@ def subset_jaccard(a: DataFrame, b: DataFrame, key: str = "tu_id") -> DataFrame:
 def distinct_ngram_ratio(df: DataFrame, c: str, n: int = 2) -> DataFrame:
     """Distinct over all word n-grams of a column (a measure of diversity)."""
     w = letter_words(c)
-    grams = df.select(w.alias("w")).filter(F.size("w") >= n).select(F.explode(F.transform(F.sequence(F.lit(1), F.size("w") - n + 1), lambda i: F.array_join(F.slice(F.col("w"), i, F.lit(n)), " "))).alias("g"))
+    grams = df.select(w.alias("w")).filter(F.size("w") >= n).select(F.explode(word_ngrams(F.col("w"), n)).alias("g"))
     counted = grams.groupBy("g").agg(F.count("*").alias("n"))
     return counted.agg(F.count("*").alias("kinds"), F.coalesce(F.sum("n"), F.lit(0)).alias("total"), F.try_divide(F.count("*"), F.sum("n")).alias("ratio"))
 
@@ -103,7 +99,7 @@ def distinct_ngram_ratio(df: DataFrame, c: str, n: int = 2) -> DataFrame:
 def windows_of(df: DataFrame, keys: list[str], c: str, n: int) -> DataFrame:
     """(keys, gram): distinct word n-grams of a text."""
     w = letter_words(c)
-    return df.select(*keys, w.alias("w")).filter(F.size("w") >= n).select(*keys, F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - n + 1), lambda i: F.array_join(F.slice(F.col("w"), i, F.lit(n)), " ")))).alias("gram"))
+    return df.select(*keys, w.alias("w")).filter(F.size("w") >= n).select(*keys, F.explode(F.array_distinct(word_ngrams(F.col("w"), n))).alias("gram"))
 
 
 def known_passage_share(docs: DataFrame, passages: DataFrame, keys: list[str], group: str, n: int = 8) -> DataFrame:
