@@ -32,7 +32,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tufilter.llm.common import checked_broadcast, map_arrow, slices
+from tufilter.llm.common import checked_broadcast, map_arrow, slices, small_batches
 
 NO_RANK = np.int32(1 << 30)
 
@@ -530,4 +530,5 @@ def decode(df: DataFrame, bpe: WordBpe, ids: str = "ids", column: str = "decoded
                     texts.append(" ".join([t for t in words if t] if gaps else words))
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], [*part.schema.names, column])
 
+    small_batches(spark)
     return df.mapInArrow(run, _schema(df, f"`{column}` string"))

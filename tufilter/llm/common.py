@@ -99,7 +99,7 @@ def bounded_sample(df: DataFrame, key: str, stratum: str, per_stratum: int, seed
     return df.filter(keep)
 
 
-def slices(batch: pa.RecordBatch, text: str, max_bytes: int = 2 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batch: pa.RecordBatch, text: str, max_bytes: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """Cut a batch where its ``text`` column passes ``max_bytes``; a single longer row stays whole."""
     column = batch.column(batch.schema.get_field_index(text))
     if len(batch) == 0:
@@ -122,6 +122,14 @@ def checked_broadcast(spark: SparkSession, value, nbytes: int, what: str):
     return spark.sparkContext.broadcast(value)
 
 
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Lower the session's rows per Arrow batch, if it is higher: long texts then pass to Python in a few MB at a time."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(key))
+    if now <= 0 or now > rows:
+        spark.conf.set(key, str(rows))
+
+
 def map_arrow(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch]], schema: str, text: str) -> DataFrame:
     """``mapInArrow`` over byte-bounded slices; ``make`` runs once in each task and returns the slice function."""
 
@@ -131,6 +139,7 @@ def map_arrow(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.Re
             for part in slices(batch, text):
                 yield each(part)
 
+    small_batches(df.sparkSession)
     return df.mapInArrow(run, schema)
 
 

@@ -47,7 +47,7 @@ _powers: dict[str, np.ndarray] = {}
 def _power_table(n: int, base: int, name: str) -> np.ndarray:
     have = _powers.get(name)
     if have is None or len(have) < n:
-        size = 1 << max(16, int(n - 1).bit_length())
+        size = 1 << max(21, int(n - 1).bit_length())
         out = np.ones(size, dtype=np.uint64)
         with np.errstate(over="ignore"):
             filled = 1
