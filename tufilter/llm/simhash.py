@@ -181,7 +181,16 @@ def drop_near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3) -> Da
 
     Rows without an id take no part and stay.
     """
-    groups = near_duplicates(docs.filter(F.col("doc_id").isNotNull()), width, radius)
-    stay = groups.filter(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("kept_id")).distinct()
-    kept = docs.join(materialize(stay, "stay"), F.col("doc_id") == F.col("kept_id"), "left_semi").dropDuplicates(["doc_id"])
-    return kept.unionByName(docs.filter(F.col("doc_id").isNull()))
+    known = docs.filter(F.col("doc_id").isNotNull())
+    groups = near_duplicates(known, width, radius)
+    stay = groups.filter(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias("kept_id")).agg(F.count("*").alias("n"))
+    stay = materialize(stay, "stay")
+
+    def kept(ids: DataFrame) -> DataFrame:
+        # a hash join: texts are shuffled once and not sorted
+        return known.join(ids.select("kept_id").hint("shuffle_hash"), F.col("doc_id") == F.col("kept_id"), "left_semi")
+
+    out = kept(stay.filter("n = 1"))
+    if stay.filter("n > 1").take(1):  # rows that repeat an id
+        out = out.unionByName(kept(stay.filter("n > 1")).dropDuplicates(["doc_id"]))
+    return out.unionByName(docs.filter(F.col("doc_id").isNull()))
