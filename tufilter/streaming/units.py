@@ -11,6 +11,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+from pyspark.sql.types import StructType
 
 from tufilter.functions.text import word_count
 from tufilter.operators.classify import LinearModel
@@ -19,9 +20,14 @@ from tufilter.operators.rules import REJECTED, RuleConfig, apply_rules
 from tufilter.sources.tables import load_table, scratch
 
 
-def unit_stream(spark: SparkSession, path: str, ddl: str) -> DataFrame:
-    """Parquet files of a folder (or one file) as a stream with a declared schema."""
-    return spark.readStream.schema(ddl).parquet(path)
+def unit_stream(spark: SparkSession, path: str, ddl: str | StructType) -> DataFrame:
+    """The Parquet files of a folder, or one Parquet file, as a stream with a declared schema."""
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    reader = spark.readStream.schema(ddl)
+    if where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(where).isDirectory():
+        return reader.parquet(path)
+    folder, name = path.rsplit("/", 1)
+    return reader.option("pathGlobFilter", name).parquet(folder)
 
 
 def score_stream(units: DataFrame, config: RuleConfig = RuleConfig(), model: LinearModel | None = None) -> DataFrame:
@@ -96,5 +102,5 @@ def rule_scores_of_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
 def acceptance_of_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Acceptance per hour of the events."""
     ddl = load_table(spark, sf_dir, "events").select("ts", "event_type").schema
-    events = spark.readStream.schema(ddl).parquet(f"{sf_dir}/events.parquet")
+    events = unit_stream(spark, f"{sf_dir}/events.parquet", ddl)
     return drain(acceptance(events, F.window("ts", "1 hour"), delay=None).drop("window_end"), "stream-acceptance", "complete")
