@@ -14,8 +14,10 @@ from pyspark.sql import types as T
 from tufilter.functions.text import LETTER_RUN, TOKEN, extract_all, hash_number, letter_words, ratio, text
 from tufilter.sources.tables import load_table, materialize, ordinal
 
-UNIT = T.StructType.fromDDL(
-    "tu_id bigint, src string, tgt string, src_lang string, tgt_lang string, align_score double, origin struct<src_doc: bigint, tgt_doc: bigint, line: int>, gold_label int"
+UNIT = (
+    T.StructType()
+    .add("tu_id", "long").add("src", "string").add("tgt", "string").add("src_lang", "string").add("tgt_lang", "string").add("align_score", "double")
+    .add("origin", T.StructType().add("src_doc", "long").add("tgt_doc", "long").add("line", "integer")).add("gold_label", "integer")
 )
 LINES_PER_DOC = 100_000  #: unit ids are document id times this plus the line
 NOISE_LEVELS = [0, 5, 10, 20, 40]  #: percent of replaced words
