@@ -214,13 +214,15 @@ def labelled_pages(n: int = 1000, seed: int = 5) -> list[list[tuple[str, bool]]]
         plain = name and rng.random() < 0.5
         name = name if name and rng.random() < 0.7 else rng.choice(["div", "section", "aside", "div", "ul", "p"])
         mark = "" if plain and name == _ELEMENT.get(kind) else f' {rng.choice(["class", "id", "class", "role"])}="{rng.choice(words)}"'
-        if kind in ("nav", "share") or rng.random() < 0.3:
+        if name == "p" and kind in ("nav", "share", "comments"):
+            name = "div"  # a paragraph cannot hold blocks
+        if kind in ("nav", "share") or (name != "p" and rng.random() < 0.3):
             inner = "<ul>" + "".join(f'<li><a href="#">{say(1, 3)}</a></li>' for _ in range(rng.randint(3, 9))) + "</ul>"
         elif kind == "comments":
             one = rng.choice(["div", "article", "li", "section"])
             inner = "".join(f'<{one} class="{rng.choice(words)}"><p>{say(4, 40)}</p></{one}>' for _ in range(rng.randint(1, 5)))
         else:
-            inner = f"<p>{say(3, 40)}</p>" if rng.random() < 0.5 else say(3, 30)
+            inner = f"<p>{say(3, 40)}</p>" if rng.random() < 0.5 and name != "p" else say(3, 30)
         return f"<{name}{mark}>{inner}</{name}>"
 
     out = []
@@ -229,9 +231,11 @@ def labelled_pages(n: int = 1000, seed: int = 5) -> list[list[tuple[str, bool]]]
         before = [k for k in ("header", "nav", "notice", "advert", "form", "share") if rng.random() < 0.5]
         after = [k for k in ("share", "aside", "comments", "advert", "form", "nav", "footer") if rng.random() < 0.5]
         page += [(around(k), False) for k in before]
-        outer = rng.choice(["article", "main", "article", "div", "section", "main-article"])
+        outer = rng.choice(["article", "main", "article", "div", "section", "main-article", "bare"])
         opening = {"main-article": "<main><article>"}.get(outer, f"<{outer}>" if outer in MAIN and rng.random() < 0.6 else f'<{outer} class="{rng.choice(main_words)}">')
         closing = {"main-article": "</article></main>"}.get(outer, f"</{outer}>")
+        if outer == "bare":
+            opening = closing = ""
         page.append((opening, False))
         if rng.random() < 0.8:
             page.append((f"<h1>{say(3, 12)}</h1>", True))

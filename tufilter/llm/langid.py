@@ -160,9 +160,10 @@ class CrossParser:
             for lang, table in enumerate(self.tables):
                 to = table[state[lang, :m] * self.width + c]
                 ended = to == 0
-                count[lang, :m] += ended
-                state[lang, :m] = np.where(ended, table[c], to)
-        count += 1  # the phrase that is open where a piece ends
+                fresh = table[c]  # the phrase that starts here; 0 for a letter the language lacks, a phrase of its own
+                count[lang, :m] += (ended & (state[lang, :m] != 0)).astype(np.int64) + (ended & (fresh == 0))
+                state[lang, :m] = np.where(ended, fresh, to)
+        count += state != 0  # the phrase that is open where a piece ends
         total = np.stack([np.bincount(text_of, weights=row, minlength=len(texts)) for row in count], axis=1)
         return total, n, letters
 

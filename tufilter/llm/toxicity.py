@@ -44,7 +44,7 @@ LOOK_ALIKE = str.maketrans({"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7
 _SENTENCE = re.compile(r"(?<=[.!?])\s+|\n+")
 _OTHER = re.compile(r"[\W\d_]+")
 _EDGES = "$@!?.,;:*&%#|\"'()[]{}<>-_"
-LOWEST = -4.0
+LOWEST = -1.5
 
 
 @dataclass(frozen=True)
