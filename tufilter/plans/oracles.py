@@ -285,11 +285,11 @@ def workload_oracles() -> dict[str, str]:
         "doc_gold_measures": f"""WITH j AS (SELECT quality AS gold, CAST(len(list_distinct({_letters('text')}))::DOUBLE / greatest(len({_letters('text')}), 1) > 0.3 AS INT) AS pred
           FROM documents JOIN labels USING (doc_id) WHERE lang IN ('en', 'de')) SELECT tp, fp, tn, fn, {_ROUNDED} FROM ({_measures(f"SELECT {_cells('gold', 'pred')} FROM j")})""",
         "published_measures_check": " UNION ALL ".join(f"SELECT '{c}' AS class, round(2 * {p}::DOUBLE * {r}::DOUBLE / ({p}::DOUBLE + {r}::DOUBLE), 3) AS f1_computed, {f}::DOUBLE AS f1_printed, abs(2 * {p}::DOUBLE * {r}::DOUBLE / ({p}::DOUBLE + {r}::DOUBLE) - {f}::DOUBLE) < 0.0051 AS agrees" for c, p, r, f in PUBLISHED),
-        "rerank_scores": f"""WITH {FEATURES}, q AS (SELECT tu_id, round({PROB}, 6) AS prob FROM features), u AS (SELECT q.*, src, tgt FROM q JOIN passed USING (tu_id)),
+        "rerank_scores": f"""WITH {FEATURES}, q AS (SELECT tu_id, {PROB} AS prob FROM features), u AS (SELECT q.*, src, tgt FROM q JOIN passed USING (tu_id)),
           a AS (SELECT *, CASE WHEN NOT regexp_matches(src, '\\p{{L}}') OR NOT regexp_matches(tgt, '\\p{{L}}') OR src = tgt THEN 0 ELSE prob END AS s0,
             list_sort(regexp_extract_all(src, '[0-9]+')) <> list_sort(regexp_extract_all(tgt, '[0-9]+')) AS nums,
             coalesce(greatest(length(src), length(tgt))::DOUBLE / nullif(least(length(src), length(tgt)), 0), 1e9) > 2 AS long FROM u)
-          SELECT tu_id, prob, round(s0 * CASE WHEN nums THEN 0.5::DOUBLE ELSE 1 END * CASE WHEN long THEN 0.7::DOUBLE ELSE 1 END, 6) AS rank_score FROM a""",
+          SELECT tu_id, round(prob, 6) AS prob, round(s0 * CASE WHEN nums THEN 0.5::DOUBLE ELSE 1 END * CASE WHEN long THEN 0.7::DOUBLE ELSE 1 END, 6) AS rank_score FROM a""",
         "select_small": f"WITH {POOL} SELECT tu_id, score, words FROM ({_select(100)})",
         "select_large": f"WITH {POOL} SELECT tu_id, score, words FROM ({_select(10)})",
         "select_cross": f"WITH {POOL} SELECT tu_id, score, words FROM ({_select(100, 'cross')})",

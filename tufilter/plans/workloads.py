@@ -337,12 +337,12 @@ def published_measures_check(spark, sf_dir):
 
 def _fixed_scored(spark, sf_dir):
     units = passed_mix(spark, sf_dir)
-    prob = features.assemble_features(units).select("tu_id", _r(fixed_model().probability()).alias("prob"))
+    prob = features.assemble_features(units).select("tu_id", fixed_model().probability().alias("prob"))
     return units.join(prob, "tu_id").withColumn("words", word_count("src").cast("bigint"))
 
 
 def rerank_scores(spark, sf_dir):
-    return rerank.rerank(_fixed_scored(spark, sf_dir)).select("tu_id", "prob", _r("rank_score").alias("rank_score"))
+    return rerank.rerank(_fixed_scored(spark, sf_dir)).select("tu_id", _r("prob").alias("prob"), _r("rank_score").alias("rank_score"))
 
 
 def _budgeted(spark, sf_dir):
