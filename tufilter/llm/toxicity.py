@@ -51,10 +51,10 @@ LOWEST = -1.5
 class KernelConfig:
     per_class: int = 2000  #: labelled documents drawn for each class
     fit_chars: int = 16_000
-    landmarks: int = 160
+    landmarks: int = 160  #: words; each of at least five letters brings two gapped forms
     min_contexts: int = 3  #: different words that must precede a landmark, at least ...
     min_context_share: float = 0.01  #: ... and at least this many for each toxic training document
-    letters: int = 60  #: most frequent letters of the sample; all others are one more
+    letters: int = 48  #: most frequent letters of the sample; all others are one more
     max_harmless_rate: float = 0.1  #: of its rate in toxic documents
     decay: float = 0.6
     window: int = 24
@@ -193,7 +193,7 @@ class Scorer:
         return np.maximum.reduceat(score, first) if len(parts) else np.zeros(0)
 
     def worst(self, texts: list[str | None]) -> np.ndarray:
-        """The two highest margins of different words of each text; LOWEST where there are fewer words."""
+        """The highest margin of any word of each text (LOWEST without words), and the second highest if it is positive."""
         per_text: list[set[str]] = []
         for t in texts:
             t = (t or "").lower()
@@ -209,7 +209,8 @@ class Scorer:
         self.known.update(zip(fresh, self.margins(fresh).tolist()))
         get = self.known.__getitem__
         pairs = [(nlargest(2, map(get, ws)) + [LOWEST, LOWEST])[:2] for ws in per_text]
-        return np.maximum(np.array(pairs, dtype=np.float64).reshape(len(texts), 2), LOWEST)
+        # a second word can only add evidence: below the border it counts as none
+        return np.maximum(np.array(pairs, dtype=np.float64).reshape(len(texts), 2), [LOWEST, 0.0])
 
     def __call__(self, texts: list[str | None]) -> np.ndarray:
         if self.model.constant is not None:
@@ -260,39 +261,42 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, config: KernelConfig = Kern
     often = Counter(c for w in landmarks + harmless for c in w)
     letters = "".join(sorted(c for c, _ in sorted(often.items(), key=lambda v: (-v[1], v[0]))[: config.letters]))
     space = TripleSpace(letters, config.decay)
-    base = np.stack([space.vector(w) for w in landmarks])
-    values, vectors = np.linalg.eigh(base @ base.T)
-    root = vectors[:, values > 1e-6] / np.sqrt(values[values > 1e-6])
-    columns = np.ascontiguousarray(base.T)
+    # an insult with a letter inserted in the middle, or doubled there, is a landmark and an example of its own
+    gapped = [w[: len(w) // 2] + c + w[len(w) // 2 :] for w in landmarks if len(w) >= 5 for c in ("x", w[len(w) // 2])]
+    positives = [*landmarks, *dict.fromkeys(gapped)]
+    columns = np.stack([space.vector(w).astype(np.float32) for w in positives], axis=1)
+    values, vectors = np.linalg.eigh(columns.T @ columns)
+    root = (vectors[:, values > 1e-4] / np.sqrt(values[values > 1e-4])).astype(np.float32)
 
     def features(words: list[str]) -> np.ndarray:
         """Nyström features: kernel values to the landmarks times the inverse root of their kernel matrix."""
         return np.nan_to_num(space.products(words, columns)) @ root
 
     # harmless words most like landmarks are the hard cases; a spread of the others joins them
-    near = np.nan_to_num(space.products(harmless, base.sum(axis=0)))
+    near = np.nan_to_num(space.products(harmless, columns[:, : len(landmarks)].sum(axis=1)))
     order = np.argsort(-near, kind="stable")
     hard = order[: config.negatives // 2]
     rest = order[config.negatives // 2 :][:: max(1, (len(order) - len(hard)) // max(1, config.negatives // 2))]
     chosen = np.zeros(len(harmless), dtype=bool)
     chosen[hard] = chosen[rest] = True
-    # an insult with a letter inserted in the middle, or doubled, stays one
-    positives = landmarks + [w[: len(w) // 2] + c + w[len(w) // 2 :] for w in landmarks if len(w) >= 5 for c in ("x", w[len(w) // 2])]
     good = features(positives)
     for turn in range(config.mining_rounds + 1):
         bad = features([harmless[i] for i in np.flatnonzero(chosen)])
         w = fit_svm(np.vstack([good, bad]), np.r_[np.ones(len(good)), -np.ones(len(bad))], config.ridge)
-        model = ToxicityModel(config, letters, columns @ (root @ w[:-1]), float(w[-1]), np.zeros(3))
+        model = ToxicityModel(config, letters, columns @ (root @ w[:-1].astype(np.float32)), float(w[-1]), np.zeros(3))
         if turn < config.mining_rounds:
             margin = np.nan_to_num(space.products(harmless, model.weights) + model.bias, nan=LOWEST)
             margin[chosen] = LOWEST
             top = np.argsort(-margin, kind="stable")[: config.negatives // 4]
             chosen[top[margin[top] > -1]] = True
     # calibrate on documents
-    worst = Scorer(model).worst([t for _, t in rows])
-    model.calibration = fit_logistic(worst, y.astype(float), ridge=1e-4)
+    worst, truth = Scorer(model).worst([t for _, t in rows]), y.astype(float)
+    model.calibration = fit_logistic(worst, truth, ridge=1e-4)
+    if model.calibration[:2].min() < 0:  # a higher margin never makes a document less toxic
+        w, b = fit_logistic(worst.sum(axis=1, keepdims=True), truth, ridge=1e-4)
+        model.calibration = np.array([max(w, 0.0), max(w, 0.0), b])
     if 0 < prior < 1:
-        model.calibration[-1] += np.log(prior / (1 - prior)) - np.log(y.mean() / (1 - y.mean()))
+        model.calibration[-1] += np.log(prior / (1 - prior)) - np.log(truth.mean() / (1 - truth.mean()))
     return model
 
 
