@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -27,12 +29,18 @@ def word_count(c: Column | str, tokenizer: str = "whitespace") -> Column:
 
 
 def letter_words(c: Column | str) -> Column:
-    """Lower-cased letter runs."""
-    return F.transform(extract_all(c, LETTER_RUN), F.lower)
+    """Letter runs of the lower-cased text."""
+    return extract_all(F.lower(text(c)), LETTER_RUN)
 
 
 def tokens(c: Column | str) -> Column:
-    return F.transform(extract_all(c, TOKEN), F.lower)
+    """Letter runs, digit runs and single signs of the lower-cased text."""
+    return extract_all(F.lower(text(c)), TOKEN)
+
+
+def bind(value: Column, use: Callable[[Column], Column]) -> Column:
+    """``use`` of a value that is computed once per row, however often ``use`` mentions it."""
+    return F.transform(F.array(value), use).getItem(0)
 
 
 def hash_number(*parts: Column | str) -> Column:

@@ -19,8 +19,8 @@ class LRConfig:
     reg_param: float | None = None  #: overrides 1 / (c * n)
     elastic_net: float = 0.0
     standardize: bool = False
-    max_iter: int = 300
-    tol: float = 1e-9
+    max_iter: int = 200
+    tol: float = 1e-8
     balance: bool = False
 
 
@@ -48,8 +48,8 @@ def constant_features(sample: DataFrame, names: list[str]) -> list[str]:
 
 
 def train_classifier(sample: DataFrame, names: list[str], label: str = "auto_label", config: LRConfig = LRConfig()) -> LinearModel:
-    """Fit on the training draw (about 1,700 rows, two partitions); an error if it has one class only."""
-    sample = sample.select(*[F.coalesce(F.col(n).cast("double"), F.lit(0.0)).alias(n) for n in names], F.col(label).cast("double").alias(label)).coalesce(2).cache()
+    """Fit on the training draw (about 1,700 rows, one partition); an error if it has one class only."""
+    sample = sample.select(*[F.coalesce(F.col(n).cast("double"), F.lit(0.0)).alias(n) for n in names], F.col(label).cast("double").alias(label)).coalesce(1).cache()
     try:
         counts = {r[0]: r[1] for r in sample.groupBy(label).count().collect()}
         if len(counts) != 2:

@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tufilter.functions.text import letter_words, text
+from tufilter.functions.text import bind, letter_words
 
 # fixed values: frequent function words of each language, in natural order
 STOPWORDS = {
@@ -20,17 +20,16 @@ STOPWORDS = {
 UNDECIDED = "und"
 
 
-def stopword_votes(c: Column | str) -> list[tuple[str, Column]]:
-    words = letter_words(c)
+def stopword_votes(words: Column) -> list[tuple[str, Column]]:
+    """Function words of each language in an array of lower-cased words."""
     among = lambda ws: lambda w: w.isin(*ws)
     return [(lang, F.size(F.filter(words, among(ws)))) for lang, ws in sorted(STOPWORDS.items())]
 
 
 def detect_by_stopwords(c: Column | str) -> Column:
     """The language with most function words; ties go to the one that sorts first, no votes give ``und``."""
-    votes = F.array(*[F.struct((-v).alias("neg"), F.lit(lang).alias("lang")) for lang, v in stopword_votes(c)])
-    best = F.array_min(votes)
-    return F.when(best["neg"] < 0, best["lang"]).otherwise(F.lit(UNDECIDED))
+    best = bind(letter_words(c), lambda ws: F.array_min(F.array(*[F.struct((-v).alias("neg"), F.lit(lang).alias("lang")) for lang, v in stopword_votes(ws)])))
+    return bind(best, lambda b: F.when(b["neg"] < 0, b["lang"]).otherwise(F.lit(UNDECIDED)))
 
 
 def language_ok(src_det: Column, tgt_det: Column, src_lang: str = "en", tgt_lang: str = "de") -> Column:

@@ -14,7 +14,7 @@ def _words(c: str) -> str:
 
 
 def _letters(c: str) -> str:
-    return f"list_transform(regexp_extract_all(coalesce({c}, ''), '\\p{{L}}+'), lambda w: lower(w))"
+    return f"regexp_extract_all(lower(coalesce({c}, '')), '\\p{{L}}+')"
 
 
 def _detect(c: str) -> str:
@@ -190,7 +190,7 @@ SENTENCES = lambda lang: f"""SELECT doc_id, line, seg AS text FROM (SELECT doc_i
 
 
 def _bigrams(source: str, keys: str, c: str) -> str:
-    tokens = f"list_transform(regexp_extract_all(coalesce({c}, ''), '\\p{{L}}+|\\p{{N}}+|[^\\s\\p{{L}}\\p{{N}}]'), lambda w: lower(w))"
+    tokens = f"regexp_extract_all(lower(coalesce({c}, '')), '\\p{{L}}+|\\p{{N}}+|[^\\s\\p{{L}}\\p{{N}}]')"
     return f"""SELECT {keys}ts[i - 1] AS ctx, ts[i] AS word FROM (SELECT {keys}ts, unnest(range(2, len(ts) + 1)) AS i FROM (SELECT {keys}list_concat(['<s>'], {tokens}, ['</s>']) AS ts FROM ({source})))"""
 
 
@@ -220,7 +220,7 @@ def _bleu() -> str:
         out.append(f"hg{n} AS (SELECT doc_id, line, level, g, count(*) AS n FROM (SELECT doc_id, line, level, unnest({gram('h')}) AS g FROM tokd) GROUP BY ALL)")
         out.append(f"rg{n} AS (SELECT doc_id, line, g, count(*) AS n FROM (SELECT doc_id, line, unnest({gram('r')}) AS g FROM tokd) GROUP BY ALL)")
         out.append(f"s{n} AS (SELECT level, sum(least(h.n, coalesce(r.n, 0))) AS m, sum(h.n) AS t FROM hg{n} h LEFT JOIN rg{n} r USING (doc_id, line, g) GROUP BY level)")
-    tokens = lambda c: f"list_transform(regexp_extract_all({c}, '\\p{{L}}+|\\p{{N}}+|[^\\s\\p{{L}}\\p{{N}}]'), lambda w: lower(w))"
+    tokens = lambda c: f"regexp_extract_all(lower({c}), '\\p{{L}}+|\\p{{N}}+|[^\\s\\p{{L}}\\p{{N}}]')"
     mean = " + ".join(f"ln(s{n}.m / s{n}.t)" for n in range(1, 5))
     joins = " ".join(f"JOIN s{n} USING (level)" for n in range(1, 5))
     return f"""WITH {PLANTED}, tokd AS (SELECT doc_id, line, level, {tokens('src')} AS h, {tokens('clean_src')} AS r FROM planted), {', '.join(out)},
