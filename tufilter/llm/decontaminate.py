@@ -21,7 +21,6 @@ empty table gives an empty result.
 
 from __future__ import annotations
 
-import hashlib
 from dataclasses import dataclass
 
 import numpy as np

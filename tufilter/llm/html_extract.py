@@ -27,7 +27,6 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from tufilter.llm.common import checked_broadcast, fit_logistic, map_arrow
 
