@@ -1,6 +1,5 @@
 """Language models, classifier, selection, diversity and streams against plain versions."""
 
-import math
 import random
 from collections import Counter, defaultdict
 
