@@ -23,6 +23,7 @@ class FeatureConfig:
     empty: float = 0.0
     variant: str = "symmetric"
     unit: str = "chars"
+    indicator: bool = False  #: adds a flag for units without a supplied score
     drop: tuple[str, ...] = ()
 
 
@@ -32,7 +33,7 @@ def feature_names(config: FeatureConfig = FeatureConfig()) -> list[str]:
         names += [f"{s}_{k}" for k in KINDS for s in ("src", "tgt")] if config.mode == "per_side" else [f"has_{k}" for k in KINDS]
         names += [f"cos_{k}" for k in COSINE_KINDS] + ["caps_ratio", "allcaps_ratio"]
     if "alignment" in config.groups:
-        names += ["lang_match", "length_score", "align_score"]
+        names += ["lang_match", "length_score", "align_score"] + ["align_score_missing"] * config.indicator
     if "fluency" in config.groups:
         names += ["log_ppl_src", "log_ppl_tgt"]
     return [n for n in names if n not in config.drop]
@@ -56,6 +57,7 @@ def assemble_features(units: DataFrame, config: FeatureConfig = FeatureConfig(),
         df = df.withColumns({
             "lang_match": lang_match(detect_by_stopwords("src"), F.col("src_lang"), detect_by_stopwords("tgt"), F.col("tgt_lang")),
             "length_score": length_score("src", "tgt", config.variant, config.unit),
+            "align_score_missing": F.col("align_score").isNull().cast("int"),
             "align_score": F.coalesce("align_score", F.lit(0.0)),
         })
     if "fluency" in config.groups:

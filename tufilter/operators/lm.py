@@ -119,7 +119,7 @@ def train_backoff(counts: DataFrame, order: int, factor: float = 0.4, tag: str =
 
 
 def token_probabilities(sentences: DataFrame, keys: list[str], model: NgramModel, c: str = "text", end: bool = True) -> DataFrame:
-    """(keys, ctx, word, n, p): probability of each distinct n-gram of each segment.
+    """(keys, ctx, word, n, p, known): probability of each distinct n-gram of each segment, and whether its word is known.
 
     From the uniform probability upwards: an order that has the n-gram gives its probability, an order that has only the
     context multiplies by the context's backoff mass, an order without the context changes nothing.
@@ -127,7 +127,7 @@ def token_probabilities(sentences: DataFrame, keys: list[str], model: NgramModel
     order = len(model.probs)
     rows = ngrams(sentences, keys, order, c, end).groupBy(*keys, "ctx", "word").agg(F.count("*").alias("n"))
     distinct = rows.select("ctx", "word").distinct()
-    scored = distinct.withColumn("p", F.lit(model.floor))
+    scored = distinct.withColumns({"p": F.lit(model.floor), "known": F.lit(False)})
     for i in range(order):
         # the last i tokens of the context
         short = F.lit("") if i == 0 else F.substring_index("ctx", SEP, -i)
@@ -137,16 +137,20 @@ def token_probabilities(sentences: DataFrame, keys: list[str], model: NgramModel
             scored.withColumn("_s", short)
             .join(prob, (F.col("_s") == F.col("_c")) & (F.col("word") == F.col("_w")), "left")
             .join(mass, F.col("_s") == F.col("_d"), "left")
-            .select("ctx", "word", F.coalesce("_p", F.coalesce("g", F.lit(1.0)) * F.col("p")).alias("p"))
+            .select("ctx", "word", F.coalesce("_p", F.coalesce("g", F.lit(1.0)) * F.col("p")).alias("p"), (F.col("known") | F.col("_p").isNotNull()).alias("known"))
         )
     return rows.join(scored, ["ctx", "word"])
 
 
-def perplexity(sentences: DataFrame, keys: list[str], model: NgramModel, c: str = "text", end: bool = True) -> DataFrame:
+def perplexity(sentences: DataFrame, keys: list[str], model: NgramModel, c: str = "text", end: bool = True, unknown: str = "include") -> DataFrame:
     """(keys, n_tokens, log10_prob, ppl) of each segment: ten to the mean negative log10 probability.
 
+    ``unknown="exclude"`` leaves out words that no order of the model has seen.
+
     N-grams are looked up once each for the whole batch, so a frequent n-gram is one row of the join.
     """
     p = token_probabilities(sentences, keys, model, c, end)
+    if unknown == "exclude":
+        p = p.filter("known")
     summed = p.groupBy(*keys).agg(F.sum("n").cast("bigint").alias("n_tokens"), F.sum(F.col("n") * F.log10("p")).alias("log10_prob"))
     return summed.withColumn("ppl", F.pow(F.lit(10.0), -ratio(F.col("log10_prob"), F.col("n_tokens"))))

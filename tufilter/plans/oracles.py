@@ -310,6 +310,9 @@ def workload_oracles() -> dict[str, str]:
         "subset_diversity": f"""WITH {POOL}, b AS ({_select(10)}), g AS (SELECT array_to_string(w[i : i + 1], ' ') AS g FROM (SELECT w, unnest(range(1, len(w))) AS i FROM (SELECT {_letters('tgt')} AS w FROM mix JOIN b USING (tu_id))))
           SELECT count(DISTINCT g) AS kinds, count(*) AS total, round(count(DISTINCT g)::DOUBLE / nullif(count(*), 0), 6) AS ratio FROM g""",
         "bleu_by_noise": _bleu(),
+        "source_report": f"SELECT source, lang, count(*) AS docs, CAST(sum(kept) AS BIGINT) AS kept, CAST(sum(words) AS BIGINT) AS words, CAST(grouping(source, lang) AS BIGINT) AS level FROM (SELECT source, lang, {_words('text')} AS words, CAST({_words('text')} >= 10 AND {_detect('text')} = coalesce(lang, '') AS INT) AS kept FROM documents) GROUP BY CUBE (source, lang)",
+        "length_score_histogram": f"SELECT CAST(floor(least(greatest(round({_length(_chars('src'), _chars('tgt'))}, 6), -20), 20)) AS BIGINT) AS bin, count(*) AS units FROM ({line}) GROUP BY 1",
+        "best_units_per_document": f"WITH {UNITS}, r AS (SELECT tgt_doc, tu_id, round(align_score, 6) AS score, CAST(row_number() OVER (PARTITION BY tgt_doc ORDER BY round(align_score, 6) DESC, tu_id) AS INT) AS rank FROM mix) SELECT tgt_doc, rank, tu_id, score FROM r WHERE rank <= 2",
         "stream_rule_scores": f"SELECT doc_id, {_words('text')} AS words, CASE WHEN NOT coalesce({_words('text')} >= 10 AND {_detect('text')} = lang, false) THEN -100.0::DOUBLE END AS score FROM documents",
         "stream_windowed_acceptance": "SELECT date_trunc('hour', ts) AS window_start, count(*) AS units, count(*) FILTER (event_type <> 'error') AS accepted FROM events GROUP BY 1",
     }

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from tufilter.functions import alignment, entities
 from tufilter.functions.text import letter_words, word_count
-from tufilter.operators import annotate, baselines, classify, diversity, features, langid, lm, metrics, rerank, rules
+from tufilter.operators import annotate, baselines, classify, diversity, features, langid, lm, metrics, reports, rerank, rules
 from tufilter.operators.select import select_budgets, select_by_budget
 from tufilter.sources import fixtures
 from tufilter.sources.tables import load_table, materialize
@@ -506,6 +506,25 @@ def bleu_by_noise(spark, sf_dir):
     return metrics.corpus_bleu(plants, "src", "clean_src", ["level"]).select("level", "hyp_len", "ref_len", _r("bleu").alias("bleu"))
 
 
+# --- reports ---
+
+
+def source_report(spark, sf_dir):
+    docs = load_table(spark, sf_dir, "documents")
+    return reports.source_report(docs, (word_count("text") >= 10) & (langid.detect_by_stopwords("text") == F.coalesce("lang", F.lit(""))))
+
+
+def length_score_histogram(spark, sf_dir):
+    scored = fixtures.tu_line(spark, sf_dir).select(_r(alignment.length_score("src", "tgt")).alias("s"))
+    return reports.histogram(scored, "s", 1.0, -20.0, 20.0)
+
+
+def best_units_per_document(spark, sf_dir):
+    """The two best-aligned units of each target document."""
+    units = mix(spark, sf_dir).select("tu_id", F.col("origin.tgt_doc").alias("tgt_doc"), _r("align_score").alias("score"))
+    return reports.best_per_group(units, "tgt_doc", "score", "tu_id", 2).select("tgt_doc", "rank", "tu_id", "score")
+
+
 def pipeline_end_to_end(spark, sf_dir):
     from tufilter.plans.pipeline import run_pipeline
 
@@ -532,7 +551,7 @@ NAMES = [
     "lr_score_fixed", "lr_gradient_fixed", "annotator_confusion", "annotator_measures", "annotator_sweep", "doc_gold_measures", "published_measures_check",
     "rerank_scores", "select_small", "select_large", "select_cross", "subset_nesting", "diversity_pairs_exact", "diversity_selected", "diversity_lsh_recall", "deduped_units",
     "known_passage_share", "one_sided_units", "baseline_rankings", "baseline_purity", "model_purity", "probability_quality", "probability_calibration",
-    "subset_heldout_perplexity", "subset_diversity", "bleu_by_noise", "pipeline_end_to_end", "stream_rule_scores", "stream_windowed_acceptance",
+    "subset_heldout_perplexity", "subset_diversity", "bleu_by_noise", "source_report", "length_score_histogram", "best_units_per_document", "pipeline_end_to_end", "stream_rule_scores", "stream_windowed_acceptance",
 ]
 
 

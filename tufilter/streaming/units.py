@@ -10,6 +10,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.types import StructType
 
@@ -52,6 +53,19 @@ def acceptance(events: DataFrame, window: Column, delay: str | None = "2 hours",
     return counted.select(F.col("w.start").alias("window_start"), F.col("w.end").alias("window_end"), "units", "accepted")
 
 
+def join_late_scores(units: DataFrame, scores: DataFrame, within: str = "1 hour", delay: str = "10 minutes") -> DataFrame:
+    """Units joined with scores that arrive up to ``within`` after them (an interval join of two streams)."""
+    u = units.withWatermark("ts", delay).alias("u")
+    s = scores.withWatermark("ts", delay).select(F.col("tu_id").alias("_id"), "score", F.col("ts").alias("_ts")).alias("s")
+    inside = (F.col("tu_id") == F.col("_id")) & (F.col("_ts") >= F.col("ts")) & (F.col("_ts") <= F.col("ts") + F.expr(f"INTERVAL {within}"))
+    return u.join(s, inside).drop("_id", "_ts")
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that a query's state operators have dropped as later than the watermark."""
+    return sum(int(o.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for o in p["stateOperators"])
+
+
 def running_budget(units: DataFrame, budget: int, by: str = "source") -> DataFrame:
     """Units as long as the words of their group stay within the budget; state is the number of words used."""
 
