@@ -69,7 +69,7 @@ def close_pairs_exact(vectors: DataFrame, tau: float, key: str = "vec_id", vec:
     return out
 
 
-def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: str = "embedding", bands: int = 24, bits: int = 6, seed: int = 3, hot: int = 2000) -> DataFrame:
+def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: str = "embedding", bands: int = 56, bits: int = 6, seed: int = 3, hot: int = 2000) -> DataFrame:
     """(a, b, cosine): pairs with cosine above tau that agree in all bits of some band.
 
     A bucket with more than ``hot`` vectors is split by further random bits, so its pairs stay bounded; that costs recall
