@@ -21,6 +21,8 @@ repeated; an empty table gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -181,8 +183,13 @@ def drop_near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3) -> Da
 
     Rows without an id take no part and stay.
     """
+    return keep_smallest(docs, lambda known: near_duplicates(known, width, radius))
+
+
+def keep_smallest(docs: DataFrame, find: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """``docs`` without the documents whose ``component_id``, as ``find`` gives it, is another's id."""
     known = docs.filter(F.col("doc_id").isNotNull())
-    groups = near_duplicates(known, width, radius)
+    groups = find(known)
     stay = groups.filter(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias("kept_id")).agg(F.count("*").alias("n"))
     stay = materialize(stay, "stay")
 
