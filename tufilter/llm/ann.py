@@ -3,8 +3,10 @@
 Centroids come from a size-penalised k-means on a bounded hash sample. Every vector joins the posting list of its nearest
 centroid and, near a border, up to ``copies`` lists whose centroids are hardly farther. A graph over the centroids,
 each linked to its closest ones, is held in memory and searched from a few entries outwards. A query visits the lists
-whose centroids are within a ratio of its nearest centroid's distance; there is no fixed number of lists. Inside lists
-distances are exact, in double precision on the original vectors, so the only error is a neighbour in no visited list.
+whose centroids are within a ratio of its nearest centroid's distance (a query nearer than is typical counts as typical)
+and further ones until they hold enough vectors; there is no fixed number of lists. Inside lists distances are exact, in
+double precision on the original vectors, so the only error is a neighbour in no visited list. Queries that still have
+fewer than k are answered by a scan of all vectors.
 
 Scale: centroids are bounded by ``max_centroids`` (and the broadcast by the shared size limit); when that bound makes
 lists long, and for lists that are long because very many vectors are equal, lists are cut into pieces of about
@@ -83,8 +85,9 @@ def balanced_centroids(sample: np.ndarray, k: int, rounds: int) -> np.ndarray:
 class CentroidGraph:
     """Centroids linked to their closest ones; searches run outwards from a few entries, many vectors at once."""
 
-    def __init__(self, centre: np.ndarray, links: int):
+    def __init__(self, centre: np.ndarray, links: int, typical: float = 0.0):
         self.centre = centre
+        self.typical = typical  # distance of a vector to its nearest centroid
         k = len(centre)
         near = np.empty((k, min(links, max(k - 1, 0)) + 1), dtype=np.int64)
         for at in range(0, k, 1024):
@@ -142,11 +145,16 @@ def fit_graph(vectors: DataFrame, config: PostingConfig) -> CentroidGraph | None
     if not rows:  # a tiny table can miss the draw
         rows = vectors.select("vec_id", "vector").limit(1).collect()
     sample = np.array([r.vector for r in sorted(rows, key=lambda r: r.vec_id)], dtype=np.float64)
-    return CentroidGraph(balanced_centroids(sample, k, config.rounds), config.links)
+    centre = balanced_centroids(sample, k, config.rounds)
+    nearest = np.concatenate([distances(sample[at : at + 2048], centre).min(axis=1) for at in range(0, len(sample), 2048)])
+    return CentroidGraph(centre, config.links, float(np.median(nearest)))
 
 
-def _to_lists(vectors: DataFrame, graph: CentroidGraph, ratio: float, copies: int | None, config: PostingConfig) -> DataFrame:
-    """(vec_id, vector, list) for each list within the ratio, at most ``copies`` nearest ones if that is given."""
+def _to_lists(vectors: DataFrame, graph: CentroidGraph, ratio: float, copies: int | None, config: PostingConfig, sizes: np.ndarray | None = None, least: int = 0) -> DataFrame:
+    """(vec_id, vector, list) for each list within the ratio, at most ``copies`` nearest ones if that is given.
+
+    With ``sizes`` of the lists, the nearest ones are taken until they hold ``least`` rows, whatever the ratio.
+    """
     shared = checked_broadcast(vectors.sparkSession, graph, graph.centre.nbytes + graph.links.nbytes, "the centroid graph")
 
     def run(batches):
@@ -156,7 +164,16 @@ def _to_lists(vectors: DataFrame, graph: CentroidGraph, ratio: float, copies: in
             for at in range(0, len(batch), 512):
                 part = batch.slice(at, 512)
                 dist = g.search(_matrix(part.column(1), width), ratio)
-                near = dist <= dist.min(axis=1)[:, None] * (1.0 + ratio)
+                lowest = dist.min(axis=1)
+                if sizes is not None:
+                    lowest = np.maximum(lowest, g.typical)
+                near = dist <= lowest[:, None] * (1.0 + ratio)
+                if sizes is not None:
+                    order = np.argsort(dist, axis=1, kind="stable")
+                    held = sizes[order]
+                    more = np.zeros_like(near)
+                    np.put_along_axis(more, order, np.cumsum(held, axis=1) - held < least, axis=1)
+                    near |= more & np.isfinite(dist)
                 if copies is not None:
                     order = np.argsort(dist, axis=1, kind="stable")
                     rank = np.empty_like(order)
@@ -179,18 +196,42 @@ def _best(queries: pa.Table, vectors: pa.Table, k: int) -> pa.Table:
     q, v = _matrix(queries["vector"].combine_chunks(), width), _matrix(vectors["vector"].combine_chunks(), width)
     out_q, out_v, out_s = [], [], []
     rough = distances(q, v)
+    order = np.argsort(v_id, kind="stable")
+    starts = np.flatnonzero(np.diff(v_id[order], prepend=v_id[order[0]] - 1))  # rows that repeat an id are one candidate
     for i in range(len(q)):
         d = np.where(v_id == q_id[i], np.inf, rough[i])
-        kth = np.partition(d, min(k, len(d)) - 1)[min(k, len(d)) - 1] if len(d) > k else np.inf
+        each = d if len(starts) == len(d) else np.minimum.reduceat(d[order], starts)
+        kth = np.partition(each, k - 1)[k - 1] if len(each) > k else np.inf
         near = np.flatnonzero((d <= kth * (1 + 1e-9) + 1e-6) & np.isfinite(d))
         exact = np.sqrt(((v[near] - q[i]) ** 2).sum(axis=1))
-        top = np.lexsort((v_id[near], exact))[:k]
+        top = np.lexsort((v_id[near], exact))
+        if len(starts) < len(d):
+            top = top[np.sort(np.unique(v_id[near][top], return_index=True)[1])]
+        top = top[:k]
         out_q += [q_id[i]] * len(top)
         out_v += v_id[near][top].tolist()
         out_s += exact[top].tolist()
     return pa.table([pa.array(out_q, pa.int64()), pa.array(out_v, pa.int64()), pa.array(out_s, pa.float64())], schema=schema)
 
 
+def _scan(vectors: DataFrame, queries: DataFrame, k: int, block: int = 4096) -> DataFrame | None:
+    """(query_id, vec_id, score) of the nearest vectors among all; a pass for each block of queries. None for no queries."""
+    n, out = queries.count(), None
+    blocks = -(-n // block)
+    for b in range(blocks):
+        asked = queries.filter(F.pmod(F.xxhash64("vec_id", F.lit(5)), F.lit(blocks)) == b).withColumnRenamed("vec_id", "query_id").toArrow()
+        shared = checked_broadcast(vectors.sparkSession, asked, asked.nbytes, "a block of queries")
+
+        def run(batches, shared=shared):
+            for batch in batches:
+                for at in range(0, len(batch), 1024):
+                    yield from _best(shared.value, pa.Table.from_batches([batch.slice(at, 1024)]), k).to_batches()
+
+        part = vectors.select("vec_id", "vector").mapInArrow(run, "query_id bigint, vec_id bigint, score double")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 def search(vectors: DataFrame, is_query: Column, k: int = 10, vec_id: str = "vec_id", vector: str = "embedding", config: PostingConfig = PostingConfig()) -> DataFrame:
     """(query_id, rank, vec_id, score): the k nearest found for each row of ``vectors`` that ``is_query`` picks by id."""
     spark = vectors.sparkSession
@@ -199,7 +240,11 @@ def search(vectors: DataFrame, is_query: Column, k: int = 10, vec_id: str = "vec
     if graph is None:
         return spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
     postings = materialize(_to_lists(clean, graph, config.border, config.copies, config), "postings")
-    asked = materialize(_to_lists(clean.filter(is_query), graph, config.visit, None, config).withColumnRenamed("vec_id", "query_id"), "asked")
+    sizes = np.zeros(len(graph.centre), dtype=np.int64)
+    for r in postings.groupBy("list").count().collect():  # at most max_centroids rows
+        sizes[r["list"]] = r["count"]
+    least = config.copies * (k + 1)  # a vector is in at most so many lists, so these rows are k others at least
+    asked = materialize(_to_lists(clean.filter(is_query), graph, config.visit, None, config, sizes, least).withColumnRenamed("vec_id", "query_id"), "asked")
 
     # lists are bounded in number, their pieces and blocks in size
     cuts = (
@@ -218,7 +263,12 @@ def search(vectors: DataFrame, is_query: Column, k: int = 10, vec_id: str = "vec
         return _best(q, v, k)
 
     found = right.groupBy(*keys).cogroup(left.groupBy(*keys)).applyInArrow(nearest, "query_id bigint, vec_id bigint, score double")
-    once = found.groupBy("query_id", "vec_id").agg(F.min("score").alias("score"))
+    once = materialize(found.groupBy("query_id", "vec_id").agg(F.min("score").alias("score")), "found")
+    full = once.groupBy("query_id").count().filter(F.col("count") >= k).select(F.col("query_id").alias("vec_id"))
+    short = materialize(clean.filter(is_query).join(full, "vec_id", "left_anti"), "short")
+    scanned = _scan(clean, short, k)
+    if scanned is not None:
+        once = once.unionByName(scanned).groupBy("query_id", "vec_id").agg(F.min("score").alias("score"))
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))
     return once.withColumn("rank", rank.cast("int")).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
