@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from tests.llm.test_simhash import slow_components, slow_fingerprint
+from tests.llm.test_neardup import slow_kept
 from tests.llm.test_text_operators import slow_words
 from tufilter.llm.common import materialize
 from tufilter.llm.queries import llm_oracle_sql, llm_queries, tokenizer_path
@@ -42,8 +42,7 @@ def test_quality_and_language_keep_good_documents(spark, stages):
 
 
 def test_near_dedup_equals_brute_force(stages):
-    pairs = [(r.doc_id, slow_fingerprint(r.text)) for r in stages["language_id"].collect()]
-    want = set(slow_components(pairs).values())
+    want = slow_kept([(r.doc_id, r.text) for r in stages["language_id"].collect()])
     assert {r.doc_id for r in stages["simhash_near_dedup"].collect()} == want
 
 
