@@ -313,3 +313,52 @@ def test_given_pages_give_their_article(spark):
 
     rows = html_extract.extract_text(spark.read.parquet(f"{SF}/pages.parquet")).select("html", "main_text").collect()
     assert all(r.main_text == article(r.html) for r in rows)
+
+
+ARTICLE = "<article><h1>Title here</h1><p>Hello world this is a long sentence about things.</p><p>More <svg-icon name=x></svg-icon>text that follows.</p></article>"
+PARSED = "Title here\nHello world this is a long sentence about things.\nMore text that follows."
+
+
+@pytest.mark.parametrize(
+    "page,want",
+    [
+        (f"<html><head><title>T</title><body>{ARTICLE}</body>", PARSED),
+        (f"<html><head><title>T<body>{ARTICLE}</body>", PARSED),
+        (f"<body><video-player src=x></video-player>{ARTICLE}", PARSED),
+        (f"<body><script>var a='x';{ARTICLE}", PARSED),
+        (f"<body><!-- note >{ARTICLE}", PARSED),
+        ("<article><p>See <object data=x>the fallback text</object> and more.</p></article>", "See the fallback text and more."),
+        ("<article><p>Energy is <math><mi>E</mi><mo>=</mo><mi>m</mi></math> always.</p></article>", "Energy is E=m always."),
+        ('<article><p title="a<b>c">One is here.</p><p data-x="<b>x</b>" class="y">Two.</p><a href="x>Link</a> more <p class="y">Three.</p></article>', "One is here.\nTwo.\nLink more\nThree."),
+        (
+            "<html><body><div class=x1><a href=/>Home</a> <a href=/a>About</a> <a href=/c>Contact</a></div><div class=zz9><h1>The big news</h1><p>This is the first paragraph of the "
+            "story, and it has several words.</p><p>Short one.</p><p>The last paragraph goes on for a little while and then it ends.</p></div><div class=q7>© 2024 Some Corp. All rights reserved.</div></body></html>",
+            "The big news\nThis is the first paragraph of the story, and it has several words.\nShort one.\nThe last paragraph goes on for a little while and then it ends.",
+        ),
+    ],
+)
+def test_extraction_of_odd_pages(region_model, page, want):
+    assert html_extract.extract(page, region_model) == want
+
+
+@pytest.mark.parametrize("unit", ["<!", "<div>", '<a =" " ="', "<a ", "</p>", "<svg>", "<p class='x", "<!--", '<a b="', "<title>", "</div>", "<![CDATA["])
+def test_extraction_time_is_linear(region_model, unit):
+    import time
+
+    began = time.process_time()
+    html_extract.extract(unit * 40_000, region_model)
+    assert time.process_time() - began < 2.0
+
+
+def test_extraction_of_plain_pages(region_model):
+    pages = html_extract.plain_pages(150, seed=72)
+    exact = 0
+    for page in pages:
+        want = [w for t, y in page if y for w in re.sub(r"<[^>]*>", " ", t).split()]
+        exact += html_extract.extract("".join(t for t, _ in page), region_model).split() == want
+    assert exact >= 0.85 * len(pages)
+
+
+@pytest.fixture(scope="module")
+def region_model():
+    return html_extract.fit_region_model()
