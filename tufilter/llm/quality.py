@@ -5,8 +5,9 @@ blocks, each block is compressed with either dictionary, and the compressed size
 dictionary fits better. A logistic calibration on training labels turns the normalised sizes and their difference into
 a probability of the good class.
 
-Fitting uses a bounded, documented sample (``per_class`` labelled documents, ``fit_chars`` characters of each); scoring
-reads every whole text. The score of a text never depends on its id, language, source or label.
+Fitting uses a bounded, documented sample of rows (``per_class`` labelled documents): the dictionaries are built from at
+most ``blocks_per_text`` blocks all over each text, the calibration compresses whole texts. Scoring reads every whole
+text. The score of a text never depends on its id, language, source or label.
 
 Nulls and edge cases: a null or empty text has raw size 0 and gets the calibrated score of zero evidence (the share of
 good labels among training texts); a null id is scored like any other; repeated rows give repeated results; an empty
@@ -21,10 +22,10 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tufilter.llm.common import bounded_sample, checked_broadcast, fit_logistic, held_out, map_arrow, sigmoid
+from tufilter.llm.common import bounded_sample, checked_broadcast, fit_logistic, held_out, map_arrow, materialize, sigmoid
 
 HOLD_MODULUS, HOLD_REMAINDER = 5, 0
 
@@ -32,7 +33,7 @@ HOLD_MODULUS, HOLD_REMAINDER = 5, 0
 @dataclass(frozen=True)
 class CompressionConfig:
     per_class: int = 2000  #: labelled documents drawn for each class
-    fit_chars: int = 16_000  #: characters of a drawn document that are used for fitting
+    blocks_per_text: int = 8  #: blocks of a drawn text that dictionaries are built from, spread over the whole text
     dictionary_bytes: int = 65_536
     block_bytes: int = 2048
     level: int = 3
@@ -87,58 +88,81 @@ def _features(x: np.ndarray) -> np.ndarray:
     return np.column_stack([(b - g) / raw, (b - g) / (b + g), g / raw, b / raw, 1.0 / np.log2(raw + 2.0)])
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: int, fit_chars: int) -> list[tuple[int, str]]:
-    """(label, text) of a bounded hash sample of labelled training documents, in hash order, without repeats.
-
-    The label table is sampled first, so only ids drawn (a bounded number) are broadcast to the documents.
-    """
+def drawn_labels(labels: DataFrame, label: str, per_class: int) -> DataFrame:
+    """(doc_id, y) of a bounded hash sample of the labelled documents outside the held-out fold."""
     clean = (
         labels.filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id"), HOLD_MODULUS, HOLD_REMAINDER))
         .select("doc_id", F.col(label).cast("int").alias("y"))
         .groupBy("doc_id")
         .agg(F.max("y").alias("y"))
     )
-    drawn = bounded_sample(clean, "doc_id", "y", per_class)
-    rows = (
-        docs.select("doc_id", F.substring("text", 1, fit_chars).alias("text"))
-        .join(F.broadcast(drawn), "doc_id")
-        .filter(F.length("text") > 0)
-        .select("y", "text", F.xxhash64("doc_id").alias("h"))
-        .collect()
-    )
-    seen, out = set(), []
-    for r in sorted(rows, key=lambda r: (r.h, r.text, r.y)):
-        if (r.y, r.text) not in seen:
-            seen.add((r.y, r.text))
-            out.append((r.y, r.text))
-    return out
+    return bounded_sample(clean, "doc_id", "y", per_class)
+
+
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: int) -> DataFrame:
+    """(y, h, text): whole texts of a bounded sample of labelled training documents, equal texts of a class once.
+
+    The label table is sampled first, so only ids drawn (a bounded number) are broadcast to the documents. The sample
+    is written to the shared scratch folder: its texts stay on the executors.
+    """
+    drawn = F.broadcast(drawn_labels(labels, label, per_class))
+    rows = docs.select("doc_id", "text").join(drawn, "doc_id").filter(F.length("text") > 0)
+    return materialize(rows.select("y", F.xxhash64("text").alias("h"), "text").dropDuplicates(["y", "h"]), f"sample-{label}")
+
+
+def train_share(labels: DataFrame, label: str) -> float | None:
+    """Share of label 1 among labelled training documents; None without any."""
+    kept = labels.filter(~held_out(F.col("doc_id"), HOLD_MODULUS, HOLD_REMAINDER))
+    ones, all_ = kept.agg(F.count_if(F.col(label) == 1), F.count_if(F.col(label).isin(0, 1))).first()
+    return ones / all_ if all_ else None
+
+
+def excerpts(text: Column, size: int, count: int) -> Column:
+    """At most ``count`` stretches of ``size`` characters, spread evenly over the whole text (a shorter text is one)."""
+    steps = F.least(F.ceil(F.length(text) / size).cast("int"), F.lit(count))
+    place = lambda i: F.floor(i * F.greatest(F.length(text) - size, F.lit(0)) / F.greatest(steps - 1, F.lit(1))).cast("int")
+    return F.transform(F.sequence(F.lit(0), F.greatest(steps, F.lit(1)) - 1), lambda i: F.substring(text, place(i) + 1, F.lit(size)))
 
 
 def fit_quality(docs: DataFrame, labels: DataFrame, config: CompressionConfig = CompressionConfig()) -> CompressionModel:
-    rows = labelled_sample(docs, labels, "quality", config.per_class, config.fit_chars)
-    shares = labels.filter(~held_out(F.col("doc_id"), HOLD_MODULUS, HOLD_REMAINDER)).agg(
-        F.count_if(F.col("quality") == 1), F.count_if(F.col("quality").isin(0, 1))
-    ).first()
-    prior = shares[0] / shares[1] if shares[1] else 0.5
-    # two thirds build the dictionaries, one third (texts unseen by them) calibrates
-    build = [r for i, r in enumerate(rows) if i % 3]
-    check = [r for i, r in enumerate(rows) if i % 3 == 0]
+    """Dictionaries from stretches all over the texts of two thirds of the sample; the other third calibrates, by the
+    sizes of its whole texts, which are compressed on the executors."""
+    sample = labelled_sample(docs, labels, "quality", config.per_class)
+    share = train_share(labels, "quality")
+    prior = 0.5 if share is None else share
+    third = F.pmod(F.xxhash64("h", F.lit(5)), F.lit(3))
+    parts = sample.filter(third != 0).select("y", "h", F.posexplode(excerpts(F.col("text"), config.block_bytes, config.blocks_per_text)).alias("at", "part"))
+    blocks: dict[int, list[bytes]] = {0: [], 1: []}
+    for r in sorted(parts.collect(), key=lambda r: (r.h, r.y, r.at)):
+        blocks[r.y] += _blocks(r.part, config.block_bytes)
     dictionaries = {}
-    for y in (0, 1):
-        parts = [b for r in build if r[0] == y for b in _blocks(r[1], config.block_bytes)]
+    for y, own in blocks.items():
         try:
-            dictionaries[y] = zstandard.train_dictionary(config.dictionary_bytes, parts).as_bytes() if len(parts) >= 8 else b""
+            dictionaries[y] = zstandard.train_dictionary(config.dictionary_bytes, own).as_bytes() if len(own) >= 8 else b""
         except zstandard.ZstdError:  # too little text for a trained dictionary: raw content serves
             dictionaries[y] = b""
         if not dictionaries[y]:
-            dictionaries[y] = b"".join(parts)[-config.dictionary_bytes :]
+            dictionaries[y] = b"".join(own)[-config.dictionary_bytes :]
     model = CompressionModel(config, dictionaries[1], dictionaries[0], np.zeros(6), prior)
-    y = np.array([r[0] for r in check], dtype=np.float64)
-    if not (model.good and model.bad) or not 0 < y.sum() < len(y):
-        return CompressionModel(config, b"", b"", np.zeros(6), prior)
-    pair = model.compressors()
-    x = _features(np.array([_sizes(r[1], *pair, config.block_bytes) for r in check], dtype=np.float64))
-    model.weights = fit_logistic(x, y, ridge=1e-5)
+    flat = CompressionModel(config, b"", b"", np.zeros(6), prior)
+    if not (model.good and model.bad):
+        return flat
+    shared = checked_broadcast(docs.sparkSession, model, len(model.good) + len(model.bad), "the dictionaries")
+
+    def make():
+        pair = shared.value.compressors()
+
+        def each(batch: pa.RecordBatch) -> pa.RecordBatch:
+            sizes = [_sizes(t, *pair, config.block_bytes) for t in batch.column(2).to_pylist()]
+            return pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sizes, pa.list_(pa.float64()))], ["y", "h", "sizes"])
+
+        return each
+
+    check = sorted((r.h, r.y, r.sizes) for r in map_arrow(sample.filter(third == 0).select("y", "h", "text"), make, "y int, h bigint, sizes array<double>", "text").collect())
+    y = np.array([r[1] for r in check], dtype=np.float64)
+    if not 0 < y.sum() < len(y):
+        return flat
+    model.weights = fit_logistic(_features(np.array([r[2] for r in check])), y, ridge=1e-5)
     # the sample is balanced, the corpus is not: move the intercept from the sample's odds to the corpus's
     if 0 < prior < 1:
         model.weights[-1] += np.log(prior / (1 - prior)) - np.log(y.mean() / (1 - y.mean()))
