@@ -1,12 +1,15 @@
 """Toxicity by a subsequence string kernel, a support vector machine and Nyström landmarks.
 
 The kernel compares words by the letter triples they contain in order, gaps allowed: a triple that spans s letters has
-weight decay^s, so an insult with inserted letters keeps most of its triples. Landmarks are words of toxic training
-sentences that stand in many different contexts there and hardly ever elsewhere. Nyström features of a word are its
-kernel values to the landmarks times the inverse root of the landmarks' kernel matrix; a squared-hinge support vector
-machine on them separates insults from words of harmless sentences. A sentence scores as its worst words, a document as
-its worst sentences (the two highest margins), and a logistic calibration on training documents makes that a
-probability.
+weight decay^s, so an insult with inserted letters keeps most of its triples. Nyström features of a word are its kernel
+values to landmark words times the inverse root of the landmarks' kernel matrix. The squared-hinge support vector
+machine on them is trained on the sentences of labelled documents: a sentence scores as its worst word, and as a toxic
+document does not say which of its sentences are meant, those that score positive stand for it, at least the one that
+scores worst (multiple instances). The words of harmless documents are negative. Training and choice of the worst sentences alternate. Which words of toxic
+documents can be meant at first, and the landmarks, come from evidence: words of more toxic documents than chance gives
+(a likelihood ratio test with a bounded share of false discoveries), where a word counts no more documents than different
+words that it follows, so copies of one text count once. A document scores as its worst sentences (the two highest
+margins), and a logistic calibration on whole training documents makes that a probability.
 
 A kernel value to a landmark is a product of two explicit triple vectors, so the trained sum over landmarks is one
 weight per triple. Scoring sums these weights over a word's triples, which is the same number without looking at the
@@ -14,8 +17,9 @@ landmarks one by one.
 
 Words: split at white space, lower-cased, look-alike digits and signs inside words turned to letters, everything else
 but letters removed, so dotted or starred words close up; runs of at least three single letters are also read as one word. Words
-longer than ``window`` letters are read in overlapping windows. Whole texts are scored in one narrow pass; fitting uses
-a bounded sample.
+longer than ``window`` letters are read in overlapping windows. Whole texts are scored in one narrow pass. Fitting uses
+whole texts of a bounded sample of rows; words are counted and documents scored on the executors, and the driver gets
+bounded tables of words.
 
 Nulls and edge cases: a null or empty text, or one without words, has no evidence and gets the calibrated score of the
 weakest word; without toxic labels every score is 0; with toxic labels only, or no landmarks found, every score is the
@@ -36,8 +40,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tufilter.llm.common import checked_broadcast, fit_logistic, held_out, map_arrow, sigmoid
-from tufilter.llm.quality import HOLD_MODULUS, HOLD_REMAINDER, labelled_sample
+from tufilter.llm.common import checked_broadcast, fit_logistic, map_arrow, sigmoid
+from tufilter.llm.quality import HOLD_MODULUS, HOLD_REMAINDER, labelled_sample, train_share
 
 # fixed values: signs that stand for letters inside words
 LOOK_ALIKE = str.maketrans({"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s"})
@@ -50,12 +54,12 @@ LOWEST = -1.5
 @dataclass(frozen=True)
 class KernelConfig:
     per_class: int = 2000  #: labelled documents drawn for each class
-    fit_chars: int = 16_000
-    landmarks: int = 160  #: words; each of at least five letters brings two gapped forms
-    min_contexts: int = 3  #: different words that must precede a landmark, at least ...
-    min_context_share: float = 0.01  #: ... and at least this many for each toxic training document
-    letters: int = 48  #: most frequent letters of the sample; all others are one more
-    max_harmless_rate: float = 0.1  #: of its rate in toxic documents
+    landmarks: int = 160  #: words with most evidence; each of at least five letters brings two gapped forms
+    suspects: int = 4_000  #: words with evidence that can stand for a toxic document, at most
+    false_share: float = 0.05  #: of suspects that chance alone would bring, at most
+    max_harmless_rate: float = 0.1  #: of a suspect's rate in toxic documents
+    letters: int = 48  #: most frequent letters of the sample have a number of their own
+    other_letters: int = 16  #: numbers for all others, by a hash
     decay: float = 0.6
     window: int = 24
     negatives: int = 8_000
@@ -67,10 +71,10 @@ class KernelConfig:
 class TripleSpace:
     """Explicit features of the kernel: letter triples of a word, weighted by the letters they span."""
 
-    def __init__(self, letters: str, decay: float):
+    def __init__(self, letters: str, decay: float, others: int = 1):
         self.letters, self.decay = letters, decay
-        self.size = len(letters) + 1
-        self.code = np.full(0x110000, len(letters), dtype=np.int16)
+        self.size = len(letters) + others
+        self.code = (len(letters) + np.arange(0x110000) * 40503 // 64 % others).astype(np.int16)
         for i, c in enumerate(letters):
             self.code[ord(c)] = i
         self._places: dict[int, tuple[np.ndarray, ...]] = {}
@@ -183,7 +187,7 @@ class Scorer:
     def __init__(self, model: ToxicityModel, keep_tokens: int = 200_000):
         self.model, self.keep = model, keep_tokens
         self.known: dict[str, float] = {}
-        self.space = TripleSpace(model.letters, model.config.decay)
+        self.space = TripleSpace(model.letters, model.config.decay, model.config.other_letters)
 
     def margins(self, tokens: list[str]) -> np.ndarray:
         parts = [windows(fold(t), self.model.config.window) for t in tokens]
@@ -215,56 +219,99 @@ class Scorer:
     def __call__(self, texts: list[str | None]) -> np.ndarray:
         if self.model.constant is not None:
             return np.full(len(texts), self.model.constant)
-        return sigmoid(self.worst(texts) @ self.model.calibration[:2] + self.model.calibration[2])
-
-
-def choose_landmarks(rows: list[tuple[int, str]], config: KernelConfig) -> tuple[list[str], list[str]]:
-    """Landmark words, and words of harmless sentences, both in a fixed order."""
-    contexts: dict[str, set[str]] = defaultdict(set)
-    found = [defaultdict(int), defaultdict(int)]
-    size = [0, 0]
-    for y, text in rows:
-        size[y] += 1
-        seen = set()
-        for sentence in _SENTENCE.split(text):
-            words = sentence_words(sentence)
-            seen.update(words)
-            if y:
-                for before, w in zip(["", *words], words):
-                    if len(contexts[w]) < 1000:
-                        contexts[w].add(before)
-        for w in seen:
-            found[y][w] += 1
-    enough = max(config.min_contexts, config.min_context_share * size[1])
-    good = [
-        (len(contexts[w]), w) for w in found[1]
-        if 3 <= len(w) <= config.window and len(contexts[w]) >= enough and found[1][w] >= enough
-        and found[0].get(w, 0) / max(1, size[0]) <= config.max_harmless_rate * found[1][w] / size[1]
-    ]
-    landmarks = [w for _, w in sorted(good, key=lambda v: (-v[0], v[1]))[: config.landmarks]]
-    harmless = [w for w in found[0] if len(w) >= 3]
-    harmless.sort(key=lambda w: (-found[0][w], w))
-    return landmarks, [p for w in harmless for p in windows(w, config.window)][: config.harmless_words]
+        return sigmoid(evidence_of(self.worst(texts)) @ self.model.calibration[:-1] + self.model.calibration[-1])
+
+
+def evidence_of(worst: np.ndarray) -> np.ndarray:
+    """What the calibration sees: the highest margin below and above the border, and the second highest."""
+    first, second = worst[:, 0], worst[:, 1]
+    return np.column_stack([np.minimum(first, 0.0), np.maximum(first, 0.0), second])
+
+
+def word_evidence(sample: DataFrame, config: KernelConfig) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """Words of the sample's sentences, and how many toxic and how many harmless documents have them, but no more than
+    the words they follow there. The ``harmless_words`` words of most documents."""
+
+    def make():
+        def each(batch: pa.RecordBatch) -> pa.RecordBatch:
+            rows: list[tuple[int, str, str, int]] = []
+            for y, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                pairs = dict.fromkeys((w, b) for s in _SENTENCE.split(text) for words in [sentence_words(s)] for b, w in zip(["", *words], words) if len(w) >= 3)
+                seen: set[str] = set()
+                for w, b in pairs:
+                    rows.append((y, w, b, int(w not in seen)))
+                    seen.add(w)
+            label, word, before, new = zip(*rows) if rows else ((), (), (), ())
+            return pa.RecordBatch.from_arrays([pa.array(label, pa.int32()), pa.array(word, pa.string()), pa.array(before, pa.string()), pa.array(new, pa.int32())], ["y", "word", "before", "new"])
+
+        return each
+
+    pairs = map_arrow(sample.select("y", "text"), make, "y int, word string, before string, new int", "text").groupBy("y", "word", "before").agg(F.sum("new").alias("docs"))
+    each_class = pairs.groupBy("y", "word").agg(F.least(F.count("*"), F.sum("docs")).alias("n"))
+    number = lambda y: F.sum(F.when(F.col("y") == y, F.col("n")).otherwise(0))
+    counted = each_class.groupBy("word").agg(number(1).alias("t"), number(0).alias("h"))
+    table = counted.orderBy(F.desc(F.col("t") + F.col("h")), "word").limit(config.harmless_words).toArrow()
+    return table["word"].to_pylist(), np.asarray(table["t"].combine_chunks(), dtype=float), np.asarray(table["h"].combine_chunks(), dtype=float)
+
+
+def likelihood_ratio(t: np.ndarray, h: np.ndarray, toxic: int, harmless: int) -> np.ndarray:
+    """Signed evidence that a word belongs to toxic documents: twice the log likelihood ratio of its two rates."""
+    n, share = t + h, toxic / (toxic + harmless)
+    part = lambda x, e: np.where(x > 0, x * np.log(np.maximum(x, 1e-9) / np.maximum(e, 1e-9)), 0.0)
+    return np.sign(t - n * share) * 2.0 * (part(t, n * share) + part(h, n * (1.0 - share)))
+
+
+def choose_suspects(words: list[str], t: np.ndarray, h: np.ndarray, toxic: int, harmless: int, config: KernelConfig) -> list[str]:
+    """Words with evidence, most first, as many as hold at most ``false_share`` words that chance explains.
+
+    Half the evidence bounds the log probability of as many toxic documents by chance; the step-up rule for false
+    discoveries over all words says how many are taken.
+    """
+    evidence = likelihood_ratio(t, h, toxic, harmless)
+    clean = (h / harmless <= config.max_harmless_rate * t / toxic) & np.array([len(w) <= config.window for w in words], dtype=bool)
+    found = np.flatnonzero((evidence > 0) & clean)
+    found = found[np.lexsort((np.array(words, dtype=object)[found], -evidence[found]))]
+    good = np.flatnonzero(np.exp(-evidence[found] / 2.0) <= config.false_share * np.arange(1, len(found) + 1) / max(len(words), 1))
+    return [words[i] for i in found[: good[-1] + 1 if len(good) else 0][: config.suspects]]
+
+
+def suspects_of(sample: DataFrame, suspects: list[str]) -> list[list[int]]:
+    """Numbers of the suspects that each toxic document of the sample has, for documents that have any."""
+    shared = checked_broadcast(sample.sparkSession, {w: i for i, w in enumerate(suspects)}, 64 * len(suspects), "the suspects")
+
+    def make():
+        number = shared.value
+
+        def each(batch: pa.RecordBatch) -> pa.RecordBatch:
+            found = [sorted({number[w] for s in _SENTENCE.split(t) for w in sentence_words(s) if w in number}) for t in batch.column(0).to_pylist()]
+            return pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int32()))], ["found"])
+
+        return each
+
+    return sorted(r.found for r in map_arrow(sample.filter("y = 1").select("text"), make, "found array<int>", "text").collect() if r.found)
 
 
 def fit_toxicity(docs: DataFrame, labels: DataFrame, config: KernelConfig = KernelConfig()) -> ToxicityModel:
-    rows = labelled_sample(docs, labels, "toxic", config.per_class, config.fit_chars)
-    counts = labels.filter(~held_out(F.col("doc_id"), HOLD_MODULUS, HOLD_REMAINDER)).agg(F.count_if(F.col("toxic") == 1), F.count_if(F.col("toxic").isin(0, 1))).first()
-    prior = counts[0] / counts[1] if counts[1] else 0.0
-    flat = lambda p: ToxicityModel(config, "", np.zeros(1), 0.0, np.zeros(3), p)
-    y = np.array([r[0] for r in rows])
-    if not len(y) or y.min() == y.max():
+    share = train_share(labels, "toxic")
+    prior = 0.0 if share is None else share
+    flat = lambda p: ToxicityModel(config, "", np.zeros(1), 0.0, np.zeros(4), p)
+    sample = labelled_sample(docs, labels, "toxic", config.per_class)
+    sizes = {r.y: r["count"] for r in sample.groupBy("y").count().collect()}
+    if len(sizes) < 2:
         return flat(prior)
-    landmarks, harmless = choose_landmarks(rows, config)
-    if not landmarks or not harmless:
+    words, t, h = word_evidence(sample, config)
+    suspects = choose_suspects(words, t, h, sizes[1], sizes[0], config)
+    harmless = [p for w, n in zip(words, h) if n for p in windows(w, config.window)]
+    if not suspects or not harmless:
         return flat(prior)
-    often = Counter(c for w in landmarks + harmless for c in w)
+    landmarks = suspects[: config.landmarks]
+    often = Counter(c for w in suspects + harmless for c in w)
     letters = "".join(sorted(c for c, _ in sorted(often.items(), key=lambda v: (-v[1], v[0]))[: config.letters]))
-    space = TripleSpace(letters, config.decay)
+    space = TripleSpace(letters, config.decay, config.other_letters)
     # an insult with a letter inserted in the middle, or doubled there, is a landmark and an example of its own
-    gapped = [w[: len(w) // 2] + c + w[len(w) // 2 :] for w in landmarks if len(w) >= 5 for c in ("x", w[len(w) // 2])]
-    positives = [*landmarks, *dict.fromkeys(gapped)]
-    columns = np.stack([space.vector(w).astype(np.float32) for w in positives], axis=1)
+    gapped = lambda ws: [w[: len(w) // 2] + c + w[len(w) // 2 :] for w in ws if len(w) >= 5 for c in ("x", w[len(w) // 2])]
+    basis = [*landmarks, *dict.fromkeys(gapped(landmarks))]
+    columns = np.stack([space.vector(w).astype(np.float32) for w in basis], axis=1)
     values, vectors = np.linalg.eigh(columns.T @ columns)
     root = (vectors[:, values > 1e-4] / np.sqrt(values[values > 1e-4])).astype(np.float32)
 
@@ -279,27 +326,50 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, config: KernelConfig = Kern
     rest = order[config.negatives // 2 :][:: max(1, (len(order) - len(hard)) // max(1, config.negatives // 2))]
     chosen = np.zeros(len(harmless), dtype=bool)
     chosen[hard] = chosen[rest] = True
-    good = features(positives)
+    bags = suspects_of(sample, suspects)
+    worst = {i for bag in bags for i in bag}
     for turn in range(config.mining_rounds + 1):
-        bad = features([harmless[i] for i in np.flatnonzero(chosen)])
+        meant = [suspects[i] for i in sorted(worst)]
+        positives = [*meant, *dict.fromkeys(gapped(meant))]
+        good, bad = features(positives), features([harmless[i] for i in np.flatnonzero(chosen)])
         w = fit_svm(np.vstack([good, bad]), np.r_[np.ones(len(good)), -np.ones(len(bad))], config.ridge)
-        model = ToxicityModel(config, letters, columns @ (root @ w[:-1].astype(np.float32)), float(w[-1]), np.zeros(3))
+        model = ToxicityModel(config, letters, columns @ (root @ w[:-1].astype(np.float32)), float(w[-1]), np.zeros(4))
         if turn < config.mining_rounds:
             margin = np.nan_to_num(space.products(harmless, model.weights) + model.bias, nan=LOWEST)
             margin[chosen] = LOWEST
             top = np.argsort(-margin, kind="stable")[: config.negatives // 4]
             chosen[top[margin[top] > -1]] = True
-    # calibrate on documents
-    worst, truth = Scorer(model).worst([t for _, t in rows]), y.astype(float)
-    model.calibration = fit_logistic(worst, truth, ridge=1e-4)
-    if model.calibration[:2].min() < 0:  # a higher margin never makes a document less toxic
-        w, b = fit_logistic(worst.sum(axis=1, keepdims=True), truth, ridge=1e-4)
-        model.calibration = np.array([max(w, 0.0), max(w, 0.0), b])
+            mine = np.nan_to_num(space.products(suspects, model.weights) + model.bias, nan=LOWEST)
+            worst = {max(bag, key=lambda i: (mine[i], -i)) for bag in bags} | {i for bag in bags for i in bag if mine[i] > 0}
+    # calibrate on whole documents
+    rows = sorted(_worst_of(sample, model))
+    truth, margins = np.array([r[0] for r in rows], dtype=float), np.array([r[1:] for r in rows])
+    seen = evidence_of(margins)
+    model.calibration = fit_logistic(seen, truth, ridge=1e-5)
+    if model.calibration[:-1].min() < 0:  # a higher margin never makes a document less toxic
+        w, b = fit_logistic(seen.sum(axis=1, keepdims=True), truth, ridge=1e-5)
+        model.calibration = np.array([max(w, 0.0)] * seen.shape[1] + [b])
     if 0 < prior < 1:
         model.calibration[-1] += np.log(prior / (1 - prior)) - np.log(truth.mean() / (1 - truth.mean()))
     return model
 
 
+def _worst_of(sample: DataFrame, model: ToxicityModel) -> list[tuple[int, float, float]]:
+    """(label, highest margin, second highest) of the sample's documents."""
+    shared = checked_broadcast(sample.sparkSession, model, model.nbytes, "the toxicity model")
+
+    def make():
+        score = Scorer(shared.value)
+
+        def each(batch: pa.RecordBatch) -> pa.RecordBatch:
+            m = score.worst(batch.column(1).to_pylist())
+            return pa.RecordBatch.from_arrays([batch.column(0), pa.array(m[:, 0]), pa.array(m[:, 1])], ["y", "first", "second"])
+
+        return each
+
+    return [(r.y, r.first, r.second) for r in map_arrow(sample.select("y", "text"), make, "y int, first double, second double", "text").collect()]
+
+
 def fit_svm(x: np.ndarray, y: np.ndarray, ridge: float) -> np.ndarray:
     """Squared-hinge support vector machine with equal weight for both classes, by Newton steps on the support vectors."""
     z = np.column_stack([x, np.ones(len(x))])
