@@ -8,8 +8,8 @@ that these code lengths imply.
 
 Texts are lower-cased and everything but letters becomes one space. A text is parsed in pieces of ``piece`` characters,
 all pieces of a batch at once, one table look-up per character and language; a piece border ends a phrase in every
-language alike. Whole texts are read; one narrow pass, no shuffle. Fitting uses ``chars_per_language`` characters in
-excerpts from a hash sample of documents.
+language alike. Whole texts are read; one narrow pass, no shuffle. Fitting uses at most ``chars_per_language`` characters of each
+language, in excerpts of a bounded hash sample of documents; a language with little text does not shorten the others.
 
 Nulls and edge cases: a null text or one without letters is ``und`` with score 0; without any learned language
 everything is ``und``; ties go to the language that sorts first; letters never seen in training end a phrase in every
@@ -35,10 +35,10 @@ UNDECIDED = "und"
 
 @dataclass(frozen=True)
 class CrossParseConfig:
-    chars_per_language: int = 16_000
-    max_total_chars: int = 512_000  #: over all languages; more languages get shorter texts
+    chars_per_language: int = 16_000  #: training text of a language, at most
+    max_total_chars: int = 512_000  #: over all languages; from 33 languages on the limit of each falls
     documents_per_language: int = 400
-    excerpt: int = 300
+    excerpt: int = 300  #: characters read at a hashed place of each drawn document
     piece: int = 256
 
 
@@ -55,7 +55,7 @@ def normalise(text: str) -> str:
 def fit_languages(docs: DataFrame, config: CrossParseConfig = CrossParseConfig()) -> LanguageModel:
     """Learn from text and non-null lang of documents outside the held-out fold."""
     usable = docs.filter(
-        F.col("lang").isNotNull() & (F.col("lang") != UNDECIDED) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id"), HOLD_MODULUS, HOLD_REMAINDER) & (F.length("text") >= 40)
+        F.col("lang").isNotNull() & (F.col("lang") != UNDECIDED) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id"), HOLD_MODULUS, HOLD_REMAINDER) & (F.length("text") > 0)
     )
     drawn = bounded_sample(usable.select("doc_id", "lang", "text"), "doc_id", "lang", config.documents_per_language)
     place = F.pmod(F.xxhash64("doc_id", F.lit(3)), F.greatest(F.length("text") - config.excerpt, F.lit(1)))
@@ -67,11 +67,9 @@ def fit_languages(docs: DataFrame, config: CrossParseConfig = CrossParseConfig()
         if t and t not in seen:
             seen.add(t)
             parts.setdefault(r.lang, []).append(t)
+    # a language with less text keeps what it has: phrases are paid for by the logarithm of their language's own length
     limit = min(config.chars_per_language, config.max_total_chars // max(1, len(parts)))
-    # equal lengths for all languages, so that none matches longer just for having more text
-    joined = {lang: " ".join(p) for lang, p in parts.items()}
-    limit = min([limit, *(max(2000, len(t)) for t in joined.values())])
-    return LanguageModel(config, {lang: joined[lang][:limit] for lang in sorted(joined)})
+    return LanguageModel(config, {lang: " ".join(parts[lang])[:limit] for lang in sorted(parts)})
 
 
 def suffix_automaton(codes: list[int]) -> list[dict[int, int]]:
