@@ -119,3 +119,9 @@ def test_components_of_chains_and_hubs(spark):
     got = {r.node: r.root for r in connected_components(df).collect()}
     assert got == {**{i: 0 for i in range(41)}, **{100 + i: 100 for i in range(60)}}
     assert connected_components(df).groupBy("node").count().filter(F.col("count") > 1).count() == 0
+
+
+def test_dropping_keeps_columns_of_any_name(spark):
+    docs = spark.createDataFrame([(1, "a b c d e f", "x", "p", 1), (2, "a b c d e f", "y", "q", 2), (3, "quite another text is here", "z", "r", 3)], "doc_id bigint, text string, kept_id string, component_id string, fp int")
+    got = sorted(map(tuple, simhash.drop_near_duplicates(docs).collect()))
+    assert got == [(1, "a b c d e f", "x", "p", 1), (3, "quite another text is here", "z", "r", 3)]

@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import math
 import re
 import zlib
 
@@ -362,3 +363,46 @@ def test_extraction_of_plain_pages(region_model):
 @pytest.fixture(scope="module")
 def region_model():
     return html_extract.fit_region_model()
+
+
+def test_quality_scores_equal_plain_compression(spark):
+    """The query's scores from the model's numbers, by the library's plain calls, block by block over whole texts."""
+    import zstandard
+
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text")
+    model = quality.fit_quality(docs, spark.read.parquet(f"{SF}/labels.parquet"))
+    frames = [zstandard.ZstdCompressor(level=3, dict_data=zstandard.ZstdCompressionDict(d), write_content_size=False, write_dict_id=False) for d in (model.good, model.bad)]
+    got = {r.doc_id: (r.quality_score, r.quality_pred) for r in quality.score_quality(docs, model).collect()}
+    for r in docs.collect():
+        raw = (r.text or "").encode()
+        blocks = [raw[i : i + 2048] for i in range(0, len(raw), 2048)]
+        good, bad = (max(1.0, sum(len(f.compress(b)) - 12 for b in blocks)) for f in frames)
+        size = max(1, len(raw))
+        x = [(bad - good) / size, (bad - good) / (bad + good), good / size, bad / size, 1 / math.log2(size + 2), 1.0]
+        want = 1 / (1 + math.exp(-max(-40, min(40, sum(a * b for a, b in zip(x, model.weights)))))) if raw else model.prior
+        assert got[r.doc_id][0] == pytest.approx(want, abs=1e-9) and got[r.doc_id][1] == int(got[r.doc_id][0] >= 0.3)
+
+
+def test_calibration_reads_whole_texts(spark):
+    """Toxic words at the very end of long texts count in fitting as they do in scoring."""
+    rng = random.Random(4)
+    calm = [f"w{rng.randrange(10**4)}ord" for _ in range(400)]
+    docs, marks = [], []
+    for i in range(160):
+        words = [rng.choice(calm) for _ in range(3500)]
+        if i % 4 == 0:
+            words[-3:-3] = [rng.choice(["blockhead", "nincompoop"])]
+        docs.append((i, " ".join(words)))
+        marks.append((i, int(i % 4 == 0)))
+    docs = spark.createDataFrame(docs, "doc_id bigint, text string")
+    marks = spark.createDataFrame(marks, "doc_id bigint, toxic int")
+    model = toxicity.fit_toxicity(docs, marks)
+    for r in toxicity.score_toxicity(docs, model).join(marks, "doc_id").collect():
+        assert r.toxicity_pred == r.toxic
+
+
+def test_a_rare_language_leaves_the_others_as_they_are(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text", "lang")
+    alone = langid.fit_languages(docs)
+    more = langid.fit_languages(docs.unionByName(spark.createDataFrame([(10**9 + i, "zzyzx qwy", "zz") for i in range(8)], docs.schema)))
+    assert {k: v for k, v in more.texts.items() if k != "zz"} == alone.texts and more.texts["zz"] == "zzyzx qwy"

@@ -21,6 +21,7 @@ repeated; an empty table gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 import numpy as np
@@ -189,13 +190,14 @@ def drop_near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3) -> Da
 def keep_smallest(docs: DataFrame, find: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """``docs`` without the documents whose ``component_id``, as ``find`` gives it, is another's id."""
     known = docs.filter(F.col("doc_id").isNotNull())
-    groups = find(known)
-    stay = groups.filter(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias("kept_id")).agg(F.count("*").alias("n"))
+    groups = find(known.select("doc_id", "text"))
+    mine = "kept_" + uuid.uuid4().hex  # a name that no column of docs has
+    stay = groups.filter(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias(mine)).agg(F.count("*").alias("n"))
     stay = materialize(stay, "stay")
 
     def kept(ids: DataFrame) -> DataFrame:
         # a hash join: texts are shuffled once and not sorted
-        return known.join(ids.select("kept_id").hint("shuffle_hash"), F.col("doc_id") == F.col("kept_id"), "left_semi")
+        return known.join(ids.select(mine).hint("shuffle_hash"), known["doc_id"] == F.col(mine), "left_semi")
 
     out = kept(stay.filter("n = 1"))
     if stay.filter("n > 1").take(1):  # rows that repeat an id
