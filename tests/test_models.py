@@ -158,14 +158,105 @@ def test_diversity_equals_the_sequential_walk(spark):
     scored = spark.createDataFrame(list(scores.items()), "tu_id bigint, score double")
     kept = greedy(scores, want)
     assert {r.tu_id for r in diversity.diversify(scored, vectors, 0.6, method="exact").collect()} == kept
-    lsh = {(r.a, r.b) for r in diversity.close_pairs_lsh(vectors, 0.6, "tu_id", "vec", bands=40, bits=3).collect()}
-    assert lsh <= want and len(lsh) >= 0.95 * len(want)
-    assert diversity.diversify(scored, vectors, 0.6, method="window").count() <= 150
+    for block in (512, 7):  # in the second case every bucket is cut into blocks
+        lsh = {(r.a, r.b) for r in diversity.close_pairs_lsh(vectors, 0.6, "tu_id", "vec", bits=3, block=block).collect()}
+        assert lsh <= want and len(lsh) >= 0.95 * len(want)
+
+
+@pytest.mark.parametrize("range_rows", [100_000, 13])
+def test_window_diversity_equals_a_loop(spark, range_rows):
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(120, 4))
+    scores = [round(float(s), 1) for s in rng.uniform(size=120)]  # many ties
+    vectors = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], "tu_id bigint, vec array<double>")
+    scored = spark.createDataFrame(list(enumerate(scores)), "tu_id bigint, score double")
+    unit = x / np.linalg.norm(x, axis=1)[:, None]
+    order = sorted(range(120), key=lambda i: (-scores[i], i))
+    want = {i for at, i in enumerate(order) if all(unit[i] @ unit[j] <= 0.5 for j in order[max(0, at - 5) : at])}
+    got = [r.tu_id for r in diversity.diversify(scored, vectors, 0.5, method="window", window=5, range_rows=range_rows).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+
+
+def test_odd_vectors_take_no_part(spark):
+    rows = [(1, [1.0, 0.0]), (2, [1.0, 0.1]), (3, [1.0]), (4, None), (5, [float("nan"), 1.0]), (6, [0.0, 0.0]), (7, [1.0, None]), (8, [float("inf"), 1.0])]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    for find in (diversity.close_pairs_exact, diversity.close_pairs_lsh):
+        assert [(r.a, r.b) for r in find(df, 0.9).collect()] == [(1, 2)]
+        assert find(df.limit(0), 0.9).collect() == []
+
+
+def test_segment_vectors_count_hashed_words(spark):
+    import hashlib
+    import re
+
+    texts = [(1, "A b a"), (2, ""), (3, None), (4, "Äö x9x")]
+    got = {r.tu_id: r.vec for r in diversity.segment_vector(spark.createDataFrame(texts, "tu_id bigint, t string"), "tu_id", "t", size=16).collect()}
+    for i, t in texts:
+        want = [0.0] * 16
+        for w in re.findall(r"[^\W\d_]+", (t or "").lower()):
+            want[int(hashlib.md5(w.encode()).hexdigest()[:8], 16) % 16] += 1
+        assert got[i] == want
+
+
+def test_diverse_pool_equals_the_sequential_walk(spark):
+    from tufilter.plans.pipeline import diverse, unit_vectors
+    from tufilter.plans.workloads import passed_mix
+
+    units = passed_mix(spark, "/root/testdata/sf0.001").select("tu_id", "src", "tgt", "align_score").withColumnRenamed("align_score", "rank_score")
+    vec = {r.tu_id: np.array(r.vec) for r in unit_vectors(units).collect()}
+    rows = sorted(units.collect(), key=lambda r: (-r.rank_score, r.tu_id))
+    kept, sides = [], set()
+    fold = lambda t: " ".join(t.lower().split())
+    for r in rows:
+        if (fold(r.src), fold(r.tgt)) in sides:
+            continue
+        sides.add((fold(r.src), fold(r.tgt)))
+        v = vec[r.tu_id]
+        if all(v @ vec[k] / np.sqrt((v @ v) * (vec[k] @ vec[k])) <= 0.9 for k in kept):
+            kept.append(r.tu_id)
+    assert {r.tu_id for r in diverse(units, 0.9).collect()} == set(kept)
+
+
+def test_odd_scores_are_never_selected(spark):
+    rows = [(1, float("nan"), 5), (2, 0.5, 5), (3, float("inf"), 5), (4, None, 5), (5, -100.0, 5), (6, 0.4, 5), (2**60 + 1, 0.3, 5), (2**60 + 2, 0.3, 5)]
+    df = spark.createDataFrame(rows, "tu_id bigint, score double, words bigint")
+    assert sorted(r.tu_id for r in selection.select_by_budget(df, 100).collect()) == [2, 6, 2**60 + 1, 2**60 + 2]
+    assert [r.tu_id for r in selection.select_by_budget(df, 5).collect()] == [2]
+    report = {r.budget: (r.units, r.words, r.shortfall) for r in selection.budget_report(df, [5, 12, 100]).collect()}
+    assert report == {5: (1, 5, 0), 12: (2, 10, 2), 100: (4, 20, 80)}
+
+
+def test_long_units_enter_the_lexicon(spark):
+    long = lambda i, a: " ".join([f"{a}{chr(97 + k // 10)}{chr(97 + k % 10)}" for k in range(90)] + [f"only{a}{'xyz'[i]}"])
+    rows = [(i, long(i, "s"), long(i, "t")) for i in range(3)]
+    found = fixtures.learn_lexicon(spark.createDataFrame(rows, "tu_id bigint, src string, tgt string"), min_count=3).collect()
+    assert len(found) == 90 and {r.n for r in found} == {3}
+
+
+def test_large_lexicons_give_the_same_overlap(spark, monkeypatch):
+    docs = spark.createDataFrame([(1, "uno due tre due", "de"), (2, "one two three two", "en")], "doc_id bigint, text string, lang string")
+    lexicon = fixtures.rank_lexicon(docs)
+    units = spark.createDataFrame([(1, "one two two x", "uno due y"), (2, "three", "three"), (3, None, "")], "tu_id bigint, src string, tgt string")
+    small = sorted(map(tuple, fixtures.overlap_parts(units, lexicon).collect()))
+    monkeypatch.setattr(fixtures, "BROADCAST_WORDS", 2)
+    assert sorted(map(tuple, fixtures.overlap_parts(units, lexicon).collect())) == small
+
+
+def test_rules_take_any_detector(spark):
+    from tufilter.operators import langid, rules
+
+    units = spark.createDataFrame([(1, "a b c d e f g h i j", "k l m n o p q r s t", "en", "de")], "tu_id bigint, src string, tgt string, src_lang string, tgt_lang string")
+    told = units.withColumns({"src_det": F.lit("en"), "tgt_det": F.lit("de")})
+    assert rules.apply_rules(told, detected=True).first().passed and not rules.apply_rules(units).first().passed
+    found = units.select(langid.detect_by_stopwords(F.lit("der die das the")).alias("a"), langid.detect_by_stopwords(F.lit("the of der die das"), 6).alias("b")).first()
+    assert (found.a, found.b) == ("de", "en")
 
 
 def test_dedupe_pairs(spark):
     df = spark.createDataFrame([(3, "A  b", "c"), (1, "a b", "C"), (2, "a b", "d"), (4, None, None), (5, "", "")], "tu_id bigint, src string, tgt string")
     assert sorted(r.tu_id for r in diversity.dedupe_pairs(df).collect()) == [1, 2, 4]
+    scored = df.withColumn("rank_score", F.col("tu_id") / 10)
+    assert sorted(r.tu_id for r in diversity.dedupe_pairs(scored, "rank_score").collect()) == [2, 3, 5]
 
 
 def test_planted_units_without_noise_align_fully(spark):

@@ -11,9 +11,9 @@ from pyspark.sql import functions as F
 
 from tufilter.functions.text import LETTER_RUN, WORD, extract_all, ratio
 
-# fixed values: pattern and group of each kind; bounded so that odd lines stay cheap
+# fixed values: pattern and group of each kind
 PATTERNS = {
-    "tag": (r"<[A-Za-z/!][^<>]{0,300}>", 0),
+    "tag": (r"<[A-Za-z/!][^<>]*>", 0),
     "url": (r"(?:https?://|www\.)[^\s<>\"]+", 0),
     "email": (r"[A-Za-z0-9._%+-]{1,64}@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+", 0),
     "name": (r"[\p{Ll}\p{N},;:] (\p{Lu}[\p{L}\p{N}]+)", 1),

@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from tufilter.functions.text import hash_number
 
 THRESHOLD = 0.9
+DRAW = 1700  #: units of the training draw
+DRAW_SHARE = 0.5  #: of all units, at most: the rest stays for evaluation where there are few
 
 
 def draw_training(units: DataFrame, n: int = 1700, seed: int = 42, method: str = "bottom_k", total: int | None = None) -> DataFrame:
@@ -36,6 +38,11 @@ def draw_training(units: DataFrame, n: int = 1700, seed: int = 42, method: str =
     raise ValueError(f"unknown method {method}")
 
 
+def draw_size(units: int, n: int = DRAW, share: float = DRAW_SHARE) -> int:
+    """Units to draw out of ``units``."""
+    return max(1, min(n, int(units * share)))
+
+
 def auto_label(units: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """Units with a score, labelled 1 if the score is above the threshold (equal is not above), else 0."""
     return units.filter(F.col("align_score").isNotNull()).withColumn("auto_label", (F.col("align_score") > threshold).cast("int"))

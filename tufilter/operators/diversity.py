@@ -1,26 +1,36 @@
 """Diversity of a selection by cosine similarity (the vectors and thresholds are ours; the reference gives none).
 
-``exact``: all pairs above the threshold, compared in blocks against a broadcast of checked size.
-``lsh``: pairs that share a bucket of random-hyperplane bits in some band, then exact verification.
+``exact``: all pairs above the threshold, compared in blocks of bounded size, for small tables.
+``lsh``: pairs that share a bucket of random-hyperplane bits in some band. A bucket carries ids and sign sketches only; large
+buckets are cut into blocks and all pairs of blocks are compared, so the number of bands alone decides the recall.
+Vectors are joined to the pairs that the sketches leave, and the cosine is exact.
+``window``: compares a unit with the units ranked just before it.
 Greedy keeping (best first, drop what is too close to something kept) is reached by rounds in which every unit that is
 better than all its undecided neighbours stays and its neighbours go; the result equals the sequential walk.
+
+Vectors that are null, of another length than most, or hold null or non-finite numbers take no part in pairs; a vector of
+zeros has cosine 0 to all.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tufilter.functions.text import text
+from tufilter.functions.text import hash_number, text
 from tufilter.sources.tables import materialize
 
-MAX_BROADCAST_BYTES = 64 << 20
+EXACT_BYTES = 256 << 20  #: the exact way is refused above this size of all vectors
+BLOCK = 512
+SKETCH = 256  #: sign bits that a bucket compares
 
 
 def segment_vector(df: DataFrame, key: str, c: str, kind: str = "words", size: int = 256, n: int = 3) -> DataFrame:
-    """(key, vec): hashed counts of words or of character n-grams. Narrow."""
+    """(key, vec): hashed counts of words or of character n-grams. Narrow; slots are hashed by expressions."""
     if kind == "words":
         parts = F.regexp_extract_all(F.lower(text(c)), F.lit(r"\p{L}+"), F.lit(0))
     elif kind == "chars":
@@ -28,8 +38,27 @@ def segment_vector(df: DataFrame, key: str, c: str, kind: str = "words", size: i
         parts = F.transform(F.sequence(F.lit(1), F.greatest(F.length(low) - n + 1, F.lit(1))), lambda i: F.substring(low, i, F.lit(n)))
     else:
         raise ValueError(f"unknown kind {kind}")
-    slots = F.transform(parts, lambda w: F.pmod(F.xxhash64(w), F.lit(size)).cast("int"))
-    return df.select(key, slots.alias("s")).select(key, F.transform(F.sequence(F.lit(0), F.lit(size - 1)), lambda i: F.size(F.filter("s", lambda x: x == i)).cast("double")).alias("vec"))
+    slots = F.transform(parts, lambda w: (hash_number("", w) % size).cast("int"))
+    kind_of = df.schema[key].dataType.simpleString()
+
+    def count(batches):
+        for batch in batches:
+            slots = batch.column(1)
+            row = np.repeat(np.arange(len(batch)), np.diff(np.asarray(slots.offsets)))
+            counts = np.bincount(row * size + np.asarray(slots.flatten(), dtype=np.int64), minlength=len(batch) * size).astype(np.float64)
+            vec = pa.ListArray.from_arrays(pa.array(np.arange(len(batch) + 1, dtype=np.int32) * size), pa.array(counts))
+            yield pa.RecordBatch.from_arrays([batch.column(0), vec], [key, "vec"])
+
+    return df.select(key, slots.alias("s")).mapInArrow(count, f"`{key}` {kind_of}, vec array<double>")
+
+
+def usable(vectors: DataFrame, key: str, vec: str) -> DataFrame:
+    """(id, v): the vectors that take part, as doubles."""
+    x = F.col(vec)
+    fine = F.forall(x, lambda e: e.isNotNull() & ~F.isnan(e) & (F.abs(e) < float("inf")))
+    clean = vectors.filter(F.col(key).isNotNull() & x.isNotNull() & fine & (F.size(x) > 0)).select(F.col(key).cast("long").alias("id"), x.cast("array<double>").alias("v"))
+    sizes = clean.groupBy(F.size("v").alias("n")).count().orderBy(F.desc("count"), "n").limit(1).collect()
+    return clean.filter(F.size("v") == sizes[0]["n"]) if sizes else clean
 
 
 def _unit_matrix(column: pa.Array) -> np.ndarray:
@@ -39,69 +68,95 @@ def _unit_matrix(column: pa.Array) -> np.ndarray:
 
 
 def close_pairs_exact(vectors: DataFrame, tau: float, key: str = "vec_id", vec: str = "embedding") -> DataFrame:
-    """(a, b, cosine) with a < b and cosine above tau. One side is broadcast in blocks of checked size, one narrow pass
-    over the other side for each block, so nothing of unbounded size is held."""
-    spark = vectors.sparkSession
-    clean = vectors.filter(F.col(vec).isNotNull()).select(F.col(key).cast("long").alias("id"), F.col(vec).cast("array<double>").alias("v"))
-    width = clean.select(F.size("v")).first()
-    rows_per_block = max(1, MAX_BROADCAST_BYTES // (8 * (width[0] if width else 1)))
-    n = clean.count()
-    blocks = max(1, -(-n // rows_per_block))
-    out = None
-    for b in range(blocks):
-        part = clean if blocks == 1 else clean.filter(F.pmod(F.xxhash64("id"), F.lit(blocks)) == b)
-        table = part.toArrow()
-        ids = np.asarray(table["id"].combine_chunks())
-        shared = spark.sparkContext.broadcast((ids, _unit_matrix(table["v"].combine_chunks()) if len(ids) else np.zeros((0, 1))))
-
-        def compare(batches, shared=shared):
-            own_ids, own = shared.value
-            for batch in batches:
-                for at in range(0, len(batch), 512):
-                    piece = batch.slice(at, 512)
-                    left_ids, left = np.asarray(piece.column(0)), _unit_matrix(piece.column(1))
-                    cos = left @ own.T
-                    i, j = np.nonzero((cos > tau) & (left_ids[:, None] < own_ids[None, :]))
-                    yield pa.RecordBatch.from_arrays([pa.array(left_ids[i]), pa.array(own_ids[j]), pa.array(cos[i, j])], ["a", "b", "cosine"])
-
-        found = clean.mapInArrow(compare, "a bigint, b bigint, cosine double")
-        out = found if out is None else out.unionByName(found)
-    return out
-
-
-def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: str = "embedding", bands: int = 56, bits: int = 6, seed: int = 3, hot: int = 2000) -> DataFrame:
-    """(a, b, cosine): pairs with cosine above tau that agree in all bits of some band.
-
-    A bucket with more than ``hot`` vectors is split by further random bits, so its pairs stay bounded; that costs recall
-    in such buckets only, as the number of bands does everywhere. Recall is measured against the exact pairs.
+    """(a, b, cosine) with a < b and cosine above tau, by all pairs of blocks; for tables up to ``EXACT_BYTES``.
+
+    Vectors are dealt to pairs of hashed blocks, so a task holds two blocks, whatever the number of vectors.
     """
-    clean = vectors.filter(F.col(vec).isNotNull()).select(F.col(key).cast("long").alias("id"), F.col(vec).cast("array<double>").alias("v"))
-    extra = 8
+    clean = materialize(usable(vectors, key, vec), "vectors")
+    first = clean.agg(F.count("*"), F.max(F.size("v"))).first()
+    if first[0] * 8 * (first[1] or 0) > EXACT_BYTES:
+        raise ValueError(f"{first[0]} vectors are too many for all pairs; use the method lsh")
+    blocks = max(1, -(-first[0] // BLOCK))
+    own = F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")
+    return _dealt(clean.withColumn("own", own).withColumn("k", F.lit(blocks)), [], tau)
+
+
+def _dealt(rows: DataFrame, keys: list[str], tau: float) -> DataFrame:
+    other = F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("other")
+    dealt = rows.select(*keys, "id", "v", "own", other).select(*keys, "id", "v", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+
+    def within(t: pa.Table) -> pa.Table:
+        ids, m, own = np.asarray(t["id"].combine_chunks()), _unit_matrix(t["v"].combine_chunks()), np.asarray(t["own"].combine_chunks())
+        i, j = t["i"][0].as_py(), t["j"][0].as_py()
+        left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
+        cos = m[left] @ m[right].T
+        lower = ids[left][:, None] < ids[right][None, :]
+        x, y = np.nonzero((cos > tau) & (lower if i == j else ids[left][:, None] != ids[right][None, :]))
+        a, b = ids[left[x]], ids[right[y]]
+        return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b), "cosine": cos[x, y]})
+
+    return dealt.groupBy(*keys, "i", "j").applyInArrow(within, "a bigint, b bigint, cosine double")
+
+
+def bands_for(tau: float, bits: int, recall: float) -> int:
+    """Bands of ``bits`` hyperplanes by which a pair at cosine ``tau`` shares a bucket with probability ``recall``."""
+    same = (1.0 - math.acos(tau) / math.pi) ** bits
+    return max(1, math.ceil(math.log(1.0 - recall) / math.log(1.0 - same)))
+
+
+def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: str = "embedding", bits: int = 6, recall: float = 0.97, seed: int = 3, block: int = BLOCK) -> DataFrame:
+    """(a, b, cosine): pairs with cosine above tau that agree in all bits of some band; at least ``recall`` of the pairs
+    at ``tau`` in expectation, and more of closer ones.
+
+    A bucket of more than ``block`` vectors is cut into blocks, and every pair of blocks is compared: nothing in a bucket
+    is left out. A sketch rules a pair out only where it is four standard deviations below the threshold.
+    """
+    clean = materialize(usable(vectors, key, vec), "vectors")
+    bands = bands_for(tau, bits, recall)
+    share = math.acos(tau) / math.pi
+    most = share + 4.0 * math.sqrt(max(share * (1.0 - share), 1e-4) / SKETCH)  #: differing share of sketch bits
 
     def bucket(batches):
         for batch in batches:
             m = _unit_matrix(batch.column(1))
             rng = np.random.default_rng(seed)
-            planes = rng.standard_normal((m.shape[1], bands * (bits + extra)))
-            sign = (m @ planes > 0).reshape(len(m), bands, bits + extra)
-            code = (sign * (1 << np.arange(bits + extra))).sum(axis=2)
+            sign = m @ rng.standard_normal((m.shape[1], bands * bits)) > 0
+            code = (sign.reshape(len(m), bands, bits) * (1 << np.arange(bits))).sum(axis=2)
+            sketch = np.packbits(m @ rng.standard_normal((m.shape[1], SKETCH)) > 0, axis=1)
+            row = np.repeat(np.arange(len(m)), bands)
+            ids = np.asarray(batch.column(0))
             yield pa.RecordBatch.from_arrays(
-                [pa.array(np.repeat(np.asarray(batch.column(0)), bands)), batch.column(1).take(pa.array(np.repeat(np.arange(len(m)), bands))), pa.array(np.tile(np.arange(bands, dtype=np.int32), len(m))), pa.array((code % (1 << bits)).ravel().astype(np.int32)), pa.array((code >> bits).ravel().astype(np.int32))],
-                ["id", "v", "band", "code", "more"],
+                [pa.array(ids[row]), pa.array([sketch[r].tobytes() for r in range(len(m))], pa.binary()).take(pa.array(row)), pa.array(np.tile(np.arange(bands, dtype=np.int32), len(m))), pa.array(code.ravel().astype(np.int32))],
+                ["id", "sketch", "band", "code"],
             )
 
-    rows = materialize(clean.mapInArrow(bucket, "id bigint, v array<double>, band int, code int, more int"), "bands")
-    sizes = rows.groupBy("band", "code").agg(F.count("*").alias("n"))
-    keyed = rows.join(F.broadcast(sizes), ["band", "code"]).select("id", "v", "band", "code", F.when(F.col("n") > hot, F.col("more")).otherwise(F.lit(-1)).alias("more"))
-
-    def within(table: pa.Table) -> pa.Table:
-        ids, m = np.asarray(table["id"].combine_chunks()), _unit_matrix(table["v"].combine_chunks())
-        cos = m @ m.T
-        i, j = np.nonzero((cos > tau) & (ids[:, None] < ids[None, :]))
-        return pa.table({"a": ids[i], "b": ids[j], "cosine": cos[i, j]})
-
-    found = keyed.groupBy("band", "code", "more").applyInArrow(within, "a bigint, b bigint, cosine double")
-    return found.groupBy("a", "b").agg(F.max("cosine").alias("cosine"))
+    rows = materialize(clean.mapInArrow(bucket, "id bigint, sketch binary, band int, code int"), "bands")
+    sizes = rows.groupBy("band", "code").agg(F.count("*").alias("n")).filter("n > 1")
+    keyed = rows.join(F.broadcast(sizes), ["band", "code"])  # at most bands * 2^bits rows
+    k = F.ceil(F.col("n") / block).cast("int")
+    own = F.pmod(F.xxhash64("id", F.lit(1)), k).cast("int")
+    dealt = keyed.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), k - 1)))
+    dealt = dealt.select("band", "code", "id", "sketch", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+
+    def within(t: pa.Table) -> pa.Table:
+        ids, own = np.asarray(t["id"].combine_chunks()), np.asarray(t["own"].combine_chunks())
+        words = np.frombuffer(b"".join(t["sketch"].to_pylist()), dtype=np.uint64).reshape(len(ids), -1)
+        i, j = t["i"][0].as_py(), t["j"][0].as_py()
+        left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
+        differ = np.zeros((len(left), len(right)), dtype=np.int32)
+        for w in range(words.shape[1]):
+            differ += np.bitwise_count(words[left, w][:, None] ^ words[right, w][None, :])
+        order = ids[left][:, None] < ids[right][None, :] if i == j else ids[left][:, None] != ids[right][None, :]
+        x, y = np.nonzero((differ <= most * SKETCH) & order)
+        a, b = ids[left[x]], ids[right[y]]
+        return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b)})
+
+    pairs = materialize(dealt.groupBy("band", "code", "i", "j").applyInArrow(within, "a bigint, b bigint").distinct(), "pairs")
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+    unit = clean.select("id", "v", F.sqrt(dot(F.col("v"), F.col("v"))).alias("norm"))
+    side = lambda c: unit.select(F.col("id").alias(c), F.col("v").alias(f"v{c}"), F.col("norm").alias(f"n{c}"))
+    cosine = F.coalesce(F.try_divide(dot(F.col("va"), F.col("vb")), F.col("na") * F.col("nb")), F.lit(0.0))
+    return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", cosine.alias("cosine")).filter(F.col("cosine") > tau)
 
 
 def keep_best(scored: DataFrame, pairs: DataFrame, key: str = "tu_id", score: str = "score", max_rounds: int = 200) -> DataFrame:
@@ -128,40 +183,55 @@ def keep_best(scored: DataFrame, pairs: DataFrame, key: str = "tu_id", score: st
     return ids if gone is None else ids.join(gone.withColumnRenamed("d", key), key, "left_anti")
 
 
-def diversify(scored: DataFrame, vectors: DataFrame, tau: float, key: str = "tu_id", score: str = "score", vec_key: str = "tu_id", vec: str = "vec", method: str = "lsh", window: int = 5) -> DataFrame:
-    """Units that stay. ``exact`` and ``lsh`` differ in how close pairs are found; ``window`` compares a unit only with
-    the ``window`` units ranked just before it in its score bucket."""
+def diversify(scored: DataFrame, vectors: DataFrame, tau: float, key: str = "tu_id", score: str = "score", vec_key: str = "tu_id", vec: str = "vec", method: str = "lsh", window: int = 5, range_rows: int = 100_000) -> DataFrame:
+    """Units that stay. ``exact`` and ``lsh`` differ in how close pairs are found; ``window`` drops a unit that is too
+    close to one of the ``window`` units ranked just before it."""
     if method in ("exact", "lsh"):
         find = close_pairs_exact if method == "exact" else close_pairs_lsh
         kept = keep_best(scored, find(vectors, tau, vec_key, vec), key, score)
         return scored.join(kept, key, "left_semi")
     if method != "window":
         raise ValueError(f"unknown method {method}")
-    both = scored.join(vectors.select(F.col(vec_key).alias(key), F.col(vec).alias("_v")), key)
-    # ranks are taken inside narrow score buckets, so no window sees all rows
-    order = Window.partitionBy(F.floor(F.col(score) * 1000)).orderBy(F.desc(score), key)
+    # ranks come from ranges of scores and keys, so equal scores do not meet in one task; ranges then share their edges
+    parts = max(1, -(-scored.count() // range_rows))
+    ranged = scored.select(key, score).repartitionByRange(parts, F.desc(score), F.asc(key)).withColumn("_part", F.spark_partition_id())
+    ranged = materialize(ranged, "ranged")
+    sizes = sorted((r["_part"], r["count"]) for r in ranged.groupBy("_part").count().collect())  # a row for each range
+    before, total = F.lit(0), 0
+    for p, n in sizes:
+        before = F.when(F.col("_part") == p, F.lit(total)).otherwise(before)
+        total += n
+    place = F.row_number().over(Window.partitionBy("_part").orderBy(F.desc(score), key)) - 1 + before
+    both = ranged.select(key, place.alias("_rank")).join(vectors.select(F.col(vec_key).alias(key), F.col(vec).alias("_v")), key, "left")
+    own = F.floor(F.col("_rank") / range_rows)
+    later = F.floor((F.col("_rank") + window) / range_rows)
+    shared = materialize(both.select(key, "_rank", "_v", own.alias("_own"), F.explode(F.sequence(own, later)).alias("_range")), "edges")
+    order = Window.partitionBy("_range").orderBy("_rank")
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     close = F.lit(False)
     for k in range(1, window + 1):
-        before = F.lag("_v", k).over(order)
-        cosine = F.try_divide(dot(F.col("_v"), before), F.sqrt(dot(F.col("_v"), F.col("_v")) * dot(before, before)))
+        previous = F.lag("_v", k).over(order)
+        cosine = F.try_divide(dot(F.col("_v"), previous), F.sqrt(dot(F.col("_v"), F.col("_v")) * dot(previous, previous)))
         close = close | F.coalesce(cosine > tau, F.lit(False))
-    return both.withColumn("_close", close).filter(~F.col("_close")).select(*scored.columns)
+    kept = shared.withColumn("_close", close).filter(~F.col("_close") & (F.col("_range") == F.col("_own"))).select(key)
+    return scored.join(kept, key, "left_semi")
 
 
-def dedupe_pairs(units: DataFrame) -> DataFrame:
-    """One unit (smallest tu_id) of those whose sides are equal after lower-casing and white-space folding.
+def dedupe_pairs(units: DataFrame, score: str | None = None) -> DataFrame:
+    """One unit of those whose sides are equal after lower-casing and white-space folding: the one of the highest
+    ``score`` (ties and no score: the smallest tu_id).
 
     Partial aggregation on a digest; texts are not shuffled.
     """
     fold = lambda c: F.trim(F.regexp_replace(F.lower(text(c)), r"\s+", " "))
     digest = F.md5(F.concat(fold("src"), F.lit("\u0001"), fold("tgt")))
-    kept = units.select(digest.alias("d"), "tu_id").groupBy("d").agg(F.min("tu_id").alias("tu_id"))
-    return units.join(kept.select("tu_id"), "tu_id", "left_semi")
+    order = F.struct(*([(-F.coalesce(F.col(score), F.lit(float("-inf")))).alias("s")] if score else []), F.col("tu_id").alias("k"))
+    kept = units.select(digest.alias("d"), order.alias("o")).groupBy("d").agg(F.min("o").alias("o"))
+    return units.join(kept.select(F.col("o.k").alias("tu_id")), "tu_id", "left_semi")
 
 
-def mean_nearest_cosine(pairs: DataFrame, n_units: int) -> DataFrame:
+def nearest_cosine(pairs: DataFrame, n_units: int) -> DataFrame:
     """Mean, over units with a close pair, of the highest cosine to another unit; and their share of all units."""
     both = pairs.select(F.col("a").alias("x"), "cosine").unionByName(pairs.select(F.col("b").alias("x"), "cosine"))
     top = both.groupBy("x").agg(F.max("cosine").alias("c"))
-    return top.agg(F.avg("c").alias("mean_nearest_cosine"), (F.count("*") / F.lit(max(n_units, 1))).alias("share_with_close"))
+    return top.agg(F.count("*").alias("with_close"), F.avg("c").alias("mean_nearest_cosine"), (F.count("*") / F.lit(max(n_units, 1))).alias("share_with_close"))

@@ -42,6 +42,7 @@ def feature_names(config: FeatureConfig = FeatureConfig()) -> list[str]:
 def assemble_features(units: DataFrame, config: FeatureConfig = FeatureConfig(), lm_src: NgramModel | None = None, lm_tgt: NgramModel | None = None) -> DataFrame:
     """tu_id, the features, and the label columns that are there.
 
+    Languages that are detected already (src_det, tgt_det) are used as they are, whatever the detector.
     lang_match is constant on units that passed the language rule; it is kept for fidelity and can be dropped. A null
     align_score is imputed as 0. Entity arrays are materialised once per side and kind before the cosines use them.
     """
@@ -55,7 +56,7 @@ def assemble_features(units: DataFrame, config: FeatureConfig = FeatureConfig(),
         df = df.withColumns({f"cos_{k}": bag_cosine(F.col(f"_src_{k}"), F.col(f"_tgt_{k}"), config.weighting, config.empty) for k in COSINE_KINDS}).drop(*bags)
     if "alignment" in config.groups:
         df = df.withColumns({
-            "lang_match": lang_match(detect_by_stopwords("src"), F.col("src_lang"), detect_by_stopwords("tgt"), F.col("tgt_lang")),
+            "lang_match": lang_match(*[v for s in ("src", "tgt") for v in (F.col(f"{s}_det") if f"{s}_det" in units.columns else detect_by_stopwords(s), F.col(f"{s}_lang"))]),
             "length_score": length_score("src", "tgt", config.variant, config.unit),
             "align_score_missing": F.col("align_score").isNull().cast("int"),
             "align_score": F.coalesce("align_score", F.lit(0.0)),

@@ -26,9 +26,13 @@ def stopword_votes(words: Column) -> list[tuple[str, Column]]:
     return [(lang, F.size(F.filter(words, among(ws)))) for lang, ws in sorted(STOPWORDS.items())]
 
 
-def detect_by_stopwords(c: Column | str) -> Column:
-    """The language with most function words; ties go to the one that sorts first, no votes give ``und``."""
-    best = bind(letter_words(c), lambda ws: F.array_min(F.array(*[F.struct((-v).alias("neg"), F.lit(lang).alias("lang")) for lang, v in stopword_votes(ws)])))
+def detect_by_stopwords(c: Column | str, max_chars: int | None = None) -> Column:
+    """The language with most function words; ties go to the one that sorts first, no votes give ``und``.
+
+    ``max_chars`` looks at the beginning of a text only, if that is wanted.
+    """
+    seen = c if max_chars is None else F.substring(F.col(c) if isinstance(c, str) else c, 1, max_chars)
+    best = bind(letter_words(seen), lambda ws: F.array_min(F.array(*[F.struct((-v).alias("neg"), F.lit(lang).alias("lang")) for lang, v in stopword_votes(ws)])))
     return bind(best, lambda b: F.when(b["neg"] < 0, b["lang"]).otherwise(F.lit(UNDECIDED)))
 
 
@@ -76,6 +80,15 @@ def detect_language(df: DataFrame, key: str, c: str, model: DataFrame, sizes: tu
     return df.select(key).join(best, key, "left").select(key, F.coalesce("b.lang", F.lit(UNDECIDED)).alias("lang_pred"), (-F.col("b.neg")).alias("score"))
 
 
+def with_detected(units: DataFrame, model: DataFrame, sizes: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
+    """``units`` with src_det and tgt_det by the trained n-gram detector, for rules and features that are told so."""
+    out = units
+    for side in ("src", "tgt"):
+        found = detect_language(units.select("tu_id", side), "tu_id", side, model, sizes)
+        out = out.join(found.select("tu_id", F.col("lang_pred").alias(f"{side}_det")), "tu_id", "left")
+    return out
+
+
 def langid_report(found: DataFrame, truth: str, pred: str, langs: list[str]) -> DataFrame:
     """Confusion table: one row per true language, one column per prediction."""
     return found.groupBy(F.col(truth).alias("truth")).pivot(pred, [*langs, UNDECIDED]).count().na.fill(0)

@@ -147,7 +147,8 @@ def perplexity(sentences: DataFrame, keys: list[str], model: NgramModel, c: str
 
     ``unknown="exclude"`` leaves out words that no order of the model has seen.
 
-    N-grams are looked up once each for the whole batch, so a frequent n-gram is one row of the join.
+    N-grams are looked up once each for the whole batch; the join back to segments has one row for each distinct n-gram of a
+    segment, and the engine splits what is skewed in it.
     """
     p = token_probabilities(sentences, keys, model, c, end)
     if unknown == "exclude":

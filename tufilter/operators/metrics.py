@@ -83,6 +83,12 @@ def purity(selected: DataFrame, gold: str = "gold_label") -> DataFrame:
     return selected.agg(F.count("*").alias("units"), F.count_if(F.col(gold) == 1).alias("good"), F.avg(F.col(gold).cast("double")).alias("purity"))
 
 
+def subset_recall(selected: DataFrame, truth: DataFrame, key: str = "tu_id") -> DataFrame:
+    """How much of the true units a subset has."""
+    both = truth.select(key).join(selected.select(key).withColumn("s", F.lit(1)), key, "left")
+    return both.agg(F.count("*").alias("good"), F.count("s").alias("found"), F.try_divide(F.count("s"), F.count("*")).alias("recall"))
+
+
 def subset_jaccard(a: DataFrame, b: DataFrame, key: str = "tu_id") -> DataFrame:
     both = a.select(key).distinct().withColumn("a", F.lit(1)).join(b.select(key).distinct().withColumn("b", F.lit(1)), key, "full")
     return both.agg(F.try_divide(F.count_if(F.col("a").isNotNull() & F.col("b").isNotNull()), F.count("*")).alias("jaccard"))

@@ -4,9 +4,11 @@ fine here: it runs on small tables)."""
 from __future__ import annotations
 
 from tufilter.functions.entities import COSINE_KINDS, KINDS, PATTERNS
-from tufilter.operators.features import feature_names
+from tufilter.operators.annotate import DRAW, DRAW_SHARE
+from tufilter.operators.features import FeatureConfig, feature_names
 from tufilter.operators.langid import STOPWORDS
-from tufilter.plans.workloads import MEASURES, PUBLISHED, TAU, THRESHOLDS, fixed_model
+from tufilter.plans.workloads import MEASURES, PPL_CAP, PUBLISHED, PUBLISHED_BALANCED, TAU, THRESHOLDS, UNIT_TAU, fixed_model
+from tufilter.sources.fixtures import LINES_PER_DOC
 
 
 def _words(c: str) -> str:
@@ -42,7 +44,7 @@ def _lines(lang: str) -> str:
 
 
 def _tu_line(src: str = "en", tgt: str = "de") -> str:
-    return f"""SELECT s.doc_id * 100000 + s.line AS tu_id, s.doc_id AS src_doc, t.doc_id AS tgt_doc, CAST(s.line AS INT) AS line, s.seg AS src, t.seg AS tgt, '{src}' AS src_lang, '{tgt}' AS tgt_lang
+    return f"""SELECT s.doc_id * {LINES_PER_DOC} + s.line AS tu_id, s.doc_id AS src_doc, t.doc_id AS tgt_doc, CAST(s.line AS INT) AS line, s.seg AS src, t.seg AS tgt, '{src}' AS src_lang, '{tgt}' AS tgt_lang
     FROM ({_lines(src)}) s JOIN ({_lines(tgt)}) t
       ON t.k = (s.k - 1) % (SELECT count(*) FROM documents WHERE lang = '{tgt}') + 1 AND t.line = s.line"""
 
@@ -83,20 +85,22 @@ PLANTED = f"""{LEX}, de AS ({_lines('de')}), tok AS (
 UNITS = f"""{PLANTED}, kinds AS (
   SELECT *, {_hash("'knd:' || doc_id || ':' || line")} % 9 AS kind, string_split(src, ' ') AS parts FROM planted
 ), units AS (
-  SELECT (doc_id * 100000 + line) * 4 AS tu_id,
+  SELECT (doc_id * {LINES_PER_DOC} + line) * 4 AS tu_id,
          CASE kind WHEN 7 THEN array_to_string(parts[1 : greatest(1, len(parts) // 2)], ' ') WHEN 8 THEN tgt ELSE src END AS src,
          CASE kind WHEN 8 THEN src ELSE tgt END AS tgt, doc_id AS tgt_doc, CAST(kind < 7 AND level <= 10 AS INT) AS gold_label FROM kinds
   UNION ALL SELECT tu_id * 4 + 1, src, tgt, tgt_doc, 0 FROM ({_tu_line()})
   UNION ALL SELECT tu_id * 4 + 2, src, tgt, tgt_doc, 0 FROM ({_tu_line('en', 'fr')})
 ), sides AS (
   SELECT tu_id, {_letters('src')} AS s, {_letters('tgt')} AS t FROM units
-), src_known AS (
-  SELECT tu_id, count(*) AS n FROM (SELECT tu_id, t, unnest(s) AS w FROM sides) JOIN lexicon ON src_word = w WHERE list_contains(t, tgt_word) GROUP BY tu_id
-), tgt_known AS (
-  SELECT tu_id, count(*) AS n FROM (SELECT tu_id, s, unnest(t) AS w FROM sides) JOIN lexicon ON tgt_word = w WHERE list_contains(s, src_word) GROUP BY tu_id
+), src_words AS (
+  SELECT tu_id, w, count(*) AS n FROM (SELECT tu_id, unnest(s) AS w FROM sides) GROUP BY tu_id, w
+), tgt_words AS (
+  SELECT tu_id, w, count(*) AS n FROM (SELECT tu_id, unnest(t) AS w FROM sides) GROUP BY tu_id, w
+), partners AS (
+  SELECT a.tu_id, sum(a.n) AS src_known, sum(b.n) AS tgt_known
+  FROM src_words a JOIN lexicon l ON l.src_word = a.w JOIN tgt_words b ON b.tu_id = a.tu_id AND b.w = l.tgt_word GROUP BY a.tu_id
 ), parts AS (
-  SELECT tu_id, len(s) AS n_src, len(t) AS n_tgt, coalesce(a.n, 0) AS src_known, coalesce(b.n, 0) AS tgt_known
-  FROM sides LEFT JOIN src_known a USING (tu_id) LEFT JOIN tgt_known b USING (tu_id)
+  SELECT tu_id, len(s) AS n_src, len(t) AS n_tgt, coalesce(src_known, 0) AS src_known, coalesce(tgt_known, 0) AS tgt_known FROM sides LEFT JOIN partners USING (tu_id)
 ), mix AS (
   SELECT u.*, 'en' AS src_lang, 'de' AS tgt_lang,
     0.7::DOUBLE * coalesce(src_known::DOUBLE / nullif(greatest(n_src, n_tgt), 0), 0)
@@ -105,7 +109,8 @@ UNITS = f"""{PLANTED}, kinds AS (
   FROM units u JOIN parts USING (tu_id)
 )"""
 PASSED = f"{UNITS}, ruled AS ({_ruled('SELECT * FROM mix')}), passed AS (SELECT * FROM ruled WHERE rule_reason IS NULL)"
-DRAWN = f"{PASSED}, drawn AS (SELECT * FROM passed ORDER BY md5('42:' || tu_id), tu_id LIMIT 1700)"
+DRAWN = f"""{PASSED}, drawn AS (SELECT * EXCLUDE (place, n_passed) FROM (SELECT *, row_number() OVER (ORDER BY md5('42:' || tu_id), tu_id) AS place, count(*) OVER () AS n_passed FROM passed)
+  WHERE place <= greatest(1, least({DRAW}, CAST(floor(n_passed * {DRAW_SHARE}) AS BIGINT))))"""
 
 
 def _entities(c: str, kind: str) -> str:
@@ -167,7 +172,7 @@ def _cells(gold: str, pred: str) -> str:
 
 
 _ROUNDED = ", ".join(f"round({m}, 6) AS {m}" for m in MEASURES)
-CONFUSION = f"SELECT {_cells('gold_label', 'pred')} FROM (SELECT gold_label, CAST(align_score > 0.9 AS INT) AS pred FROM passed)"
+CONFUSION = f"SELECT {_cells('gold_label', 'pred')} FROM (SELECT gold_label, CAST(align_score > 0.9 AS INT) AS pred FROM drawn)"
 
 
 # --- selection: the longest prefix of a global order within the budget ---
@@ -201,6 +206,76 @@ p1 AS (SELECT word, (n - 0.75::DOUBLE) / total + g * low AS p FROM uni, g1),
 g2 AS (SELECT ctx, sum(n) AS total, sum(0.75::DOUBLE) / sum(n) AS g FROM big GROUP BY ctx),
 p2 AS (SELECT big.ctx, big.word, (n - 0.75::DOUBLE) / total + g * p1.p AS p FROM big JOIN g2 USING (ctx) JOIN p1 USING (word))"""
 
+TOKENS = "regexp_extract_all(lower(coalesce({c}, '')), '\\p{{L}}+|\\p{{N}}+|[^\\s\\p{{L}}\\p{{N}}]')"
+
+
+def _ngrams(source: str, keys: str, c: str, order: int) -> str:
+    """Each predicted token with the order - 1 tokens before it, joined by a control character."""
+    pad = max(order - 1, 1)
+    marks = ", ".join(["'<s>'"] * pad)
+    return f"""SELECT {keys}array_to_string(ts[i - {order - 1} : i - 1], chr(1)) AS ctx, ts[i] AS word FROM (SELECT {keys}ts, unnest(range({pad + 1}, len(ts) + 1)) AS i FROM (
+      SELECT {keys}list_concat([{marks}], {TOKENS.format(c=c)}, ['</s>']) AS ts FROM ({source})))"""
+
+
+def _last(ctx: str, n: int) -> str:
+    return "''" if n == 0 else f"array_to_string(string_split({ctx}, chr(1))[-{n}:], chr(1))"
+
+
+def _kneser_ney(source: str, order: int, modified: bool, tag: str) -> str:
+    """Tables <tag>p1..K, <tag>g1..K and <tag>low of an interpolated model."""
+    out = [f"{tag}c{order} AS (SELECT ctx, word, count(*) AS n FROM ({_ngrams(source, '', 'text', order)}) GROUP BY ctx, word)"]
+    for n in range(order - 1, 0, -1):
+        out.append(f"{tag}c{n} AS (SELECT {_last('ctx', n - 1)} AS ctx, word, count(*) AS n FROM {tag}c{n + 1} GROUP BY 1, 2)")
+    out.append(f"{tag}low AS (SELECT 1.0::DOUBLE / (count(*) + 1) AS low FROM {tag}c1)")
+    for n in range(1, order + 1):
+        if modified:
+            part = lambda a, b: f"coalesce({b}::DOUBLE / nullif({a}, 0), 0)"
+            out.append(f"""{tag}d{n} AS (SELECT least(greatest(1 - 2 * y * {part('n1', 'n2')}, 0), 1) AS d1, least(greatest(2 - 3 * y * {part('n2', 'n3')}, 0), 2) AS d2, least(greatest(3 - 4 * y * {part('n3', 'n4')}, 0), 3) AS d3
+              FROM (SELECT *, coalesce(n1::DOUBLE / nullif(n1 + 2 * n2, 0), 0.5) AS y FROM (SELECT {', '.join(f'count(*) FILTER (n = {k}) AS n{k}' for k in (1, 2, 3, 4))} FROM {tag}c{n})))""")
+        else:
+            out.append(f"{tag}d{n} AS (SELECT 0.75::DOUBLE AS d1, 0.75::DOUBLE AS d2, 0.75::DOUBLE AS d3)")
+        out.append(f"{tag}h{n} AS (SELECT ctx, word, n, least(CASE n WHEN 1 THEN d1 WHEN 2 THEN d2 ELSE d3 END, n::DOUBLE) AS d FROM {tag}c{n}, {tag}d{n})")
+        out.append(f"{tag}g{n} AS (SELECT ctx, sum(n) AS total, sum(d) / sum(n) AS g FROM {tag}h{n} GROUP BY ctx)")
+        below = f"JOIN {tag}p{n - 1} q ON q.word = h.word AND q.ctx = {_last('h.ctx', n - 2)}" if n > 1 else f"CROSS JOIN {tag}low"
+        out.append(f"{tag}p{n} AS (SELECT h.ctx, h.word, (n - d) / total + g * {'q.p' if n > 1 else 'low'} AS p FROM {tag}h{n} h JOIN {tag}g{n} g ON g.ctx = h.ctx {below})")
+    return ", ".join(out)
+
+
+def _scored(rows: str, order: int, tag: str, levels: list[int] | None = None) -> str:
+    """(ctx, word, p) of the distinct n-grams of ``rows`` under a model's tables."""
+    p, joins = f"(SELECT low FROM {tag}low)", ""
+    for n in levels or range(1, order + 1):
+        short = _last("t.ctx", n - 1)
+        joins += f" LEFT JOIN {tag}p{n} a{n} ON a{n}.word = t.word AND a{n}.ctx = {short} LEFT JOIN {tag}g{n} b{n} ON b{n}.ctx = {short}"
+        p = f"coalesce(a{n}.p, coalesce(b{n}.g, 1) * {p})"
+    return f"SELECT t.ctx, t.word, {p} AS p FROM (SELECT DISTINCT ctx, word FROM {rows}) t{joins}"
+
+
+def _log_ppl(side: str, lang: str, units: str = "passed") -> str:
+    """Tables <side>ppl (tu_id, log_ppl) under the trigram model of a language."""
+    tag = f"{side}_"
+    return f"""{_kneser_ney(SENTENCES(lang), 3, True, tag)}, {tag}rows AS ({_ngrams(f'SELECT tu_id, {side} FROM {units}', 'tu_id, ', side, 3)}), {tag}found AS ({_scored(f'{tag}rows', 3, tag)}),
+      {tag}ppl AS (SELECT tu_id, -sum(log10(p)) / count(*) * ln(10) AS log_ppl FROM {tag}rows JOIN {tag}found USING (ctx, word) GROUP BY tu_id)"""
+
+
+_ADDK = f"""ac AS (SELECT ctx, word, count(*) AS n FROM ({_ngrams(SENTENCES('de'), '', 'text', 2)}) GROUP BY ctx, word), av AS (SELECT count(DISTINCT word) + 1 AS v FROM ac),
+  att AS (SELECT ctx, sum(n) AS total FROM ac GROUP BY ctx), alow AS (SELECT 1.0::DOUBLE / v AS low FROM av),
+  ap2 AS (SELECT ac.ctx, word, (n + 0.1::DOUBLE) / (total + 0.1::DOUBLE * v) AS p FROM ac JOIN att USING (ctx), av), ag2 AS (SELECT ctx, 0.1::DOUBLE * v / (total + 0.1::DOUBLE * v) AS g FROM att, av),
+  sc1 AS (SELECT '' AS ctx, word, sum(n) AS n FROM ac GROUP BY word), slow AS (SELECT 1.0::DOUBLE / (count(*) + 1) AS low FROM sc1),
+  sp1 AS (SELECT ctx, word, n::DOUBLE / sum(n) OVER () AS p FROM sc1), sg1 AS (SELECT '' AS ctx, 0.4::DOUBLE AS g), sp2 AS (SELECT ctx, word, n::DOUBLE / total AS p FROM ac JOIN att USING (ctx)), sg2 AS (SELECT ctx, 0.4::DOUBLE AS g FROM att)"""
+_ESTIMATORS = {"add_k": ("a", [2]), "kneser_ney": ("k", [1, 2]), "kneser_ney_modified": ("m", [1, 2]), "stupid_backoff": ("s", [1, 2])}
+PERPLEXITIES = f"""WITH {_ADDK}, {_kneser_ney(SENTENCES('de'), 2, False, 'k')}, {_kneser_ney(SENTENCES('de'), 2, True, 'm')}, toks AS ({_ngrams(SENTENCES('de'), '', 'text', 2)}), """ + ", ".join(
+    f"{tag}_found AS ({_scored('toks', 2, tag, levels)})" for tag, levels in _ESTIMATORS.values()
+) + " " + " UNION ALL ".join(f"SELECT '{name}' AS model, count(*) AS n_tokens, round(pow(10, -sum(log10(p)) / count(*)), 4) AS ppl FROM toks JOIN {tag}_found USING (ctx, word)" for name, (tag, _) in _ESTIMATORS.items())
+
+LEARNED = f"""WITH {UNITS}, close AS (SELECT tu_id, {_letters('src')} AS s, {_letters('tgt')} AS t FROM mix WHERE abs({_length(_chars('src'), _chars('tgt'))}) <= 1),
+  sw AS (SELECT DISTINCT tu_id, unnest(s) AS src_word FROM close), tw AS (SELECT DISTINCT tu_id, unnest(t) AS tgt_word FROM close),
+  pairs AS (SELECT src_word, tgt_word, count(*) AS n FROM sw JOIN tw USING (tu_id) GROUP BY 1, 2 HAVING count(*) >= 3), rated AS (SELECT *, round(n / sqrt(sum(n) OVER (PARTITION BY tgt_word)), 9) AS dice FROM pairs)
+  SELECT src_word, tgt_word, n FROM (SELECT *, row_number() OVER (PARTITION BY src_word ORDER BY dice DESC, n DESC, tgt_word DESC) AS place FROM rated) WHERE place = 1"""
+
+VECTORS = f"""{PASSED}, slots AS (SELECT tu_id, slot, count(*) AS n FROM (SELECT tu_id, {_hash('w')} % 256 AS slot FROM (SELECT tu_id, unnest({_letters("src || ' ' || tgt")}) AS w FROM passed)) GROUP BY tu_id, slot),
+  norms AS (SELECT tu_id, sum(n * n) AS q FROM slots GROUP BY tu_id)"""
+
 _METHODS = {
     "align_score": "align_score", "length_score": f"-abs({_length(_chars('src'), _chars('tgt'))})", "random_all": f"{_hash(chr(39) + 'rnd7:' + chr(39) + ' || tu_id')}::DOUBLE / 4294967296",
     "random_passed": f"CASE WHEN rule_reason IS NULL THEN {_hash(chr(39) + 'rnd7:' + chr(39) + ' || tu_id')}::DOUBLE / 4294967296 ELSE -100 END",
@@ -213,6 +288,33 @@ _GRAMS = lambda keys, source: f"""SELECT {keys}, gram, count(*) AS n FROM (
     FROM (SELECT {keys}, ' ' || unnest({_letters('text')}) || ' ' AS w FROM {source})) GROUP BY {keys}, gram"""
 
 
+NGRAM_LANGUAGES = f"""WITH t AS ({_GRAMS('lang', "(SELECT * FROM documents WHERE doc_id % 10 <> 0 AND lang IS NOT NULL)")}), v AS (SELECT count(DISTINCT gram) AS v FROM t),
+          fl AS (SELECT lang, sum(n) + 0.5 * (SELECT v FROM v) AS f FROM t GROUP BY lang),
+          d AS ({_GRAMS('doc_id', 'documents')}), k AS (SELECT doc_id, gram, n FROM d WHERE gram IN (SELECT gram FROM t)),
+          s AS (SELECT doc_id, fl.lang, round(sum(k.n * ln((coalesce(t.n, 0) + 0.5) / f)), 6) AS s FROM k CROSS JOIN fl LEFT JOIN t ON t.lang = fl.lang AND t.gram = k.gram GROUP BY doc_id, fl.lang),
+          b AS (SELECT doc_id, arg_min(lang, (-s, lang)) AS lang_pred FROM s GROUP BY doc_id)
+          SELECT documents.doc_id, documents.doc_id % 10 = 0 AS held_out, coalesce(lang_pred, 'und') AS lang_pred FROM documents LEFT JOIN b USING (doc_id)"""
+
+
+def _ones(c: str) -> str:
+    """Words of capital letters, of one letter on."""
+    return f"len(list_filter({_entities_raw(c, 'allcaps')}, lambda w: regexp_full_match(w, '\\p{{Lu}}{{1,}}')))"
+
+
+def _entities_raw(c: str, kind: str) -> str:
+    pattern, group = PATTERNS[kind]
+    quoted = pattern.replace("'", "''").replace('\\"', '"')
+    return f"regexp_extract_all(coalesce({c}, ''), '{quoted}', {group})"
+
+
+def _names(c: str) -> str:
+    return f"list_distinct(regexp_extract_all(coalesce({c}, ''), '\\p{{Lu}}[\\p{{L}}\\p{{N}}]+'))"
+
+
+def _five(w: str) -> str:
+    return f"array_to_string({w}[i : i + 4], ' ')"
+
+
 def _bleu() -> str:
     out = []
     for n in range(1, 5):
@@ -233,7 +335,7 @@ def workload_oracles() -> dict[str, str]:
     scores = lambda units: f"SELECT tu_id, round({_length(_chars('src'), _chars('tgt'))}, 6) AS symmetric, round({_length(_chars('src'), _chars('tgt'), 'classic')}, 6) AS classic, round({_length(_words('src') + '::DOUBLE', _words('tgt') + '::DOUBLE')}, 6) AS symmetric_words FROM ({units})"
     doc = """SELECT s.doc_id AS tu_id, s.text AS src, t.text AS tgt FROM (SELECT row_number() OVER (ORDER BY doc_id) AS k, doc_id, text FROM documents WHERE lang = 'en') s
       JOIN (SELECT row_number() OVER (ORDER BY doc_id) AS k, text FROM documents WHERE lang = 'de') t USING (k)"""
-    conv = """SELECT conv_id * 100000 + turn AS tu_id, text AS src, nt AS tgt FROM (SELECT *, lead(role) OVER w AS nr, lead(text) OVER w AS nt FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn))
+    conv = f"""SELECT conv_id * {LINES_PER_DOC} + turn AS tu_id, text AS src, nt AS tgt FROM (SELECT *, lead(role) OVER w AS nr, lead(text) OVER w AS nt FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn))
       WHERE role = 'user' AND nr = 'assistant'"""
     page = """SELECT s.page_id AS tu_id, s.t AS src, p.t AS tgt FROM (SELECT page_id, coalesce(url, '') || ' ' || coalesce(html, '') AS t FROM pages) s
       JOIN (SELECT page_id, coalesce(url, '') || ' ' || coalesce(html, '') AS t FROM pages) p ON p.page_id = s.page_id + 1"""
@@ -250,12 +352,7 @@ def workload_oracles() -> dict[str, str]:
         "length_scores_line": scores(line), "length_scores_doc": scores(doc), "length_scores_conv": scores(conv),
         "langid_stopwords": f"SELECT doc_id, {_detect('text')} AS lang_pred FROM documents",
         "langid_confusion": f"SELECT lang AS truth, {confused} FROM (SELECT lang, {_detect('text')} AS pred FROM documents) GROUP BY lang",
-        "langid_ngram": f"""WITH t AS ({_GRAMS('lang', "(SELECT * FROM documents WHERE doc_id % 10 <> 0 AND lang IS NOT NULL)")}), v AS (SELECT count(DISTINCT gram) AS v FROM t),
-          fl AS (SELECT lang, sum(n) + 0.5 * (SELECT v FROM v) AS f FROM t GROUP BY lang),
-          d AS ({_GRAMS('doc_id', 'documents')}), k AS (SELECT doc_id, gram, n FROM d WHERE gram IN (SELECT gram FROM t)),
-          s AS (SELECT doc_id, fl.lang, round(sum(k.n * ln((coalesce(t.n, 0) + 0.5) / f)), 6) AS s FROM k CROSS JOIN fl LEFT JOIN t ON t.lang = fl.lang AND t.gram = k.gram GROUP BY doc_id, fl.lang),
-          b AS (SELECT doc_id, arg_min(lang, (-s, lang)) AS lang_pred FROM s GROUP BY doc_id)
-          SELECT documents.doc_id, documents.doc_id % 10 = 0 AS held_out, coalesce(lang_pred, 'und') AS lang_pred FROM documents LEFT JOIN b USING (doc_id)""",
+        "langid_ngram": NGRAM_LANGUAGES,
         "entity_presence_docs": f"SELECT doc_id, {', '.join(f'{_presence(chr(116) + chr(101) + chr(120) + chr(116), k)} AS has_{k}' for k in KINDS)} FROM documents",
         "entity_presence_pages": f"SELECT page_id, {', '.join(f'{_presence(chr(116), k)} AS has_{k}' for k in ('tag', 'url', 'email', 'number'))}, len({_entities('t', 'tag')}) AS n_tags FROM (SELECT page_id, concat_ws(' ', url, html) AS t FROM pages)",
         "entity_cosine_lines": f"SELECT tu_id, {_cosines(COSINE_KINDS)} FROM (SELECT tu_id, {_bags(COSINE_KINDS)} FROM ({line}))",
@@ -277,14 +374,16 @@ def workload_oracles() -> dict[str, str]:
         "lr_gradient_fixed": f"""WITH {FEATURES}, s AS (SELECT *, {_MARGIN} AS z, {PROB} AS p, CAST(align_score > 0.9 AS INT) AS y FROM features)
           SELECT 'loss' AS part, round(avg(greatest(z, 0) - z * y + ln(1 + exp(-abs(z)))) + {0.01 / 2 * sum(w * w for w in _MODEL.weights)!r}::DOUBLE, 6) AS value FROM s
           UNION ALL SELECT 'd (intercept)', round(avg(p - y), 6) FROM s """ + " ".join(f"UNION ALL SELECT 'd {n}', round(avg((p - y) * {n}) + ({0.01 * w!r})::DOUBLE, 6) FROM s" for n, w in zip(_MODEL.names, _MODEL.weights)),
-        "annotator_confusion": f"WITH {PASSED} {CONFUSION}",
-        "annotator_measures": f"WITH {PASSED} SELECT {_ROUNDED} FROM ({_measures(CONFUSION)})",
-        "annotator_sweep": f"""WITH {PASSED}, t AS (SELECT unnest({THRESHOLDS!r}::DOUBLE[]) AS threshold), c AS (
-          SELECT threshold, {_cells('gold_label', 'pred')} FROM (SELECT threshold, gold_label, CAST(align_score > threshold AS INT) AS pred FROM passed CROSS JOIN t) GROUP BY threshold)
+        "annotator_confusion": f"WITH {DRAWN} {CONFUSION}",
+        "annotator_class_share": f"WITH {DRAWN}, l AS (SELECT gold_label, CAST(align_score > 0.9 AS INT) AS auto_label FROM drawn) SELECT 'gold_label' AS label, gold_label AS value, count(*) AS n FROM l GROUP BY 2 UNION ALL SELECT 'auto_label', auto_label, count(*) FROM l GROUP BY 2",
+        "annotator_measures": f"WITH {DRAWN} SELECT {_ROUNDED} FROM ({_measures(CONFUSION)})",
+        "annotator_sweep": f"""WITH {DRAWN}, t AS (SELECT unnest({THRESHOLDS!r}::DOUBLE[]) AS threshold), c AS (
+          SELECT threshold, {_cells('gold_label', 'pred')} FROM (SELECT threshold, gold_label, CAST(align_score > threshold AS INT) AS pred FROM drawn CROSS JOIN t) GROUP BY threshold)
           SELECT threshold, tp, fp, tn, fn, round(f1_pos, 6) AS f1_pos, round(f1_neg, 6) AS f1_neg, round(balanced_accuracy, 6) AS balanced_accuracy FROM ({_measures('SELECT * FROM c')})""",
         "doc_gold_measures": f"""WITH j AS (SELECT quality AS gold, CAST(len(list_distinct({_letters('text')}))::DOUBLE / greatest(len({_letters('text')}), 1) > 0.3 AS INT) AS pred
           FROM documents JOIN labels USING (doc_id) WHERE lang IN ('en', 'de')) SELECT tp, fp, tn, fn, {_ROUNDED} FROM ({_measures(f"SELECT {_cells('gold', 'pred')} FROM j")})""",
-        "published_measures_check": " UNION ALL ".join(f"SELECT '{c}' AS class, round(2 * {p}::DOUBLE * {r}::DOUBLE / ({p}::DOUBLE + {r}::DOUBLE), 3) AS f1_computed, {f}::DOUBLE AS f1_printed, abs(2 * {p}::DOUBLE * {r}::DOUBLE / ({p}::DOUBLE + {r}::DOUBLE) - {f}::DOUBLE) < 0.0051 AS agrees" for c, p, r, f in PUBLISHED),
+        "published_measures_check": " UNION ALL ".join(f"SELECT 'f1 {c}' AS measure, round(2 * {p}::DOUBLE * {r}::DOUBLE / ({p}::DOUBLE + {r}::DOUBLE), 3) AS computed, {f}::DOUBLE AS printed, abs(2 * {p}::DOUBLE * {r}::DOUBLE / ({p}::DOUBLE + {r}::DOUBLE) - {f}::DOUBLE) < 0.0051 AS agrees" for c, p, r, f in PUBLISHED)
+        + f" UNION ALL SELECT 'balanced accuracy', round(m, 3), {PUBLISHED_BALANCED}::DOUBLE, abs(m - {PUBLISHED_BALANCED}::DOUBLE) < 0.0051 FROM (SELECT ({' + '.join(f'{r}::DOUBLE' for _, _, r, _ in PUBLISHED)}) / {len(PUBLISHED)} AS m)",
         "rerank_scores": f"""WITH {FEATURES}, q AS (SELECT tu_id, {PROB} AS prob FROM features), u AS (SELECT q.*, src, tgt FROM q JOIN passed USING (tu_id)),
           a AS (SELECT *, CASE WHEN NOT regexp_matches(src, '\\p{{L}}') OR NOT regexp_matches(tgt, '\\p{{L}}') OR src = tgt THEN 0 ELSE prob END AS s0,
             list_sort(regexp_extract_all(src, '[0-9]+')) <> list_sort(regexp_extract_all(tgt, '[0-9]+')) AS nums,
@@ -315,5 +414,34 @@ def workload_oracles() -> dict[str, str]:
         "best_units_per_document": f"WITH {UNITS}, r AS (SELECT tgt_doc, tu_id, round(align_score, 6) AS score, CAST(row_number() OVER (PARTITION BY tgt_doc ORDER BY round(align_score, 6) DESC, tu_id) AS INT) AS rank FROM mix) SELECT tgt_doc, rank, tu_id, score FROM r WHERE rank <= 2",
         "stream_rule_scores": f"SELECT doc_id, {_words('text')} AS words, CASE WHEN NOT coalesce({_words('text')} >= 10 AND {_detect('text')} = lang, false) THEN -100.0::DOUBLE END AS score FROM documents",
         "stream_windowed_acceptance": "SELECT date_trunc('hour', ts) AS window_start, count(*) AS units, count(*) FILTER (event_type <> 'error') AS accepted FROM events GROUP BY 1",
+        "kn_modified_trigram_model": f"WITH {_kneser_ney(SENTENCES('de'), 3, True, 't')} SELECT ctx, word, round(p, 9) AS p FROM tp3",
+        "perplexity_baselines": PERPLEXITIES,
+        "learned_lexicon": LEARNED,
+        "feature_matrix_full": f"""WITH {FEATURES}, {_log_ppl('src', 'en')}, {_log_ppl('tgt', 'de')}
+          SELECT features.tu_id, {', '.join(f'round(CAST({n} AS DOUBLE), 6) AS {n}' for n in names)}, round(src_ppl.log_ppl, 6) AS log_ppl_src, round(tgt_ppl.log_ppl, 6) AS log_ppl_tgt
+          FROM features JOIN src_ppl USING (tu_id) JOIN tgt_ppl USING (tu_id)""",
+        "unit_vectors": f"WITH {VECTORS} SELECT tu_id, CAST(sum(n) AS BIGINT) AS words, CAST(count(*) AS INT) AS slots, CAST(sum(n * n) AS BIGINT) AS squares, CAST(sum(n * slot) AS BIGINT) AS placed FROM slots GROUP BY tu_id",
+        "unit_close_pairs": f"""WITH {VECTORS}, dots AS (SELECT x.tu_id AS a, y.tu_id AS b, sum(x.n * y.n) AS d FROM slots x JOIN slots y ON x.slot = y.slot AND x.tu_id < y.tu_id GROUP BY 1, 2)
+          SELECT a, b, round(d / sqrt(p.q::DOUBLE * r.q), 5) AS cosine FROM dots JOIN norms p ON p.tu_id = a JOIN norms r ON r.tu_id = b WHERE d / sqrt(p.q::DOUBLE * r.q) > {UNIT_TAU}""",
+        "entity_variants": f"""SELECT tu_id, {', '.join(f"greatest({_presence('src', k)}, {_presence('tgt', k)}) AS has_{k}" for k in KINDS)}, {', '.join(
+            f"round(CASE WHEN len(a_{k}) = 0 AND len(b_{k}) = 0 THEN 1 ELSE coalesce(len(list_intersect(a_{k}, b_{k})) / nullif(sqrt(len(a_{k})::DOUBLE * len(b_{k})), 0), 0) END, 6) AS cos_{k}" for k in ('punct', 'number'))},
+          round(coalesce(abs({_ones('src')} - {_ones('tgt')})::DOUBLE / nullif({_ones('src')} + {_ones('tgt')}, 0), 0), 6) AS allcaps_ratio, CAST(len(list_intersect({_names('src')}, {_names('tgt')})) AS INT) AS shared_names
+          FROM (SELECT tu_id, src, tgt, {', '.join(f"list_distinct({_entities(c, k)}) AS {n}_{k}" for k in ('punct', 'number') for n, c in (('a', 'src'), ('b', 'tgt')))} FROM ({line}))""",
+        "rerank_scores_all": f"""WITH {FEATURES}, {_log_ppl('src', 'en')}, {_log_ppl('tgt', 'de')}, q AS (SELECT tu_id, {PROB} AS prob FROM features), known AS (SELECT DISTINCT {_five('w')} AS gram FROM (SELECT w, unnest(range(1, len(w) - 3)) AS i FROM (SELECT {_letters('text')} AS w FROM benchmark))),
+          held AS (SELECT DISTINCT tu_id FROM (SELECT tu_id, {_five('w')} AS gram FROM (SELECT tu_id, w, unnest(range(1, len(w) - 3)) AS i FROM (SELECT tu_id, {_letters('src')} AS w FROM passed))) WHERE gram IN (SELECT gram FROM known)),
+          u AS (SELECT q.*, src, tgt, held.tu_id IS NOT NULL AS passage, greatest(src_ppl.log_ppl, tgt_ppl.log_ppl) > ln({PPL_CAP}) AS odd FROM q JOIN passed USING (tu_id) JOIN src_ppl USING (tu_id) JOIN tgt_ppl USING (tu_id) LEFT JOIN held USING (tu_id)),
+          a AS (SELECT *, CASE WHEN NOT regexp_matches(src, '\\p{{L}}') OR NOT regexp_matches(tgt, '\\p{{L}}') OR src = tgt THEN 0 ELSE prob END
+            * CASE WHEN list_sort(regexp_extract_all(src, '[0-9]+')) <> list_sort(regexp_extract_all(tgt, '[0-9]+')) THEN 0.5::DOUBLE ELSE 1 END
+            * CASE WHEN coalesce(greatest(length(src), length(tgt))::DOUBLE / nullif(least(length(src), length(tgt)), 0), 1e9) > 2 THEN 0.7::DOUBLE ELSE 1 END AS s FROM u)
+          SELECT tu_id, passage, odd, round(CASE WHEN odd THEN least(s, 0.5::DOUBLE) ELSE s END * CASE WHEN passage THEN 0.5::DOUBLE ELSE 1 END, 6) AS rank_score FROM a""",
+        "budget_shortfall": f"WITH {POOL}, b AS (" + " UNION ALL ".join(f"SELECT CAST(floor({TOTAL} / {d}) AS BIGINT) * {m} AS budget" for d, m in ((100, 1), (10, 1), (10, 100))) + f""")
+          , r AS (SELECT *, sum(words) OVER (ORDER BY score DESC, tu_id ROWS UNBOUNDED PRECEDING) AS total FROM pool)
+          SELECT budget, count(tu_id) AS units, CAST(coalesce(sum(words), 0) AS BIGINT) AS words, CAST(budget - coalesce(sum(words), 0) AS BIGINT) AS shortfall FROM b LEFT JOIN r ON total <= budget GROUP BY budget""",
+        "subset_overlap": f"""WITH {POOL}, chance AS (SELECT tu_id, round({_hash(chr(39) + 'rnd7:' + chr(39) + ' || tu_id')}::DOUBLE / 4294967296, 9) AS score, words, gold_label FROM pool), a AS ({_select(10)}), b AS ({_select(10, source='chance')})
+          SELECT round((SELECT count(*) FROM a JOIN b USING (tu_id))::DOUBLE / (SELECT count(*) FROM (SELECT tu_id FROM a UNION SELECT tu_id FROM b)), 6) AS jaccard, (SELECT count(*) FROM pool WHERE gold_label = 1) AS good,
+          (SELECT count(*) FROM a WHERE gold_label = 1) AS found_score, round((SELECT count(*) FROM a WHERE gold_label = 1)::DOUBLE / nullif((SELECT count(*) FROM pool WHERE gold_label = 1), 0), 6) AS recall_score,
+          (SELECT count(*) FROM b WHERE gold_label = 1) AS found_chance, round((SELECT count(*) FROM b WHERE gold_label = 1)::DOUBLE / nullif((SELECT count(*) FROM pool WHERE gold_label = 1), 0), 6) AS recall_chance""",
+        "langid_heldout_confusion": f"""SELECT 'function words' AS detector, lang AS truth, {confused} FROM (SELECT lang, {_detect('text')} AS pred FROM documents WHERE doc_id % 10 = 0) GROUP BY lang
+          UNION ALL SELECT 'n-grams', lang, {confused} FROM (SELECT lang, lang_pred AS pred FROM documents JOIN ({NGRAM_LANGUAGES}) USING (doc_id) WHERE held_out) GROUP BY lang""",
     }
     return sql

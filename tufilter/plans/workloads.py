@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 from tufilter.functions import alignment, entities
 from tufilter.functions.text import letter_words, word_count
 from tufilter.operators import annotate, baselines, classify, diversity, features, langid, lm, metrics, reports, rerank, rules
-from tufilter.operators.select import select_budgets, select_by_budget
+from tufilter.operators.select import budget_report, select_budgets, select_by_budget
+from tufilter.plans.pipeline import diverse, unit_vectors as vectors_of
 from tufilter.sources import fixtures
 from tufilter.sources.tables import load_table, materialize
 
@@ -27,6 +28,12 @@ def mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _mixes[key]
 
 
+def forget() -> None:
+    """Drop fixtures and models kept for the session, so that a query pays for all it needs."""
+    for kept in (_mixes, _models, _fits):
+        kept.clear()
+
+
 def _r(c, digits: int = 6):
     return F.round(c, digits)
 
@@ -85,6 +92,29 @@ def length_scores_conv(spark, sf_dir):
 # --- detectors ---
 
 
+def rule_funnel_ngram(spark, sf_dir):
+    """The funnel with the trained n-gram detector in place of function words."""
+    docs = load_table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    model = materialize(langid.train_langid(docs.filter("doc_id % 10 <> 0")), "langid")
+    units = materialize(fixtures.tu_line(spark, sf_dir), "lines")
+    ruled = rules.apply_rules(langid.with_detected(units, model), detected=True)
+    return ruled.groupBy(F.coalesce("rule_reason", F.lit("kept")).alias("reason")).agg(F.count("*").alias("units"))
+
+
+def langid_heldout_confusion(spark, sf_dir):
+    """Both detectors on the documents that the trained one has not seen."""
+    docs = load_table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    model = materialize(langid.train_langid(docs.filter("doc_id % 10 <> 0")), "langid")
+    held = docs.filter("doc_id % 10 = 0")
+    trained = held.select("doc_id", "lang").join(langid.detect_language(held, "doc_id", "text", model), "doc_id")
+    both = {"function words": held.select("lang", langid.detect_by_stopwords("text").alias("pred")), "n-grams": trained.select("lang", F.col("lang_pred").alias("pred"))}
+    out = None
+    for name, found in both.items():
+        part = langid.langid_report(found, "lang", "pred", sorted(langid.STOPWORDS)).withColumn("detector", F.lit(name))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 def langid_stopwords(spark, sf_dir):
     return load_table(spark, sf_dir, "documents").select("doc_id", langid.detect_by_stopwords("text").alias("lang_pred"))
 
@@ -127,6 +157,15 @@ def entity_cosine_pages(spark, sf_dir):
     return _cosines(fixtures.tu_page(spark, sf_dir), ["tag", "url", "email", "number"])
 
 
+def entity_variants(spark, sf_dir):
+    """One flag for either side, binary weights, 1 for two empty bags, capital words from one letter on, absolute ratios."""
+    units = fixtures.tu_line(spark, sf_dir)
+    bags = units.select("tu_id", "src", "tgt", *[entities.extract_entities(s, k).alias(f"{s}_{k}") for k in ("punct", "number") for s in ("src", "tgt")])
+    flags = [c for k in entities.KINDS for c in entities.entity_presence("src", "tgt", k, "either")]
+    cosines = [_r(entities.bag_cosine(F.col(f"src_{k}"), F.col(f"tgt_{k}"), "binary", 1.0)).alias(f"cos_{k}") for k in ("punct", "number")]
+    return bags.select("tu_id", *flags, *cosines, _r(entities.allcaps_word_ratio("src", "tgt", True, 1)).alias("allcaps_ratio"), F.size(entities.shared_names("src", "tgt")).alias("shared_names"))
+
+
 def caps_ratios(spark, sf_dir):
     units = fixtures.tu_line(spark, sf_dir)
     return units.select("tu_id", _r(entities.caps_word_ratio("src", "tgt")).alias("caps_ratio"), _r(entities.allcaps_word_ratio("src", "tgt")).alias("allcaps_ratio"))
@@ -169,7 +208,7 @@ def ngram_counts(spark, sf_dir):
     return lm.ngram_counts(_sentences(spark, sf_dir, "de"), 2)
 
 
-def _bigram(spark, sf_dir, lang, modified=False, order=2):
+def _ngram_model(spark, sf_dir, lang, modified=False, order=2):
     key = (spark.sparkContext.applicationId, sf_dir, lang, modified, order)
     if key not in _models:
         _models[key] = lm.train_kn(lm.ngram_counts(_sentences(spark, sf_dir, lang), order), order, modified=modified, tag=f"kn-{lang}")
@@ -180,17 +219,17 @@ _models: dict = {}
 
 
 def kn_bigram_model(spark, sf_dir):
-    return _bigram(spark, sf_dir, "de").probs[1].select("ctx", "word", _r("p", 9).alias("p"))
+    return _ngram_model(spark, sf_dir, "de").probs[1].select("ctx", "word", _r("p", 9).alias("p"))
 
 
 def kn_modified_trigram_model(spark, sf_dir):
-    return _bigram(spark, sf_dir, "de", True, 3).probs[2].select("ctx", "word", _r("p", 9).alias("p"))
+    return _ngram_model(spark, sf_dir, "de", True, 3).probs[2].select("ctx", "word", _r("p", 9).alias("p"))
 
 
 def perplexity_lines(spark, sf_dir):
     """Perplexity of the target side of the noisy corpus under the bigram model."""
     units = fixtures.tu_line(spark, sf_dir).select("tu_id", "tgt")
-    found = lm.perplexity(units, ["tu_id"], _bigram(spark, sf_dir, "de"), c="tgt")
+    found = lm.perplexity(units, ["tu_id"], _ngram_model(spark, sf_dir, "de"), c="tgt")
     return found.select("tu_id", "n_tokens", _r("log10_prob", 4).alias("log10_prob"))
 
 
@@ -198,8 +237,8 @@ def perplexity_baselines(spark, sf_dir):
     """Corpus perplexity of the German sentences under each estimator (add-k and backoff are baselines)."""
     text = _sentences(spark, sf_dir, "de")
     counts = lm.ngram_counts(text, 2)
-    models = {"add_k": lm.train_addk(counts, 2), "kneser_ney": _bigram(spark, sf_dir, "de"), "kneser_ney_modified": _bigram(spark, sf_dir, "de", True), "stupid_backoff": lm.train_backoff(counts, 2)}
-    parts = [lm.token_probabilities(text, ["doc_id", "line"], m).agg(F.lit(n).alias("model"), F.sum("n").cast("bigint").alias("n_tokens"), F.pow(F.lit(10.0), -F.sum(F.col("n") * F.log10("p")) / F.sum("n")).alias("ppl")) for n, m in models.items()]
+    models = {"add_k": lm.train_addk(counts, 2), "kneser_ney": _ngram_model(spark, sf_dir, "de"), "kneser_ney_modified": _ngram_model(spark, sf_dir, "de", True), "stupid_backoff": lm.train_backoff(counts, 2)}
+    parts = [lm.token_probabilities(text, ["doc_id", "line"], m).agg(F.lit(n).alias("model"), F.sum("n").cast("bigint").alias("n_tokens"), _r(F.pow(F.lit(10.0), -F.sum(F.col("n") * F.log10("p")) / F.sum("n")), 4).alias("ppl")) for n, m in models.items()]
     out = parts[0]
     for p in parts[1:]:
         out = out.unionByName(p)
@@ -213,12 +252,18 @@ def passed_mix(spark, sf_dir):
     return rules.survivors(mix(spark, sf_dir))
 
 
+def drawn_mix(spark, sf_dir):
+    """The training draw: 1,700 of the passed units, or half of them where there are fewer than 3,400."""
+    passed = passed_mix(spark, sf_dir)
+    return annotate.draw_training(passed, annotate.draw_size(passed.count()))
+
+
 def training_draw(spark, sf_dir):
-    return annotate.draw_training(passed_mix(spark, sf_dir)).select("tu_id")
+    return drawn_mix(spark, sf_dir).select("tu_id")
 
 
 def auto_labels(spark, sf_dir):
-    return annotate.auto_label(annotate.draw_training(passed_mix(spark, sf_dir))).select("tu_id", "gold_label", "auto_label")
+    return annotate.auto_label(drawn_mix(spark, sf_dir)).select("tu_id", "gold_label", "auto_label")
 
 
 def feature_matrix(spark, sf_dir):
@@ -229,24 +274,28 @@ def feature_matrix(spark, sf_dir):
 
 def _full(spark, sf_dir, units):
     config = features.FeatureConfig(groups=("presence", "alignment", "fluency"))
-    return features.assemble_features(units, config, _bigram(spark, sf_dir, "en"), _bigram(spark, sf_dir, "de")), features.feature_names(config)
+    models = [_ngram_model(spark, sf_dir, lang, True, 3) for lang in ("en", "de")]  # modified discounts, trigrams
+    return features.assemble_features(units, config, *models), features.feature_names(config)
 
 
 def feature_matrix_full(spark, sf_dir):
-    return _full(spark, sf_dir, passed_mix(spark, sf_dir))[0]
+    found, names = _full(spark, sf_dir, passed_mix(spark, sf_dir))
+    return found.select("tu_id", *[_r(n).alias(n) for n in names])
 
 
 _fits: dict = {}
 
 
 def _trained(spark, sf_dir):
-    """All features of the passed units (with the text columns at hand through tu_id), and the model fitted on the draw."""
+    """All features of the passed units (with the text columns at hand through tu_id), the model fitted on the draw, and
+    the features of the units outside the draw, on which the model is evaluated."""
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _fits:
         matrix, names = _full(spark, sf_dir, passed_mix(spark, sf_dir))
         matrix = materialize(matrix, "features")
-        sample = annotate.auto_label(annotate.draw_training(matrix))
-        _fits[key] = (matrix, names, classify.train_classifier(sample, names))
+        drawn = materialize(annotate.draw_training(matrix, annotate.draw_size(matrix.count())), "drawn")
+        other = matrix.join(drawn.select("tu_id"), "tu_id", "left_anti")
+        _fits[key] = (matrix, names, classify.train_classifier(annotate.auto_label(drawn), names), drawn, other)
     return _fits[key]
 
 
@@ -255,21 +304,22 @@ def lr_train(spark, sf_dir):
 
 
 def lr_scores(spark, sf_dir):
-    matrix, _, model = _trained(spark, sf_dir)
+    matrix, _, model, _, _ = _trained(spark, sf_dir)
     return classify.score_units(matrix, model).select("tu_id", "gold_label", "prob")
 
 
 def lr_ablations(spark, sf_dir):
-    """Area under the ROC curve against planted truth for feature groups; the label-defining score in and out."""
-    matrix, names, _ = _trained(spark, sf_dir)
-    sample = materialize(annotate.auto_label(annotate.draw_training(matrix)), "sample")
+    """Area under the ROC curve against planted truth, outside the draw, for feature groups; the label-defining score in
+    and out."""
+    _, names, _, drawn, other = _trained(spark, sf_dir)
+    sample = annotate.auto_label(drawn)
     groups = {
         "all": names, "without align_score": [n for n in names if n != "align_score"], "without lang_match": [n for n in names if n != "lang_match"],
         "presence": features.feature_names(features.FeatureConfig(groups=("presence",))), "alignment": features.feature_names(features.FeatureConfig(groups=("alignment",))), "fluency": ["log_ppl_src", "log_ppl_tgt"],
     }
     out = None
     for name, cols in groups.items():
-        scored = classify.score_units(matrix, classify.train_classifier(sample, cols))
+        scored = classify.score_units(other, classify.train_classifier(sample, cols))
         row = metrics.score_quality(scored, "gold_label", "prob").select(F.lit(name).alias("features"), "auc", "brier", "correlation")
         out = row if out is None else out.unionByName(row)
     return out
@@ -295,7 +345,14 @@ def lr_gradient_fixed(spark, sf_dir):
 
 
 def annotator_confusion(spark, sf_dir):
-    return metrics.confusion(annotate.auto_label(passed_mix(spark, sf_dir)), "gold_label", "auto_label")
+    """Automatic against planted labels on the training draw."""
+    return metrics.confusion(annotate.auto_label(drawn_mix(spark, sf_dir)), "gold_label", "auto_label")
+
+
+def annotator_class_share(spark, sf_dir):
+    drawn = annotate.auto_label(drawn_mix(spark, sf_dir))
+    parts = [metrics.class_share(drawn, c).select(F.lit(c).alias("label"), F.col(c).alias("value"), "n") for c in ("gold_label", "auto_label")]
+    return parts[0].unionByName(parts[1])
 
 
 def annotator_measures(spark, sf_dir):
@@ -307,7 +364,7 @@ THRESHOLDS = [round(0.05 * i, 2) for i in range(1, 20)]
 
 
 def annotator_sweep(spark, sf_dir):
-    cells = annotate.annotator_sweep(passed_mix(spark, sf_dir), THRESHOLDS)
+    cells = annotate.annotator_sweep(drawn_mix(spark, sf_dir), THRESHOLDS)
     found = metrics.binary_measures(cells, ["threshold", "tp", "fp", "tn", "fn"])
     return found.select("threshold", "tp", "fp", "tn", "fn", _r("f1_pos").alias("f1_pos"), _r("f1_neg").alias("f1_neg"), _r("balanced_accuracy").alias("balanced_accuracy"))
 
@@ -323,13 +380,15 @@ def doc_gold_measures(spark, sf_dir):
 
 # fixed values: measures printed for the annotator, by class
 PUBLISHED = [("negative", 0.63, 0.86, 0.73), ("positive", 0.93, 0.81, 0.87)]
+PUBLISHED_BALANCED = 0.83
 
 
 def published_measures_check(spark, sf_dir):
-    """The printed F1 values follow from the printed precision and recall; the mean recall is within rounding of 0.83."""
-    rows = spark.createDataFrame(PUBLISHED, "class string, p double, r double, f1 double")
-    own = F.lit(2.0) * F.col("p") * F.col("r") / (F.col("p") + F.col("r"))
-    return rows.select("class", _r(own, 3).alias("f1_computed"), F.col("f1").alias("f1_printed"), (F.abs(own - F.col("f1")) < 0.0051).alias("agrees"))
+    """The printed F1 values follow from the printed precision and recall, and the balanced accuracy from both recalls."""
+    rows = spark.createDataFrame([(f"f1 {c}", p, r, f) for c, p, r, f in PUBLISHED], "measure string, p double, r double, printed double")
+    f1 = rows.select("measure", (F.lit(2.0) * F.col("p") * F.col("r") / (F.col("p") + F.col("r"))).alias("own"), "printed")
+    balanced = rows.agg(F.avg("r").alias("own")).select(F.lit("balanced accuracy").alias("measure"), "own", F.lit(PUBLISHED_BALANCED).alias("printed"))
+    return f1.unionByName(balanced).select("measure", _r("own", 3).alias("computed"), "printed", (F.abs(F.col("own") - F.col("printed")) < 0.0051).alias("agrees"))
 
 
 # --- re-ranking, selection, diversity ---
@@ -345,12 +404,45 @@ def rerank_scores(spark, sf_dir):
     return rerank.rerank(_fixed_scored(spark, sf_dir)).select("tu_id", _r("prob").alias("prob"), _r("rank_score").alias("rank_score"))
 
 
+def rerank_scores_all(spark, sf_dir):
+    """All of our rules: also a cap by perplexity and the penalty for units that hold a known passage."""
+    units = _fixed_scored(spark, sf_dir)
+    for side, lang in (("src", "en"), ("tgt", "de")):
+        ppl = lm.perplexity(units.select("tu_id", side), ["tu_id"], _ngram_model(spark, sf_dir, lang, True, 3), c=side)
+        units = units.join(ppl.select("tu_id", F.col("ppl").alias(f"ppl_{side}")), "tu_id", "left")
+    known = metrics.windows_of(load_table(spark, sf_dir, "benchmark"), [], "text", 5).distinct()
+    hit = metrics.windows_of(units, ["tu_id"], "src", 5).join(known, "gram", "left_semi").select("tu_id").distinct().withColumn("passage", F.lit(True))
+    flagged = units.join(hit, "tu_id", "left").withColumn("passage", F.coalesce("passage", F.lit(False)))
+    rules_ = rerank.default_rerank_rules(PPL_CAP, "passage")
+    return rerank.rerank(flagged, rules_).select("tu_id", "passage", (F.greatest("ppl_src", "ppl_tgt") > PPL_CAP).alias("odd"), _r("rank_score").alias("rank_score"))
+
+
+PPL_CAP = 400.0
+
+
 def _budgeted(spark, sf_dir):
     """Passed units ranked by the stand-in score, with the two budgets: 1 % and 10 % of all source words."""
     units = mix(spark, sf_dir)
     total = units.agg(F.sum(word_count("src"))).first()[0] or 0
     ranked = rules.apply_rules(units).filter("passed").select("tu_id", "gold_label", _r("align_score").alias("score"), F.col("src_words").cast("bigint").alias("words"))
-    return ranked, int(total // 100), int(total // 10)
+    return materialize(ranked, "ranked"), int(total // 100), int(total // 10)
+
+
+def budget_shortfall(spark, sf_dir):
+    """How much of the two budgets, and of one beyond all words, the subsets fill."""
+    ranked, small, large = _budgeted(spark, sf_dir)
+    return budget_report(ranked, [small, large, 100 * large])
+
+
+def subset_overlap(spark, sf_dir):
+    """Subsets of the large budget by two rankings: their Jaccard similarity, and how much of the good units each has."""
+    ranked, _, large = _budgeted(spark, sf_dir)
+    truth = ranked.filter("gold_label = 1")
+    by_score = materialize(select_by_budget(ranked, large), "by-score")
+    by_chance = materialize(select_by_budget(ranked.withColumn("score", _r(baselines.rank_random(), 9)), large), "by-chance")
+    jaccard = metrics.subset_jaccard(by_score, by_chance).select(_r("jaccard").alias("jaccard"))
+    recalls = [metrics.subset_recall(x, truth).select("good", F.col("found").alias(f"found_{n}"), _r("recall").alias(f"recall_{n}")) for n, x in (("score", by_score), ("chance", by_chance))]
+    return jaccard.crossJoin(recalls[0]).crossJoin(recalls[1].drop("good"))  # one row each
 
 
 def select_small(spark, sf_dir):
@@ -402,6 +494,45 @@ def diversity_lsh_recall(spark, sf_dir):
     return both.withColumn("tau", level).filter("cosine > tau").groupBy("tau").agg(F.count("*").alias("pairs"), F.count("hit").alias("found"), (F.count("hit") / F.count("*")).alias("recall"))
 
 
+UNIT_TAU = 0.9
+
+
+def unit_vectors(spark, sf_dir):
+    """Vectors of the passed units: words, slots in use, and two sums over them."""
+    vec = vectors_of(passed_mix(spark, sf_dir))
+    total = lambda f: F.aggregate("vec", F.lit(0.0), lambda acc, x: acc + f(x)).cast("bigint")
+    placed = F.aggregate(F.transform("vec", lambda x, i: x * i), F.lit(0.0), lambda acc, x: acc + x).cast("bigint")
+    return vec.select("tu_id", total(lambda x: x).alias("words"), F.size(F.filter("vec", lambda x: x > 0)).alias("slots"), total(lambda x: x * x).alias("squares"), placed.alias("placed"))
+
+
+def unit_close_pairs(spark, sf_dir):
+    """Passed units whose vectors have a cosine above the threshold."""
+    pairs = diversity.close_pairs_lsh(vectors_of(passed_mix(spark, sf_dir)), UNIT_TAU, "tu_id", "vec", recall=0.9999)
+    return pairs.select("a", "b", _r("cosine", 5).alias("cosine"))
+
+
+def diverse_selection(spark, sf_dir):
+    """Passed units that stay after the greedy walk by our re-ranked fixed score, and those of them within 10 % of words."""
+    ranked = materialize(rerank.rerank(_fixed_scored(spark, sf_dir)).withColumn("rank_score", _r("rank_score", 9)), "ranked")
+    kept = materialize(diverse(ranked, UNIT_TAU), "kept")
+    total = int(mix(spark, sf_dir).agg(F.sum(word_count("src"))).first()[0] or 0)
+    chosen = select_by_budget(kept, total // 10, "rank_score").select("tu_id", F.lit(1).alias("selected"))
+    return kept.select("tu_id", "rank_score").join(chosen, "tu_id", "left").na.fill(0, ["selected"])
+
+
+def unit_nearest_cosine(spark, sf_dir):
+    """Nearest-neighbour cosine among the units of the large budget, before and after the diversity step."""
+    ranked, _, large = _budgeted(spark, sf_dir)
+    text = mix(spark, sf_dir).select("tu_id", "src", "tgt").join(ranked, "tu_id").withColumnRenamed("score", "rank_score")
+    out = None
+    for name, pool in (("all", text), ("diverse", diverse(materialize(text, "pool"), UNIT_TAU))):
+        chosen = materialize(select_by_budget(pool, large, "rank_score"), "chosen")
+        pairs = diversity.close_pairs_lsh(vectors_of(chosen), 0.8, "tu_id", "vec")
+        row = diversity.nearest_cosine(pairs, chosen.count()).withColumn("pool", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return out.select("pool", "with_close", _r("mean_nearest_cosine", 4).alias("mean_nearest_cosine"), _r("share_with_close", 4).alias("share_with_close"))
+
+
 def deduped_units(spark, sf_dir):
     return diversity.dedupe_pairs(mix(spark, sf_dir)).select("tu_id")
 
@@ -449,18 +580,19 @@ def baseline_purity(spark, sf_dir):
 
 
 def model_purity(spark, sf_dir):
-    """Purity of subsets of 1 % and 10 % of all source words ranked by probability, by re-ranked probability, by
-    perplexity, and re-ranked with near-identical units removed."""
-    matrix, _, model = _trained(spark, sf_dir)
-    units = mix(spark, sf_dir)
-    total = int(units.agg(F.sum(word_count("src"))).first()[0] or 0)
-    scored = classify.score_units(matrix, model).select("tu_id", "prob", "log_ppl_src", "log_ppl_tgt")
-    text = units.join(scored, "tu_id").withColumn("words", word_count("src").cast("bigint")).withColumn("passed", F.lit(True))
-    ranked = materialize(rerank.rerank(text).select("tu_id", "src", "tgt", "gold_label", "words", "prob", "rank_score", baselines.rank_perplexity().alias("ppl_score")), "model-ranked")
-    distinct = materialize(diversity.dedupe_pairs(ranked), "distinct")
-    ways = {"perplexity": (ranked, "ppl_score"), "probability": (ranked, "prob"), "reranked": (ranked, "rank_score"), "reranked distinct": (distinct, "rank_score")}
+    """Purity of subsets of 1 % and 10 % of the source words of units outside the draw, ranked by probability, by
+    re-ranked probability, by perplexity, and re-ranked without equal or too close units."""
+    _, _, model, _, other = _trained(spark, sf_dir)
+    scored = classify.score_units(other, model).select("tu_id", "prob", "log_ppl_src", "log_ppl_tgt")
+    text = mix(spark, sf_dir).join(scored, "tu_id").withColumn("words", word_count("src").cast("bigint")).withColumn("passed", F.lit(True))
+    ranked = rerank.rerank(text).select("tu_id", "src", "tgt", "gold_label", "words", "rank_score", baselines.rank_probability().alias("prob"), baselines.rank_perplexity().alias("ppl_score"))
+    ranked = materialize(ranked, "model-ranked")
+    total = int(ranked.agg(F.sum("words")).first()[0] or 0)
+    ways = {"perplexity": (ranked, "ppl_score"), "probability": (ranked, "prob"), "reranked": (ranked, "rank_score")}
+    ways |= {"reranked distinct": (diverse(ranked, None), "rank_score"), "reranked diverse": (diverse(ranked, UNIT_TAU), "rank_score")}
     out = None
     for name, (df, score) in ways.items():
+        df = materialize(df, "way")
         for share in (100, 10):
             row = metrics.purity(select_by_budget(df, total // share, score)).select(F.lit(name).alias("method"), F.lit(100 // share).alias("percent"), "units", "good", "purity")
             out = row if out is None else out.unionByName(row)
@@ -468,14 +600,14 @@ def model_purity(spark, sf_dir):
 
 
 def probability_quality(spark, sf_dir):
-    """How well the probability ranks planted truth: ROC area, Brier score, correlation."""
-    matrix, _, model = _trained(spark, sf_dir)
-    return metrics.score_quality(classify.score_units(matrix, model), "gold_label", "prob")
+    """How well the probability ranks planted truth outside the draw: ROC area, Brier score, correlation."""
+    _, _, model, _, other = _trained(spark, sf_dir)
+    return metrics.score_quality(classify.score_units(other, model), "gold_label", "prob")
 
 
 def probability_calibration(spark, sf_dir):
-    matrix, _, model = _trained(spark, sf_dir)
-    return metrics.calibration(classify.score_units(matrix, model), "gold_label", "prob")
+    _, _, model, _, other = _trained(spark, sf_dir)
+    return metrics.calibration(classify.score_units(other, model), "gold_label", "prob")
 
 
 def subset_heldout_perplexity(spark, sf_dir):
@@ -545,11 +677,11 @@ def stream_windowed_acceptance(spark, sf_dir):
 
 NAMES = [
     "tu_line_build", "rule_funnel", "rule_scores", "rule_reason_rollup", "rule_ablation", "length_scores_line", "length_scores_doc", "length_scores_conv",
-    "langid_stopwords", "langid_ngram", "langid_confusion", "entity_presence_docs", "entity_presence_pages", "entity_cosine_lines", "entity_cosine_pages", "caps_ratios",
+    "rule_funnel_ngram", "langid_stopwords", "langid_ngram", "langid_confusion", "langid_heldout_confusion", "entity_presence_docs", "entity_presence_pages", "entity_cosine_lines", "entity_cosine_pages", "caps_ratios", "entity_variants",
     "rank_lexicon", "planted_units", "surrogate_align_scores", "learned_lexicon", "lm_corpus_stats", "ngram_counts", "kn_bigram_model", "kn_modified_trigram_model",
     "perplexity_lines", "perplexity_baselines", "training_draw", "auto_labels", "feature_matrix", "feature_matrix_full", "lr_train", "lr_scores", "lr_ablations",
-    "lr_score_fixed", "lr_gradient_fixed", "annotator_confusion", "annotator_measures", "annotator_sweep", "doc_gold_measures", "published_measures_check",
-    "rerank_scores", "select_small", "select_large", "select_cross", "subset_nesting", "diversity_pairs_exact", "diversity_selected", "diversity_lsh_recall", "deduped_units",
+    "lr_score_fixed", "lr_gradient_fixed", "annotator_confusion", "annotator_measures", "annotator_class_share", "annotator_sweep", "doc_gold_measures", "published_measures_check",
+    "rerank_scores", "rerank_scores_all", "budget_shortfall", "subset_overlap", "unit_vectors", "unit_close_pairs", "diverse_selection", "unit_nearest_cosine", "select_small", "select_large", "select_cross", "subset_nesting", "diversity_pairs_exact", "diversity_selected", "diversity_lsh_recall", "deduped_units",
     "known_passage_share", "one_sided_units", "baseline_rankings", "baseline_purity", "model_purity", "probability_quality", "probability_calibration",
     "subset_heldout_perplexity", "subset_diversity", "bleu_by_noise", "source_report", "length_score_histogram", "best_units_per_document", "pipeline_end_to_end", "stream_rule_scores", "stream_windowed_acceptance",
 ]

@@ -19,7 +19,7 @@ UNIT = (
     .add("tu_id", "long").add("src", "string").add("tgt", "string").add("src_lang", "string").add("tgt_lang", "string").add("align_score", "double")
     .add("origin", T.StructType().add("src_doc", "long").add("tgt_doc", "long").add("line", "integer")).add("gold_label", "integer")
 )
-LINES_PER_DOC = 100_000  #: unit ids are document id times this plus the line
+LINES_PER_DOC = 10_000_000  #: unit ids are document id times this plus the line
 NOISE_LEVELS = [0, 5, 10, 20, 40]  #: percent of replaced words
 BLEND = (0.7, 0.2, 0.1)  #: weights of word overlap, length agreement and number agreement
 
@@ -98,25 +98,31 @@ def rank_lexicon(docs: DataFrame, src_lang: str = "en", tgt_lang: str = "de") ->
     """(r, src_word, tgt_word): words of equal frequency rank, ties by word. Ranks come from bucket offsets."""
     words = docs.filter(F.col("lang").isin(src_lang, tgt_lang)).select("lang", F.explode(letter_words("text")).alias("word"))
     counted = words.groupBy("lang", "word").agg(F.count("*").alias("n"))
-    ranked = ordinal(counted, ["-n", "word"], [-F.col("n"), F.substring("word", 1, 1)], "r", within=["lang"])
+    ranked = ordinal(counted, ["-n", "word"], [-F.col("n"), F.substring("word", 1, 3)], "r", within=["lang"])
     side = lambda lang, name: ranked.filter(F.col("lang") == lang).select("r", F.col("word").alias(name))
     return side(src_lang, "src_word").join(side(tgt_lang, "tgt_word"), "r")
 
 
-def learn_lexicon(units: DataFrame, min_count: int = 3, max_tokens: int = 60) -> DataFrame:
+def learn_lexicon(units: DataFrame, min_count: int = 3, salts: int = 8) -> DataFrame:
     """(src_word, tgt_word, n): for each source word the target word it most often shares a unit with.
 
-    Learned from units whose lengths agree closely; units with more than ``max_tokens`` distinct words on a side are
-    left out of learning, so a unit gives a bounded number of pairs.
+    Learned from units whose lengths agree closely. Words of fewer than ``min_count`` units cannot be in a pair of that
+    many and go first; the pairs of a unit are dealt to ``salts`` groups by target word, so a long unit is split.
     """
     from tufilter.functions.alignment import length_score
 
-    close = units.filter(F.abs(length_score("src", "tgt")) <= 1.0).select(F.array_distinct(letter_words("src")).alias("s"), F.array_distinct(letter_words("tgt")).alias("t"))
-    close = close.filter((F.size("s") <= max_tokens) & (F.size("t") <= max_tokens))
-    pairs = close.select(F.explode("s").alias("src_word"), "t").select("src_word", F.explode("t").alias("tgt_word"))
-    counted = pairs.groupBy("src_word", "tgt_word").agg(F.count("*").alias("n")).filter(F.col("n") >= min_count)
+    close = units.filter(F.abs(length_score("src", "tgt")) <= 1.0)
+
+    def side(c: str, word: str) -> DataFrame:
+        words = close.select("tu_id", F.explode(F.array_distinct(letter_words(c))).alias(word))
+        often = words.groupBy(word).agg(F.count("*").alias("_n")).filter(F.col("_n") >= min_count)
+        return words.join(often.select(word), word, "left_semi")
+
+    src = side("src", "src_word").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    tgt = side("tgt", "tgt_word").withColumn("salt", F.pmod(F.xxhash64("tgt_word"), F.lit(salts)).cast("int"))
+    counted = src.join(tgt, ["tu_id", "salt"]).groupBy("src_word", "tgt_word").agg(F.count("*").alias("n")).filter(F.col("n") >= min_count)
     total = counted.groupBy("tgt_word").agg(F.sum("n").alias("all"))
-    rated = counted.join(total, "tgt_word").withColumn("dice", F.col("n") / F.sqrt(F.col("all")))
+    rated = counted.join(total, "tgt_word").withColumn("dice", F.round(F.col("n") / F.sqrt(F.col("all")), 9))
     best = rated.groupBy("src_word").agg(F.max(F.struct("dice", "n", "tgt_word")).alias("b"))
     return best.select("src_word", F.col("b.tgt_word").alias("tgt_word"), F.col("b.n").alias("n"))
 
@@ -145,15 +151,31 @@ def planted(docs: DataFrame, lexicon: DataFrame) -> DataFrame:
     return de.join(sides, ["doc_id", "line"])
 
 
+BROADCAST_WORDS = 1_000_000  #: words of a lexicon that are broadcast, at most
+
+
+def with_partners(words: DataFrame, lexicon: DataFrame) -> DataFrame:
+    """``words`` (with src_word) joined with the lexicon's tgt_word. The lexicon is broadcast if it is small enough; of a
+    larger one the words that are frequent in ``words`` are, so no frequent word is one key of a shuffle."""
+    pairs = lexicon.select("src_word", "tgt_word")
+    if pairs.count() <= BROADCAST_WORDS:
+        return words.join(F.broadcast(pairs), "src_word")
+    top = words.groupBy("src_word").agg(F.sum("a").alias("_n")).orderBy(F.desc("_n"), "src_word").limit(BROADCAST_WORDS // 10)
+    hot = materialize(pairs.join(top.select("src_word"), "src_word"), "hot-words")
+    rest = words.join(F.broadcast(hot.select("src_word").distinct()), "src_word", "left_anti").join(pairs, "src_word")
+    return words.join(F.broadcast(hot), "src_word").unionByName(rest)
+
+
 def overlap_parts(units: DataFrame, lexicon: DataFrame) -> DataFrame:
-    """(tu_id, n_src, n_tgt, src_known, tgt_known): letter words of each side and how many have a partner opposite."""
-    both = units.select("tu_id", letter_words("src").alias("s"), letter_words("tgt").alias("t"))
-    to_tgt = both.select("tu_id", F.explode("s").alias("src_word")).join(lexicon.select("src_word", "tgt_word"), "src_word").groupBy("tu_id").agg(F.collect_list("tgt_word").alias("from_src"))
-    to_src = both.select("tu_id", F.explode("t").alias("tgt_word")).join(lexicon.select("src_word", "tgt_word"), "tgt_word").groupBy("tu_id").agg(F.collect_list("src_word").alias("from_tgt"))
-    known = lambda mapped, side: F.size(F.filter(F.coalesce(F.col(mapped), F.array().cast("array<string>")), lambda w: F.array_contains(F.col(side), w)))
-    return both.join(to_tgt, "tu_id", "left").join(to_src, "tu_id", "left").select(
-        "tu_id", F.size("s").alias("n_src"), F.size("t").alias("n_tgt"), known("from_src", "t").alias("src_known"), known("from_tgt", "s").alias("tgt_known")
-    )
+    """(tu_id, n_src, n_tgt, src_known, tgt_known): letter words of each side and how many have a partner opposite.
+
+    A unit's distinct words are counted first; partners are found by an equi join on unit and word.
+    """
+    side = lambda c, word, n: units.select("tu_id", F.explode(letter_words(c)).alias(word)).groupBy("tu_id", word).agg(F.count("*").alias(n))
+    met = with_partners(side("src", "src_word", "a"), lexicon).join(side("tgt", "tgt_word", "b"), ["tu_id", "tgt_word"])
+    known = met.groupBy("tu_id").agg(F.sum("a").alias("src_known"), F.sum("b").alias("tgt_known"))
+    sizes = units.select("tu_id", F.size(letter_words("src")).alias("n_src"), F.size(letter_words("tgt")).alias("n_tgt"))
+    return sizes.join(known, "tu_id", "left").na.fill(0, ["src_known", "tgt_known"])
 
 
 def surrogate_align_score(units: DataFrame, lexicon: DataFrame, weights: tuple[float, float, float] = BLEND) -> DataFrame:
