@@ -6,9 +6,11 @@ the one with the largest id is the response, the others are revisits that refer
 Every payload is verified against its digest when the archive is read; a mismatch stops the job.
 
 Everything is built-in expressions and equi joins. Digests are computed in the scan; only ids, digests and lengths are
-shuffled to find the owner of each payload; payload bytes are shuffled once and not sorted, for the hash join with the
-owners that selects the rows to store. A payload shared by very many records is one digest with one partial aggregate
-per task.
+shuffled to find the owner of each payload. Rows that are certainly owners, because no revisit's id falls into their hash
+bucket (a bounded table), are stored as they are read; the others are shuffled once and not sorted, for the hash join with
+the owners. Reading rebuilds each record by a hash join of response headers with payloads and parses the rebuilt bytes; a
+revisit's record is its headers. A payload shared by very many records is one digest with one partial aggregate per
+task.
 
 Nulls and edge cases: a null text is an empty payload; a null url gives a header without a target; a null id yields a
 record without an id line, and is the owner of a payload only if no record with an id has it (all records without an id
@@ -31,6 +33,7 @@ CRLF = "\r\n"
 # fixed values: digits of base 32 as `conv` writes them, and the RFC 4648 alphabet
 CONV32 = "0123456789ABCDEFGHIJKLMNOPQRSTUV"
 RFC32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
+PICK = 1 << 18  #: hash buckets of ids by which rows that are certainly owners are known
 REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
@@ -107,46 +110,65 @@ def write_archive(pages: DataFrame, record_id: str = "page_id", uri: str = "url"
     headers_path, payloads_path = f"{root}/headers", f"{root}/payloads"
     shared.withColumn("http_header", http).select(header.alias("record_header"), "http_header", "digest").write.option("compression", "zstd").parquet(headers_path)
 
+    bucket = F.pmod(F.xxhash64("id"), F.lit(PICK)).cast("int")
+    doubtful = shared.filter(~F.col("id").eqNullSafe(F.col("owner"))).select(bucket.alias("bucket"))
+    doubtful = doubtful.unionByName(owners.filter("n > 1").select(F.pmod(F.xxhash64("owner"), F.lit(PICK)).cast("int").alias("bucket")))
+    doubtful = F.broadcast(materialize(doubtful.distinct(), "buckets"))  # at most PICK numbers
+    placed = keyed.withColumn("bucket", bucket)
+
     def stored(chosen: DataFrame) -> DataFrame:
         chosen = chosen.select(F.col("digest").alias("d"), "owner").hint("shuffle_hash")
-        return keyed.join(chosen, (F.col("digest") == F.col("d")) & F.col("id").eqNullSafe(F.col("owner")), "left_semi")
+        return placed.join(doubtful, "bucket", "left_semi").join(chosen, (F.col("digest") == F.col("d")) & F.col("id").eqNullSafe(F.col("owner")), "left_semi")
 
-    once = stored(owners.filter("n = 1")).select("digest", "payload")
+    once = placed.join(doubtful, "bucket", "left_anti").select("digest", "payload").unionByName(stored(owners.filter("n = 1")).select("digest", "payload"))
     if owners.filter("n > 1").take(1):
         once = once.unionByName(stored(owners.filter("n > 1")).dropDuplicates(["digest"]).select("digest", "payload"))
     once.write.option("compression", "zstd").parquet(payloads_path)
     return Archive(spark, headers_path, payloads_path)
 
 
-def _field(name: str) -> Column:
-    """A field's value in a record header, null if the header lacks it."""
-    value = F.regexp_extract("record_header", rf"\r\n{name}: ([^\r\n]*)\r\n", 1)
+def reconstruct(archive: Archive) -> DataFrame:
+    """(record_header, record): the exact bytes of every record, payload included for responses, without the end mark.
+
+    Headers of responses meet the verified payloads in a hash join, which builds on the narrow side.
+    """
+    is_response = F.col("record_header").contains(f"{CRLF}WARC-Type: response{CRLF}")
+    headers = archive.headers()
+    head = F.concat(F.encode("record_header", "UTF-8"), F.encode("http_header", "UTF-8"))
+    full = archive.payloads().join(headers.filter(is_response).hint("shuffle_hash"), "digest")
+    bare = headers.filter(~is_response)
+    return full.select("record_header", F.concat(head, F.col("payload")).alias("record")).unionByName(bare.select("record_header", head.alias("record")))
+
+
+def _field(of: Column, name: str) -> Column:
+    """A field's value in a header that ends with a line end, null if the header lacks it."""
+    value = F.regexp_extract(of, rf"\r\n{name}: ([^\r\n]*)\r\n", 1)
     return F.when(value != "", value)
 
 
 def read_records(archive: Archive) -> DataFrame:
-    """Facts of every record, from its header and from the verified payload that the join finds for it.
+    """Facts of every record, parsed from its rebuilt bytes.
 
-    Columns: record_id, uri, record_type, refers_to, payload_digest, payload_bytes, digest. The payload's length and
-    SHA-1 are taken from the stored bytes before the join, so the join moves no payloads.
+    Columns: record_id, uri, record_type, refers_to, payload_digest, payload_bytes. A response's digest and length are
+    those of the bytes that follow its headers, and must agree with what the headers say; a revisit has no payload of its
+    own, its headers tell the digest and length of the response's.
     """
-    facts = archive.payloads().select("digest", F.octet_length("payload").cast("long").alias("payload_bytes"), base32_sha1(F.col("payload")).alias("payload_digest"))
-    number = lambda name: F.regexp_extract(_field(name), r"<urn:page:(-?[0-9]+)>", 1)
+    blank = CRLF + CRLF
+    text = F.decode("record", "UTF-8")
+    record = reconstruct(archive).select(text.alias("text")).withColumn("head", F.concat(F.substring_index("text", blank, 1), F.lit(CRLF)))
+    record = record.withColumn("block", F.expr("substr(text, length(head) + 3)")).withColumn("http", F.concat(F.substring_index("block", blank, 1), F.lit(CRLF)))
+    body = F.encode(F.expr("substr(block, length(http) + 3)"), "UTF-8")
+    number = lambda name: F.regexp_extract(_field(F.col("head"), name), r"<urn:page:(-?[0-9]+)>", 1)
     as_id = lambda name: F.when(number(name) != "", number(name)).cast("long")
-    parsed = archive.headers().select(
-        as_id("WARC-Record-ID").alias("record_id"), _field("WARC-Target-URI").alias("uri"), _field("WARC-Type").alias("record_type"), as_id("WARC-Refers-To").alias("refers_to"),
-        F.regexp_extract(_field("WARC-Payload-Digest"), "sha1:([A-Z2-7]+)", 1).alias("said_digest"), "digest",
+    kind = _field(F.col("head"), "WARC-Type")
+    parsed = record.select(
+        as_id("WARC-Record-ID").alias("record_id"), _field(F.col("head"), "WARC-Target-URI").alias("uri"), kind.alias("record_type"), as_id("WARC-Refers-To").alias("refers_to"),
+        F.regexp_extract(_field(F.col("head"), "WARC-Payload-Digest"), "sha1:([A-Z2-7]+)", 1).alias("said_digest"), _field(F.col("http"), "Content-Length").cast("long").alias("said_bytes"),
+        F.when(kind == "response", F.struct(base32_sha1(body).alias("digest"), F.octet_length(body).cast("long").alias("bytes"))).alias("own"),
     )
-    agreed = F.when(F.col("said_digest") == F.col("payload_digest"), F.col("payload_digest")).otherwise(F.raise_error(F.lit("a header and its payload disagree")).cast("string"))
-    return parsed.join(facts, "digest").select("record_id", "uri", "record_type", "refers_to", agreed.alias("payload_digest"), "payload_bytes", "digest")
-
-
-def reconstruct(archive: Archive) -> DataFrame:
-    """(record_header, record): the exact bytes of every record, payload included for responses, without the end mark."""
-    is_response = F.col("record_header").contains(f"{CRLF}WARC-Type: response{CRLF}")
-    full = archive.headers().join(archive.payloads(), "digest")
-    head = F.concat(F.encode("record_header", "UTF-8"), F.encode("http_header", "UTF-8"))
-    return full.select("record_header", F.when(is_response, F.concat(head, F.col("payload"))).otherwise(head).alias("record"))
+    agrees = F.col("own").isNull() | ((F.col("own.digest") == F.col("said_digest")) & (F.col("own.bytes") == F.col("said_bytes")))
+    digest = F.when(agrees, F.col("said_digest")).otherwise(F.raise_error(F.lit("a header and its payload disagree")).cast("string"))
+    return parsed.select("record_id", "uri", "record_type", "refers_to", digest.alias("payload_digest"), F.col("said_bytes").alias("payload_bytes"))
 
 
 def write_warc_files(archive: Archive, path: str) -> None:
