@@ -406,3 +406,42 @@ def test_a_rare_language_leaves_the_others_as_they_are(spark):
     alone = langid.fit_languages(docs)
     more = langid.fit_languages(docs.unionByName(spark.createDataFrame([(10**9 + i, "zzyzx qwy", "zz") for i in range(8)], docs.schema)))
     assert {k: v for k, v in more.texts.items() if k != "zz"} == alone.texts and more.texts["zz"] == "zzyzx qwy"
+
+
+def test_longest_matches_equal_brute_force(spark):
+    rng = random.Random(12)
+    words = lambda n, k: [f"w{rng.randrange(k)}" for _ in range(n)]
+    items = [(f"i{i}", words(rng.randint(2, 30), 6)) for i in range(6)]
+    docs = []
+    for i in range(40):
+        own = words(rng.randint(0, 20), 6)
+        for _ in range(rng.randint(0, 3)):
+            name, item = rng.choice(items)
+            lo = rng.randrange(len(item))
+            own += item[lo : lo + rng.randint(1, 25)] + words(rng.randint(0, 3), 6)
+        docs.append((i, own))
+
+    def slow(own):
+        best = None
+        for name, item in items:
+            need = min(4, len(item))
+            for a in range(len(own)):
+                for b in range(len(item)):
+                    n = 0
+                    while a + n < len(own) and b + n < len(item) and own[a + n] == item[b + n]:
+                        n += 1
+                    if n >= need:
+                        best = max(best or (0,), (n, -a))
+        return (best[0], -best[1]) if best else None
+
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in docs], "doc_id bigint, text string")
+    bench = spark.createDataFrame([(i, " ".join(w)) for i, w in items], "item_id string, text string")
+    for block_chars in (4_000_000, 60):  # one block, and several
+        got = {r.doc_id: r.longest for r in decontaminate.find_overlaps(df, bench, 4, block_chars).collect()}
+        for i, own in docs:
+            want = slow(own)
+            assert (got[i] is None) == (want is None)
+            if want:
+                assert got[i].words == want[0]
+                item = dict(items)[got[i].item_id]
+                assert own[got[i].doc_word : got[i].doc_word + want[0]] == item[got[i].item_word : got[i].item_word + want[0]]

@@ -1,14 +1,16 @@
 """Benchmark decontamination with suffix arrays over the training text.
 
-Every task holds a shard of the training documents. It turns the shard's words into integers (benchmark words have
-numbers, all others are one breaker), builds a suffix array over the shard, and binary-searches every suffix of every
-benchmark item in it. The search gives the longest verbatim match of that suffix and its locations; matches of at least
-one window of words mark the document words inside them. Documents with marked words are contaminated and removed.
-
-Only suffixes inside long enough runs of benchmark words can match, so only those are sorted, up to the end of their
-run and at most ``window`` words deep; equal beginnings of test suffixes share one search. All of these cuts are exact. Word numbers come from a 64-bit polynomial
-hash computed on whole byte buffers; every match is checked against the real words before it counts, so a hash
-collision cannot produce a wrong result.
+Every task holds shards of the training documents (slices of bounded size). It turns a shard's words into integers
+(benchmark words have numbers, all others are one breaker), builds a suffix array over the shard, and binary-searches the
+suffixes of all benchmark items in it, down to one window of words. Every place where a window stands marks the document
+words inside it. Windows that follow one another in a document and in an item are one verbatim match; the longest of a
+document is reported with its length and its places in the document and in the item. Documents with marked words are
+contaminated and removed.
+
+Only suffixes inside long enough runs of benchmark words can match, so only those are sorted, up to the end of their run
+and at most ``window`` words deep; equal beginnings of test suffixes share one search. All of these cuts are exact. Word
+numbers come from a 64-bit polynomial hash computed on whole byte buffers; every match is checked against the real words
+before it counts, so a hash collision cannot produce a wrong result.
 
 Scale: one narrow pass over the documents, no shuffle. The benchmark is broadcast in blocks of bounded size
 (``block_words``); a larger benchmark makes more passes in the same narrow stage, each with its own block.
@@ -81,7 +83,8 @@ class BenchmarkBlock:
     """Items of one block as word numbers, with the vocabulary that gives words their numbers.
 
     ``windows`` holds each distinct beginning of a test suffix once: row w has ``sizes[w]`` word numbers, then zeros.
-    ``owners[owner_at[w]:owner_at[w + 1]]`` are the items that contain it.
+    ``owners[owner_at[w]:owner_at[w + 1]]`` are the items that contain it; ``place_item`` and ``place_at`` from
+    ``places_at[w]`` to ``places_at[w + 1]`` are its items and its first words in them, repeats included.
     """
 
     item_ids: list[str | None]
@@ -92,16 +95,19 @@ class BenchmarkBlock:
     sizes: np.ndarray
     owners: np.ndarray
     owner_at: np.ndarray
+    place_item: np.ndarray
+    place_at: np.ndarray
+    places_at: np.ndarray
 
     @property
     def nbytes(self) -> int:
-        return sum(map(len, self.vocabulary)) + self.hashes.nbytes + self.numbers.nbytes + self.windows.nbytes + self.owners.nbytes
+        return sum(map(len, self.vocabulary)) + self.hashes.nbytes + self.numbers.nbytes + self.windows.nbytes + self.owners.nbytes + self.place_item.nbytes + self.place_at.nbytes
 
 
 def build_block(items: list[tuple[str | None, str | None]], window: int) -> BenchmarkBlock:
     numbers: dict[bytes, int] = {}
     ids: dict[str | None, int] = {}
-    found: dict[tuple[int, ...], set[int]] = {}
+    found: dict[tuple[int, ...], set[tuple[int, int]]] = {}
     for item_id, text in items:
         raw = np.frombuffer((text or "").encode("utf-8", "replace"), dtype=np.uint8)
         low, s, e = word_spans(raw)
@@ -112,7 +118,7 @@ def build_block(items: list[tuple[str | None, str | None]], window: int) -> Benc
         item = ids.setdefault(item_id, len(ids))
         need = min(window, len(row))
         for i in range(len(row) - need + 1):
-            found.setdefault(tuple(row[i : i + need]), set()).add(item)
+            found.setdefault(tuple(row[i : i + need]), set()).add((item, i))
     vocabulary = list(numbers)
     low, s, e = word_spans(np.frombuffer(b"\0".join(vocabulary) + b"\0", dtype=np.uint8))
     h = word_hashes(low, s, e)
@@ -121,10 +127,12 @@ def build_block(items: list[tuple[str | None, str | None]], window: int) -> Benc
     windows = np.zeros((len(keys), window), dtype=np.int32)
     for w, key in enumerate(keys):
         windows[w, : len(key)] = key
-    owners = [sorted(found[k]) for k in keys]
+    owners = [sorted({item for item, _ in found[k]}) for k in keys]
+    places = [sorted(found[k]) for k in keys]
     return BenchmarkBlock(
         list(ids), vocabulary, h[order], (order + 1).astype(np.int32), windows, np.array([len(k) for k in keys], dtype=np.int32),
         np.array([o for own in owners for o in own], dtype=np.int64), np.cumsum([0, *map(len, owners)]),
+        np.array([i for own in places for i, _ in own], dtype=np.int64), np.array([at for own in places for _, at in own], dtype=np.int64), np.cumsum([0, *map(len, places)]),
     )
 
 
@@ -246,8 +254,42 @@ def search_shard(texts: list[bytes], search: ShardSearch) -> tuple[np.ndarray, n
     return n_words, text, first - (np.cumsum(n_words) - n_words)[text], window
 
 
-_ADDED = ("hit_spans", "hit_items", "n_words", "n_hit")
-_PASS = "hit_spans array<int>, hit_items array<string>, n_words bigint, n_hit bigint"
+def longest_matches(block: BenchmarkBlock, text: np.ndarray, start: np.ndarray, window: np.ndarray) -> dict[int, tuple[int, int, int, str | None]]:
+    """The longest verbatim match of each text with a match: words, first word in the text, first word in the item, item.
+
+    Places of windows on one diagonal of a text and an item that follow one another are one match. Of equally long ones
+    the first in the text counts, then the first by item.
+    """
+    out: dict[int, tuple[int, int, int, str | None]] = {}
+    count = np.diff(block.places_at)[window]
+    for lo in range(0, len(window), 200_000):  # a bounded part of the matches at a time; cuts fall between texts
+        hi = min(len(window), lo + 200_000)
+        if lo and text[lo] == text[lo - 1]:
+            lo = int(np.searchsorted(text, text[lo], side="right"))
+        if hi < len(window):
+            hi = int(np.searchsorted(text, text[hi - 1], side="right"))
+        if lo >= hi:
+            continue
+        n = count[lo:hi]
+        row = np.repeat(np.arange(lo, hi), n)
+        at = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(block.places_at[window[lo:hi]], n)
+        t, p, item, q = text[row], start[row], block.place_item[at], block.place_at[at]
+        size = block.sizes[window[row]].astype(np.int64)
+        order = np.lexsort((p, p - q, item, t))
+        t, p, item, q, size = t[order], p[order], item[order], q[order], size[order]
+        joins = (t[1:] == t[:-1]) & (item[1:] == item[:-1]) & (p[1:] == p[:-1] + 1) & (q[1:] == q[:-1] + 1)
+        first = np.flatnonzero(np.concatenate([[True], ~joins]))
+        last = np.concatenate([first[1:], [len(t)]]) - 1
+        words = p[last] - p[first] + size[last]
+        for i in np.lexsort((item[first], p[first], -words, t[first])).tolist():
+            f = first[i]
+            out.setdefault(int(t[f]), (int(words[i]), int(p[f]), int(q[f]), block.item_ids[int(item[f])]))
+    return out
+
+
+_ADDED = ("hit_spans", "hit_items", "n_words", "n_hit", "longest")
+_PASS = "hit_spans array<int>, hit_items array<string>, n_words bigint, n_hit bigint, longest struct<words: int, doc_word: int, item_word: int, item_id: string>"
+_LONGEST = pa.struct([("words", pa.int32()), ("doc_word", pa.int32()), ("item_word", pa.int32()), ("item_id", pa.string())])
 
 
 def _merge(spans: list[int]) -> list[int]:
@@ -276,7 +318,12 @@ def _one_pass(docs: DataFrame, shared, first: bool) -> DataFrame:
             n_words, text, start, window = search_shard(texts, search)
             spans: list[list[int]] = [[] for _ in texts] if first else [list(v) for v in batch.column(names.index("hit_spans")).to_pylist()]
             items: list[set] = [set() for _ in texts] if first else [set(v) for v in batch.column(names.index("hit_items")).to_pylist()]
+            longest = [None] * len(texts) if first else batch.column(names.index("longest")).to_pylist()
             if len(text):
+                by_text = np.argsort(text, kind="stable")
+                for d, found in longest_matches(block, text[by_text], start[by_text], window[by_text]).items():
+                    if longest[d] is None or found[0] > longest[d]["words"]:
+                        longest[d] = dict(zip(("words", "doc_word", "item_word", "item_id"), found))
                 size = block.sizes[window].astype(np.int64)
                 order = np.lexsort((start, text))
                 t, a, z = text[order], start[order], start[order] + size[order]
@@ -296,7 +343,7 @@ def _one_pass(docs: DataFrame, shared, first: bool) -> DataFrame:
             n_hit = [sum(v[1::2]) - sum(v[0::2]) for v in spans]
             columns = [batch.column(names.index(c)) for c in keep]
             return pa.RecordBatch.from_arrays(
-                [*columns, pa.array(spans, pa.list_(pa.int32())), pa.array([sorted(i for i in v if i is not None) for v in items], pa.list_(pa.string())), pa.array(n_words, pa.int64()), pa.array(n_hit, pa.int64())],
+                [*columns, pa.array(spans, pa.list_(pa.int32())), pa.array([sorted(i for i in v if i is not None) for v in items], pa.list_(pa.string())), pa.array(n_words, pa.int64()), pa.array(n_hit, pa.int64()), pa.array(longest, _LONGEST)],
                 [*keep, *_ADDED],
             )
 
@@ -307,7 +354,7 @@ def _one_pass(docs: DataFrame, shared, first: bool) -> DataFrame:
 
 def find_overlaps(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_chars: int = 4_000_000) -> DataFrame:
     """``docs`` with ``hit_spans`` (start and end words of disjoint spans, flattened), ``hit_items`` (ids as
-    text), ``n_words`` and ``n_hit``.
+    text), ``n_words``, ``n_hit``, and ``longest``: the longest verbatim match (null without any).
 
     ``benchmark`` needs ``item_id`` and ``text``. It is read to the driver one block of about ``block_chars`` characters
     at a time; each block becomes one broadcast and one narrow pass. Columns of ``docs`` named like the results are
