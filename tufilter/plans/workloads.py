@@ -28,12 +28,17 @@ def mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _mixes[key]
 
 
-def forget() -> None:
-    """Drop fixtures and models kept for the session, so that a query pays for all it needs."""
-    for kept in (_mixes, _models, _fits):
+def forget(fixtures: bool = True) -> None:
+    """Drop language models kept for the session, and fixtures and fits with them unless told otherwise."""
+    for kept in (_models, _mixes, _fits)[: 3 if fixtures else 1]:
         kept.clear()
 
 
+def shared_builds() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    """What several workloads share and a session builds once: the mixed fixture, and features with the fitted model."""
+    return {"shared_mix": mix, "shared_features_and_fit": lambda spark, sf_dir: _trained(spark, sf_dir)[0]}
+
+
 def _r(c, digits: int = 6):
     return F.round(c, digits)
 
