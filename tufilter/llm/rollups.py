@@ -83,7 +83,7 @@ class TokenRollup:
         if batch_id in self.committed():
             return False
         # an unfinished folder of an earlier attempt is overwritten; the mark comes last, in one step
-        signed_delta(changes).coalesce(1).write.mode("overwrite").parquet(f"{self.path}/deltas/{batch_id}")
+        signed_delta(changes).write.mode("overwrite").parquet(f"{self.path}/deltas/{batch_id}")
         return True
 
     def committed(self) -> set[str]:
@@ -108,4 +108,4 @@ class TokenRollup:
         name = f"{len(self._complete('snapshots')):08d}"
         batches = sorted(self.committed())
         self.spark.createDataFrame([(b,) for b in batches], "value string").coalesce(1).write.mode("overwrite").text(f"{self.path}/snapshot_batches/{name}")
-        self.totals().coalesce(1).write.mode("overwrite").parquet(f"{self.path}/snapshots/{name}")
+        self.totals().write.mode("overwrite").parquet(f"{self.path}/snapshots/{name}")
