@@ -123,5 +123,5 @@ def test_components_of_chains_and_hubs(spark):
 
 def test_dropping_keeps_columns_of_any_name(spark):
     docs = spark.createDataFrame([(1, "a b c d e f", "x", "p", 1), (2, "a b c d e f", "y", "q", 2), (3, "quite another text is here", "z", "r", 3)], "doc_id bigint, text string, kept_id string, component_id string, fp int")
-    got = sorted(map(tuple, simhash.drop_near_duplicates(docs).collect()))
+    got = sorted(map(tuple, drop_near_duplicates(docs).collect()))
     assert got == [(1, "a b c d e f", "x", "p", 1), (3, "quite another text is here", "z", "r", 3)]
