@@ -1,6 +1,7 @@
 """The pipeline's stages: contract of their columns, their decisions by brute force, and empty input."""
 
 import hashlib
+import re
 
 import pytest
 from pyspark.sql import functions as F
@@ -83,6 +84,26 @@ def test_queries_and_sql(spark):
     assert set(llm_oracle_sql()) <= names
 
 
+def test_rollup_totals_equal_the_library(spark):
+    from collections import Counter
+
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(tokenizer_path())
+    name = next(n for n in llm_queries() if n.startswith("op7_"))
+    documents, tokens = Counter(), Counter()
+    for r in spark.read.parquet(f"{SF}/documents.parquet").collect():
+        key = (r.source, r.lang, "word_bpe_49k")
+        documents[key] += 1
+        tokens[key] += len(library.encode(r.text or "", add_special_tokens=False).ids)
+        if r.source != "src1":
+            key = (r.source, r.lang, "words-1")
+            documents[key] += 1
+            tokens[key] += len(re.findall(r"[^ \t\n\x0b\f\r]+", r.text or ""))
+    got = {(r.source, r.lang, r.tokenizer): (r.n_docs, r.n_tokens) for r in llm_queries()[name](spark, SF).collect()}
+    assert got == {k: (documents[k], tokens[k]) for k in documents}
+
+
 def test_contract_of_bpe_digests(spark):
     from tokenizers import Tokenizer
 

@@ -510,6 +510,25 @@ def encode(docs: DataFrame, bpe: WordBpe, lexicon: Transducer, column: str = "id
     return map_arrow(docs, make, _schema(docs, f"`{column}` array<int>"), "text")
 
 
+def count_tokens(docs: DataFrame, bpe: WordBpe, lexicon: Transducer, column: str = "n_tokens") -> DataFrame:
+    """``docs`` with the number of token ids of each whole text in place of the text; ids stay in the Python workers."""
+    docs = docs.drop(column)
+    shared = checked_broadcast(docs.sparkSession, (bpe, lexicon), bpe.nbytes + lexicon.nbytes, "the tokenizer with its lexicon")
+    rest = [c for c in docs.columns if c != "text"]
+
+    def make():
+        encoder = Encoder(*shared.value)
+
+        def each(batch: pa.RecordBatch) -> pa.RecordBatch:
+            names = batch.schema.names
+            _, count = encoder.encode_flat(batch.column(names.index("text")).to_pylist())
+            return pa.RecordBatch.from_arrays([*[batch.column(names.index(c)) for c in rest], pa.array(count.astype(np.int64))], [*rest, column])
+
+        return each
+
+    return map_arrow(docs, make, _schema(docs.select(*rest), f"`{column}` bigint"), "text")
+
+
 def decode(df: DataFrame, bpe: WordBpe, ids: str = "ids", column: str = "decoded") -> DataFrame:
     """``df`` with the text of an array of ids: the tokens joined by one space, special tokens included."""
     spark = df.sparkSession

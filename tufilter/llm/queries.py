@@ -59,23 +59,26 @@ def op6_content_addressed_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_delta_token_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Totals after four commits: insert counts by words, revise them to letter runs, insert counts by words under a
-    second version, delete one source from it; the revision is committed twice and counts once."""
+    """Totals after four commits: insert run-of-non-blank counts as a first estimate under the tokenizer's name, revise
+    them to the tokenizer's own counts, insert the estimates under a second version, delete one source from that; the
+    revision is committed twice and counts once."""
+    from tufilter.llm.bpe import build_lexicon, count_tokens, frequent_words, load_word_bpe
     from tufilter.llm.common import materialize, scratch_path
     from tufilter.llm.rollups import TokenRollup, deletes, inserts, revisions
 
     docs = read_table(spark, sf_dir, "documents")
-    text = F.coalesce("text", F.lit(""))
-    counted = materialize(docs.select("source", "lang", F.regexp_count(text, F.lit(r"\S+")).alias("words"), F.regexp_count(text, F.lit(r"\p{L}+")).alias("letters")), "counts")
+    words = F.regexp_count(F.coalesce("text", F.lit("")), F.lit(r"\S+")).cast("long").alias("words")
+    bpe = load_word_bpe(tokenizer_path())
+    counted = materialize(count_tokens(docs.select("source", "lang", words, "text"), bpe, build_lexicon(bpe, frequent_words(docs, bpe))), "counts")
     rollup = TokenRollup(spark, scratch_path(spark, "rollup"))
-    words = counted.select("source", "lang", F.col("words").alias("n_tokens"))
-    revised = revisions(counted.select("source", "lang", F.col("words").alias("old_tokens"), F.col("letters").alias("n_tokens")), "letters-1")
-    rollup.commit("0001-load", inserts(words, "letters-1"))
+    estimates = counted.select("source", "lang", F.col("words").alias("n_tokens"))
+    revised = revisions(counted.select("source", "lang", F.col("words").alias("old_tokens"), "n_tokens"), "word_bpe_49k")
+    rollup.commit("0001-estimate", inserts(estimates, "word_bpe_49k"))
     rollup.commit("0002-revise", revised)
-    rollup.commit("0003-words", inserts(words, "words-1"))
+    rollup.commit("0003-words", inserts(estimates, "words-1"))
     rollup.commit("0002-revise", revised)
     rollup.compact()
-    rollup.commit("0004-withdraw", deletes(words.filter(F.col("source") == "src1"), "words-1"))
+    rollup.commit("0004-withdraw", deletes(estimates.filter(F.col("source") == "src1"), "words-1"))
     return rollup.totals()
 
 
@@ -180,20 +183,9 @@ SELECT page_id, CAST(payload_bytes AS BIGINT) AS payload_bytes,
 FROM n
 """
 
-OP7_SQL = r"""
-WITH c AS (
-  SELECT source, lang, len(regexp_extract_all(coalesce(text, ''), '\S+')) AS words,
-         len(regexp_extract_all(coalesce(text, ''), '\p{L}+')) AS letters FROM documents
-)
-SELECT source, lang, 'letters-1' AS tokenizer, count(*) AS n_docs, CAST(sum(letters) AS BIGINT) AS n_tokens FROM c GROUP BY source, lang
-UNION ALL
-SELECT source, lang, 'words-1', count(*), CAST(sum(words) AS BIGINT) FROM c WHERE source IS DISTINCT FROM 'src1' GROUP BY source, lang
-"""
-
 
 def llm_oracle_sql() -> dict[str, str]:
     return {
         "op6_content_addressed_warc": OP6_SQL,
-        "op7_delta_token_rollups": OP7_SQL,
         "op9_suffix_decontamination": OP9_SQL,
     }
