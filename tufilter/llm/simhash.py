@@ -98,11 +98,19 @@ def covering_masks(radius: int, fixed: int = 0) -> list[int]:
     return out
 
 
-def _keyed(fps: DataFrame, masks: list[int], table: Column) -> DataFrame:
+def _keyed(fps: DataFrame, masks: list[int]) -> DataFrame:
     """One row per fingerprint and mask: table number and masked value."""
-    kinds = len(masks)
     pairs = F.array(*[F.struct(F.lit(n).alias("n"), F.col("fp").bitwiseAND(F.lit(_signed(m))).alias("key")) for n, m in enumerate(masks)])
-    return fps.select("fp", table.alias("above"), F.explode(pairs).alias("p")).select("fp", (F.col("above") * kinds + F.col("p.n")).cast("int").alias("table"), F.col("p.key").alias("key"))
+    return fps.select("fp", F.explode(pairs).alias("p")).select("fp", F.col("p.n").alias("table"), F.col("p.key").alias("key"))
+
+
+def _rekeyed(rows: DataFrame, refined: list[tuple[int, int]]) -> DataFrame:
+    """Rows of hot groups under the finer masks of their table: the place in ``refined`` is the new table number.
+
+    One join, however many tables are hot; there are at most 15 masks for each of 15 or 225 tables.
+    """
+    masks = rows.sparkSession.createDataFrame([(t, n, _signed(m)) for n, (t, m) in enumerate(refined)], "table int, finer int, mask bigint")
+    return rows.join(F.broadcast(masks), "table").select("fp", F.col("finer").alias("table"), F.col("fp").bitwiseAND(F.col("mask")).alias("key"))
 
 
 def forest(values: np.ndarray, radius: int) -> list[tuple[int, int]]:
@@ -134,9 +142,10 @@ def _forests(groups: DataFrame, radius: int) -> DataFrame:
 def near_links(fps: DataFrame, radius: int = 3, group_limit: int = 1024) -> DataFrame:
     """Links (a, b) between distinct fingerprints (column fp) that connect exactly what all pairs within the radius do."""
     masks = covering_masks(radius)
-    keyed = _keyed(fps.select("fp"), masks, F.lit(0))
+    keyed = _keyed(fps, masks)
     levels = [masks]
     found: list[DataFrame] = []
+    # a group of the third level agrees in all but a few bits, so it is small whatever the data
     while True:
         last = len(levels) == 3
         counted = materialize(
@@ -151,13 +160,9 @@ def near_links(fps: DataFrame, radius: int = 3, group_limit: int = 1024) -> Data
             break
         rows = materialize(keyed.join(hot.select("table", "key"), ["table", "key"]).select("fp", "table"), "hot")
         tables = [r[0] for r in hot.select("table").distinct().collect()]  # at most as many as there are masks
-        finer, keyed = [], None
-        for t in sorted(tables):
-            own = covering_masks(radius, fixed=levels[-1][t])
-            part = _keyed(rows.filter(F.col("table") == t).select("fp"), own, F.lit(len(finer) // len(own)))
-            finer += own
-            keyed = part if keyed is None else keyed.unionByName(part)
-        levels.append(finer)
+        refined = [(t, m) for t in sorted(tables) for m in covering_masks(radius, fixed=levels[-1][t])]
+        keyed = _rekeyed(rows, refined)
+        levels.append([m for _, m in refined])
     out = found[0]
     for more in found[1:]:
         out = out.unionByName(more)
