@@ -44,8 +44,11 @@ def scratch_path(spark: SparkSession, tag: str) -> str:
 
 def materialize(df: DataFrame, tag: str, partition_by: list[str] | None = None) -> DataFrame:
     """Write ``df`` as Parquet in the shared scratch folder and read it back: cuts lineage, survives lost executors."""
+    return written(df, scratch_path(df.sparkSession, tag), partition_by)
+
+
+def written(df: DataFrame, path: str, partition_by: list[str] | None = None) -> DataFrame:
     spark = df.sparkSession
-    path = scratch_path(spark, tag)
     writer = df.write.option("compression", "zstd")
     if partition_by:
         writer = writer.partitionBy(*partition_by)
@@ -64,13 +67,15 @@ def _register_cleanup(spark: SparkSession) -> None:
         atexit.register(drop_scratch, spark)
 
 
+def remove_path(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def drop_scratch(spark: SparkSession) -> None:
     """Remove every scratch table of this application (also called when the driver's Python ends)."""
     try:
-        root = scratch_root(spark)
-        jvm = spark.sparkContext._jvm
-        path = jvm.org.apache.hadoop.fs.Path(root)
-        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        remove_path(spark, scratch_root(spark))
     except Exception:  # noqa: BLE001  the JVM may be gone already when Python ends
         return
 

@@ -13,7 +13,9 @@ numbers come from a 64-bit polynomial hash computed on whole byte buffers; every
 before it counts, so a hash collision cannot produce a wrong result.
 
 Scale: one narrow pass over the documents, no shuffle. The benchmark is broadcast in blocks of bounded size
-(``block_words``); a larger benchmark makes more passes in the same narrow stage, each with its own block.
+(``block_chars``). A benchmark of several blocks makes a pass for each: the result of a pass is written, and its broadcast
+and the table it read are dropped, before the next block is built, so driver and workers hold one block whatever the
+benchmark's size.
 
 Words: A-Z are lower-cased; a word is a run of 0-9, a-z or non-ASCII characters. Nulls and edge cases: a null or empty
 text has no words and no hits; a null item or an item without words is never found; repeated items count by distinct
@@ -27,10 +29,10 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tufilter.llm.common import checked_broadcast, map_arrow
+from tufilter.llm.common import checked_broadcast, map_arrow, remove_path, scratch_path, written
 
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -352,31 +354,35 @@ def _one_pass(docs: DataFrame, shared, first: bool) -> DataFrame:
     return map_arrow(docs, make, schema, "text")
 
 
+def _broadcast_block(spark: SparkSession, block: list[tuple[str | None, str]], window: int):
+    built = build_block(block, window)
+    return checked_broadcast(spark, built, built.nbytes, "a block of the benchmark")
+
+
 def find_overlaps(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_chars: int = 4_000_000) -> DataFrame:
     """``docs`` with ``hit_spans`` (start and end words of disjoint spans, flattened), ``hit_items`` (ids as
     text), ``n_words``, ``n_hit``, and ``longest``: the longest verbatim match (null without any).
 
     ``benchmark`` needs ``item_id`` and ``text``. It is read to the driver one block of about ``block_chars`` characters
-    at a time; each block becomes one broadcast and one narrow pass. Columns of ``docs`` named like the results are
-    replaced.
+    at a time; each block becomes one broadcast and one narrow pass, and all passes but the last are written out here.
+    Columns of ``docs`` named like the results are replaced.
     """
     spark = docs.sparkSession
-    docs = docs.drop(*_ADDED)
+    out = docs.drop(*_ADDED)
     rows = benchmark.select(F.col("item_id").cast("string").alias("item_id"), "text").filter(F.length("text") > 0)
-    out, first, block, chars = docs, True, [], 0
-
-    def flush(out, first):
-        built = build_block(block, window)
-        return _one_pass(out, checked_broadcast(spark, built, built.nbytes, "a block of the benchmark"), first)
-
+    first, block, chars, path = True, [], 0, None
     for row in rows.toLocalIterator():
+        if chars >= block_chars:
+            shared = _broadcast_block(spark, block, window)
+            before, path = path, scratch_path(spark, "overlaps")
+            out = written(_one_pass(out, shared, first), path)
+            shared.destroy()
+            if before:
+                remove_path(spark, before)
+            first, block, chars = False, [], 0
         block.append((row.item_id, row.text))
         chars += len(row.text)
-        if chars >= block_chars:
-            out, first, block, chars = flush(out, first), False, [], 0
-    if block or first:
-        out = flush(out, first)
-    return out
+    return _one_pass(out, _broadcast_block(spark, block, window), first)
 
 
 def contamination_report(docs: DataFrame, benchmark: DataFrame, window: int = 10) -> DataFrame:
