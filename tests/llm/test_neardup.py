@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 
 import corpus_pipeline
-from tufilter.llm import neardup
+from tufilter.llm import neardup, simhash
 
 
 def slow_set(text):
@@ -86,3 +86,14 @@ def test_shingles_of_equal_words_only():
     a, b, c, none = shingles(["a b c d", "A b  c d a b c", "a b c x", None])
     assert len(a) == 2 and len(b) == 4 and set(a) < set(b) and len(set(a) & set(c)) == 1 and len(none) == 0
     assert len(shingles(["one"])[0]) == 1 and shingles(["one two"])[0] != shingles(["two one"])[0]
+
+
+def test_simhash_links_count_in_the_stage(spark):
+    """A line repeated very often decides the fingerprint; the sets of such texts share less than 0.8."""
+    often = " ".join(["again"] * 400)
+    texts = [often + " " + " ".join(f"{c}{i}" for i in range(12)) for c in "ab"] + [" ".join(f"c{i}" for i in range(50))]
+    fps = simhash.fingerprints(texts, 3).view(np.uint64)
+    assert np.bitwise_count(fps[0] ^ fps[1]) <= 3 and len(slow_kept(list(enumerate(texts)))) == 3
+    docs = [(i, t, "en", "s", 1) for i, t in enumerate(texts)]
+    frame = spark.createDataFrame(docs, "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    assert sorted(r.doc_id for r in corpus_pipeline.simhash_near_dedup(spark, frame, "").collect()) == [0, 2]
