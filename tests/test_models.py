@@ -252,6 +252,25 @@ def test_rules_take_any_detector(spark):
     assert (found.a, found.b) == ("de", "en")
 
 
+def test_trained_detector_is_narrow_and_equals_joins(spark, monkeypatch):
+    from tufilter.operators import langid
+
+    docs = spark.createDataFrame(
+        [(1, "the cat and the dog", "en"), (2, "der Hund und die Katze", "de"), (3, None, "en"), (4, "123 ...", "de"), (5, "le chat et le chien", "fr"), (None, "the dog", "en"), (5, "\u0416", None), (7, "\u0416\u0416", None), (8, "das the", None)] * 2,
+        "doc_id bigint, text string, lang string",
+    )
+    model = langid.train_langid(docs)
+    units = docs.select("doc_id", F.col("text").alias("src"), F.reverse("text").alias("tgt"))
+    detect = lambda: langid.detect_language(docs, "doc_id", "text", model)
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    assert "gram" not in plan(detect()) and "Exchange" not in plan(langid.with_detected(units.coalesce(1), model).select("src_det"))
+    sides = {(r.src, r.src_det, r.tgt_det) for r in langid.with_detected(units, model).collect()}
+    assert len(sides) == 9 and (None, "und", "und") in sides and ("der Hund und die Katze", "de", "de") in sides
+    got = sorted(detect().collect(), key=str)
+    monkeypatch.setattr(langid, "BROADCAST_GRAMS", 0)
+    assert [(r.doc_id, r.lang_pred, r.score and round(r.score, 5)) for r in got] == [(r.doc_id, r.lang_pred, r.score and round(r.score, 5)) for r in sorted(detect().collect(), key=str)]
+
+
 def test_dedupe_pairs(spark):
     df = spark.createDataFrame([(3, "A  b", "c"), (1, "a b", "C"), (2, "a b", "d"), (4, None, None), (5, "", "")], "tu_id bigint, src string, tgt string")
     assert sorted(r.tu_id for r in diversity.dedupe_pairs(df).collect()) == [1, 2, 4]
