@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from tufilter.functions.text import bind, letter_words
+from tufilter.sources.tables import materialize
 
 # fixed values: frequent function words of each language, in natural order
 STOPWORDS = {
@@ -58,7 +59,7 @@ def grams(df: DataFrame, keys: list[str], c: str, sizes: tuple[int, ...] = (1, 2
 def train_langid(docs: DataFrame, sizes: tuple[int, ...] = (1, 2, 3), alpha: float = 0.5) -> DataFrame:
     """(lang, gram, logp) with add-``alpha`` smoothing over the grams that any language has; grams unseen in a language
     are given by the row with gram null."""
-    counted = grams(docs.filter(F.col("lang").isNotNull()), ["lang"], "text", sizes)
+    counted = materialize(grams(docs.filter(F.col("lang").isNotNull()), ["lang"], "text", sizes), "grams")  # read three times
     kinds = counted.agg(F.countDistinct("gram").alias("v"))
     total = counted.groupBy("lang").agg(F.sum("n").alias("total")).crossJoin(F.broadcast(kinds))  # one row
     floor = F.col("total") + F.lit(alpha) * F.col("v")
