@@ -125,3 +125,18 @@ def test_dropping_keeps_columns_of_any_name(spark):
     docs = spark.createDataFrame([(1, "a b c d e f", "x", "p", 1), (2, "a b c d e f", "y", "q", 2), (3, "quite another text is here", "z", "r", 3)], "doc_id bigint, text string, kept_id string, component_id string, fp int")
     got = sorted(map(tuple, drop_near_duplicates(docs).collect()))
     assert got == [(1, "a b c d e f", "x", "p", 1), (3, "quite another text is here", "z", "r", 3)]
+
+
+def test_fingerprints_hold_the_bits_of_few_hashes_at_once():
+    import tracemalloc
+
+    texts = [" ".join(f"w{(i * j) % 977}" for j in range(600)) for i in range(1, 301)] + [None, "", "one"]
+    tracemalloc.start()
+    try:
+        together = fingerprints(texts, 3)
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert together.tolist() == [int(fingerprints([t], 3)[0]) for t in texts]
+    assert fingerprints([], 3).tolist() == []
+    assert peak < 32 << 20

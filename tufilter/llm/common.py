@@ -10,6 +10,7 @@ Everything here keeps three promises the operators rely on:
 from __future__ import annotations
 
 import atexit
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -135,6 +136,14 @@ def small_batches(spark: SparkSession, rows: int = 1000) -> None:
         spark.conf.set(key, str(rows))
 
 
+def give_back() -> None:
+    """Return freed memory of this process to the system: a Python worker that waits for its next task keeps it otherwise."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def map_arrow(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch]], schema: str, text: str) -> DataFrame:
     """``mapInArrow`` over byte-bounded slices; ``make`` runs once in each task and returns the slice function."""
 
@@ -143,6 +152,8 @@ def map_arrow(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.Re
         for batch in batches:
             for part in slices(batch, text):
                 yield each(part)
+        del each
+        give_back()
 
     small_batches(df.sparkSession)
     return df.mapInArrow(run, schema)

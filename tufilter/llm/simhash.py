@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tufilter.llm.common import map_arrow, materialize
+from tufilter.llm.common import give_back, map_arrow, materialize
 from tufilter.llm.components import connected_components
 
 SEED = 42
@@ -51,11 +51,25 @@ def shingle_hashes(text: str | None, width: int) -> list[int]:
     return [digest(whole[s:e], SEED) for s, e in zip(starts[: len(words) - width + 1].tolist(), ends[width - 1 :].tolist())]
 
 
+TOGETHER = 16_384  #: hashes whose bits are counted together; a longer text is alone
+
+
 def fingerprints(texts: list[str | None], width: int) -> np.ndarray:
-    """Signed 64-bit fingerprints."""
-    per_text = [shingle_hashes(t, width) for t in texts]
+    """Signed 64-bit fingerprints. A hash takes about 600 bytes while its bits are counted, so few are at hand at once."""
+    out, waiting, held = [], [], 0
+    for t in texts:
+        hashes = shingle_hashes(t, width)
+        if waiting and held + len(hashes) > TOGETHER:
+            out.append(_majorities(waiting))
+            waiting, held = [], 0
+        waiting.append(hashes)
+        held += len(hashes)
+    return np.concatenate([*out, _majorities(waiting)])
+
+
+def _majorities(per_text: list[list[int]]) -> np.ndarray:
     sizes = np.array([len(h) for h in per_text], dtype=np.int64)
-    out = np.zeros(len(texts), dtype=np.uint64)
+    out = np.zeros(len(per_text), dtype=np.uint64)
     full = np.flatnonzero(sizes)
     if len(full):
         flat = np.array([h for hs in per_text for h in hs], dtype=np.uint64)
@@ -135,6 +149,7 @@ def _forests(groups: DataFrame, radius: int) -> DataFrame:
             links = [e for v in batch.column(0) for e in forest(np.asarray(v.values, dtype=np.int64), radius)]
             a, b = zip(*links) if links else ((), ())
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+        give_back()
 
     return groups.select("fps").mapInArrow(run, "a bigint, b bigint")
 
