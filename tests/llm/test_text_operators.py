@@ -445,3 +445,24 @@ def test_longest_matches_equal_brute_force(spark):
                 assert got[i].words == want[0]
                 item = dict(items)[got[i].item_id]
                 assert own[got[i].doc_word : got[i].doc_word + want[0]] == item[got[i].item_word : got[i].item_word + want[0]]
+
+
+def test_words_of_a_task_are_remembered_from_their_second_time_on():
+    counted = bpe.WordCounts(4e-6)
+    counted.add([f"once{i}" for i in range(20_000)] + ["often"] * 5)
+    counted.add([f"other{i}" for i in range(20_000)] + ["often", "twice"])
+    counted.add(["twice"])
+    assert len(counted.often) < 1_000
+    found = dict(counted.reaching())
+    assert found["often"] == 6 and found["twice"] == 2
+
+
+def test_encode_decode_is_decode_of_encode(spark):
+    rows = [(1, "One word, two words"), (2, None), (3, ""), (4, "zzzqqq 12.5% naïve")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    model = bpe.load_word_bpe(tokenizer_path())
+    lexicon = bpe.build_lexicon(model, ["word", "words"])
+    want = {r.doc_id: (r.ids, r.decoded) for r in bpe.decode(bpe.encode(df, model, lexicon), model).collect()}
+    got = bpe.encode_decode(df, model, lexicon)
+    assert got.columns == ["doc_id", "ids", "decoded"]
+    assert {r.doc_id: (r.ids, r.decoded) for r in got.collect()} == want

@@ -29,10 +29,11 @@ from itertools import chain
 import numpy as np
 import pyarrow as pa
 import regex
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tufilter.llm.common import checked_broadcast, map_arrow, slices, small_batches
+from tufilter.llm.common import checked_broadcast, give_back, map_arrow, slices, small_batches
 
 NO_RANK = np.int32(1 << 30)
 
@@ -454,6 +455,35 @@ class Encoder:
         return _lists(*self.encode_flat(texts))
 
 
+class WordCounts:
+    """Counts of a task's words. A word is remembered from its second time on; of the first a place in a bit table is kept
+    (two words that share one are counted once too often). Most words of a text come once, so few are remembered."""
+
+    SEEN, MOST = 1 << 22, 250_000
+
+    def __init__(self, share: float):
+        self.share, self.often, self.total, self.seen = share, {}, 0, bytearray(self.SEEN)
+
+    def add(self, words: list[str]) -> None:
+        often, seen = self.often, self.seen
+        for w, n in Counter(words).items():
+            if w in often:
+                often[w] += n
+                continue
+            place = xxhash.xxh32_intdigest(w.encode("utf-8", "replace")) & (self.SEEN - 1)
+            if seen[place] or n > 1:
+                often[w] = n + seen[place]
+            seen[place] = 1
+        self.total += len(words)
+        if len(often) > self.MOST:
+            floor = max(1, int(self.total * self.share / 4))
+            self.often = {w: n for w, n in often.items() if n > floor}
+
+    def reaching(self) -> list[tuple[str, int]]:
+        """Words with at least half the share of the words so far, and two at least."""
+        return [(w, n) for w, n in self.often.items() if n >= max(2, self.total * self.share / 2)]
+
+
 def frequent_words(docs: DataFrame, bpe: WordBpe, share: float = 4e-6, limit: int = 30_000) -> list[str]:
     """Words with about ``share`` of all words of all documents, at most ``limit``, most frequent first (ties by word).
 
@@ -463,21 +493,16 @@ def frequent_words(docs: DataFrame, bpe: WordBpe, share: float = 4e-6, limit: in
     shared = checked_broadcast(docs.sparkSession, bpe, bpe.nbytes, "the tokenizer")
 
     def run(batches):
-        split, counts, total, rounds = Splitter(shared.value), Counter(), 0, 0
+        split, counted = Splitter(shared.value), WordCounts(share)
         for batch in batches:
             for part in slices(batch, "text"):
-                for t in part.column(0).to_pylist():
-                    if t:
-                        words = split.plain(t)
-                        counts.update(words)
-                        total += len(words)
-                if len(counts) > 250_000:
-                    rounds += 1
-                    floor = max(1, int(total * share / 4))
-                    counts = Counter({w: n for w, n in counts.items() if n > floor})
-        kept = [(w, n) for w, n in counts.items() if n >= max(2, total * share / 2)]
+                counted.add([w for t in part.column(0).to_pylist() if t for w in split.plain(t)])
+        kept = counted.reaching()
+        counted.often.clear()
+        give_back()
         yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in kept], pa.string()), pa.array([n for _, n in kept], pa.int64())], ["word", "n"])
 
+    small_batches(docs.sparkSession)
     counted = docs.select("text").mapInArrow(run, "word string, n bigint").groupBy("word").agg(F.sum("n").alias("n"))
     return [r.word for r in counted.orderBy(F.desc("n"), "word").limit(limit).collect()]
 
@@ -529,6 +554,37 @@ def count_tokens(docs: DataFrame, bpe: WordBpe, lexicon: Transducer, column: str
     return map_arrow(docs, make, _schema(docs.select(*rest), f"`{column}` bigint"), "text")
 
 
+def _decoded(ids: pa.ListArray, tokens: list[str]) -> pa.Array:
+    texts, gaps = [], "" in tokens
+    for v in ids:
+        known = np.asarray(v.values.drop_null(), dtype=np.int64) if v.is_valid else np.zeros(0, dtype=np.int64)
+        known = known[(known >= 0) & (known < len(tokens))].tolist()
+        words = map(tokens.__getitem__, known)
+        texts.append(" ".join([t for t in words if t] if gaps else words))
+    return pa.array(texts, pa.string())
+
+
+def encode_decode(docs: DataFrame, bpe: WordBpe, lexicon: Transducer, ids: str = "ids", column: str = "decoded") -> DataFrame:
+    """``decode`` of ``encode`` without the text, in one Python worker: two chained ones hold the tokenizer twice."""
+    docs = docs.drop(ids, column)
+    shared = checked_broadcast(docs.sparkSession, (bpe, lexicon), bpe.nbytes + lexicon.nbytes, "the tokenizer with its lexicon")
+    rest = [c for c in docs.columns if c != "text"]
+
+    def make():
+        encoder, tokens = Encoder(*shared.value), shared.value[0].tokens
+
+        def each(batch: pa.RecordBatch) -> pa.RecordBatch:
+            at = batch.schema.names.index
+            flat, count = encoder.encode_flat(batch.column(at("text")).to_pylist())
+            ends = np.concatenate([[0], np.cumsum(count)]).astype(np.int32)
+            found = pa.ListArray.from_arrays(pa.array(ends), pa.array(flat.astype(np.int32)))
+            return pa.RecordBatch.from_arrays([*[batch.column(at(c)) for c in rest], found, _decoded(found, tokens)], [*rest, ids, column])
+
+        return each
+
+    return map_arrow(docs, make, _schema(docs.select(*rest), f"`{ids}` array<int>, `{column}` string"), "text")
+
+
 def decode(df: DataFrame, bpe: WordBpe, ids: str = "ids", column: str = "decoded") -> DataFrame:
     """``df`` with the text of an array of ids: the tokens joined by one space, special tokens included."""
     spark = df.sparkSession
@@ -537,17 +593,11 @@ def decode(df: DataFrame, bpe: WordBpe, ids: str = "ids", column: str = "decoded
 
     def run(batches):
         tokens = shared.value.tokens
-        gaps = "" in tokens
         for batch in batches:
             for start in range(0, len(batch), 256):
                 part = batch.slice(start, 256)
-                texts = []
-                for v in part.column(part.schema.names.index(ids)):
-                    known = np.asarray(v.values.drop_null(), dtype=np.int64) if v.is_valid else np.zeros(0, dtype=np.int64)
-                    known = known[(known >= 0) & (known < len(tokens))].tolist()
-                    words = map(tokens.__getitem__, known)
-                    texts.append(" ".join([t for t in words if t] if gaps else words))
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], [*part.schema.names, column])
+                yield pa.RecordBatch.from_arrays([*part.columns, _decoded(part.column(part.schema.names.index(ids)), tokens)], [*part.schema.names, column])
+        give_back()
 
     small_batches(spark)
     return df.mapInArrow(run, _schema(df, f"`{column}` string"))
