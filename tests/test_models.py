@@ -318,3 +318,22 @@ def test_stream_duplicates_and_late_events(spark, tmp_path):
     sliding = streams.acceptance(df, F.window("ts", "1 hour", "30 minutes"), delay=None)
     assert sliding.agg(F.sum("units")).first()[0] == 6
     assert streams.acceptance(df, F.session_window("ts", "15 minutes"), delay=None).count() == 2
+
+
+def test_recall_of_the_bucketed_search_is_that_of_its_pairs_and_copies_no_vector(spark, monkeypatch):
+    rng = np.random.default_rng(5)
+    m = rng.standard_normal((700, 16))
+    m[350:] = m[:350] + 0.9 * rng.standard_normal((350, 16))
+    vectors = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(m)], "vec_id bigint, embedding array<double>")
+    monkeypatch.setattr(diversity, "PART_BYTES", 30_000)  # three parts
+    exact = {(r.a, r.b): r.cosine for r in diversity.close_pairs_exact(vectors, 0.3).collect()}
+    unit = m / np.linalg.norm(m, axis=1)[:, None]
+    want = {(int(a), int(b)) for a, b in zip(*np.nonzero(np.triu(unit @ unit.T, 1) > 0.3))}
+    assert set(exact) == want
+    found = {(r.a, r.b) for r in diversity.close_pairs_lsh(vectors, 0.3, recall=0.6, block=64).collect()}
+    got = {r.tau: (r.pairs, r.found) for r in diversity.lsh_recall(vectors, [0.3, 0.5], recall=0.6).collect()}
+    above = lambda t: {p for p, c in exact.items() if c > t}
+    assert got == {t: (len(above(t)), len(above(t) & found)) for t in (0.3, 0.5)}
+    assert 0 < got[0.3][1] < got[0.3][0]
+    plan = diversity.close_pairs_exact(vectors, 0.3)._jdf.queryExecution().toString()
+    assert "Exchange" not in plan and "FlatMapGroups" not in plan

@@ -25,6 +25,7 @@ from tufilter.functions.text import hash_number, text
 from tufilter.sources.tables import materialize
 
 EXACT_BYTES = 256 << 20  #: the exact way is refused above this size of all vectors
+PART_BYTES = 8 << 20  #: vectors that a task of the exact way holds
 BLOCK = 512
 SKETCH = 256  #: sign bits that a bucket compares
 
@@ -68,34 +69,60 @@ def _unit_matrix(column: pa.Array) -> np.ndarray:
 
 
 def close_pairs_exact(vectors: DataFrame, tau: float, key: str = "vec_id", vec: str = "embedding") -> DataFrame:
-    """(a, b, cosine) with a < b and cosine above tau, by all pairs of blocks; for tables up to ``EXACT_BYTES``.
+    """(a, b, cosine) with a < b and cosine above tau, by all pairs; for tables up to ``EXACT_BYTES``."""
 
-    Vectors are dealt to pairs of hashed blocks, so a task holds two blocks, whatever the number of vectors.
+    def close(ids, m, other_ids, other):
+        del m, other
+
+        def rows(x, y, cos):
+            return [np.minimum(ids[x], other_ids[y]), np.maximum(ids[x], other_ids[y]), cos]
+
+        return rows
+
+    return _all_pairs(vectors, tau, key, vec, close, ["a", "b", "cosine"], "a bigint, b bigint, cosine double")
+
+
+def _all_pairs(vectors: DataFrame, tau: float, key: str, vec: str, use, names: list[str], schema: str) -> DataFrame:
+    """What ``use(ids, m, other ids, other m)`` makes of the places and cosines of all pairs above tau, each pair once.
+
+    Vectors are cut by a hash of their id into parts of about ``PART_BYTES``. One part at a time is broadcast, and those of
+    its own and of later parts pass by it: no vector is copied for the pairs that it is in, and a task holds one part.
     """
-    clean = materialize(usable(vectors, key, vec), "vectors")
+    clean = usable(vectors, key, vec)
     first = clean.agg(F.count("*"), F.max(F.size("v"))).first()
     if first[0] * 8 * (first[1] or 0) > EXACT_BYTES:
         raise ValueError(f"{first[0]} vectors are too many for all pairs; use the method lsh")
-    blocks = max(1, -(-first[0] // BLOCK))
-    own = F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")
-    return _dealt(clean.withColumn("own", own).withColumn("k", F.lit(blocks)), [], tau)
-
-
-def _dealt(rows: DataFrame, keys: list[str], tau: float) -> DataFrame:
-    other = F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("other")
-    dealt = rows.select(*keys, "id", "v", "own", other).select(*keys, "id", "v", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-
-    def within(t: pa.Table) -> pa.Table:
-        ids, m, own = np.asarray(t["id"].combine_chunks()), _unit_matrix(t["v"].combine_chunks()), np.asarray(t["own"].combine_chunks())
-        i, j = t["i"][0].as_py(), t["j"][0].as_py()
-        left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
-        cos = m[left] @ m[right].T
-        lower = ids[left][:, None] < ids[right][None, :]
-        x, y = np.nonzero((cos > tau) & (lower if i == j else ids[left][:, None] != ids[right][None, :]))
-        a, b = ids[left[x]], ids[right[y]]
-        return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b), "cosine": cos[x, y]})
+    parts = max(1, -(-first[0] * 8 * (first[1] or 0) // PART_BYTES))
+    clean = clean.repartition(max(1, min(256, -(-first[0] // BLOCK))), "id").withColumn("own", F.pmod(F.xxhash64("id"), F.lit(parts)).cast("int"))
+    clean = materialize(clean, "vectors")
+    out = None
+    for part in range(parts):
+        held = clean.filter(F.col("own") == part).select("id", "v").toArrow().combine_chunks()
+        shared = clean.sparkSession.sparkContext.broadcast((np.asarray(held["id"].combine_chunks()), np.asarray(held["v"].combine_chunks().flatten()).reshape(len(held), -1) if len(held) else None))
+        found = clean.filter(F.col("own") >= part).mapInArrow(_beside(part, shared, tau, use, names), schema)
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+def _beside(part: int, shared, tau: float, use, names: list[str]):
+    def run(batches):
+        other_ids, other = shared.value
+        if other is None:
+            return
+        norm = np.sqrt((other * other).sum(axis=1))
+        other = other / np.where(norm > 0, norm, 1.0)[:, None]
+        for batch in batches:
+            for start in range(0, len(batch), BLOCK):
+                rows = batch.slice(start, BLOCK)
+                ids, m, own = np.asarray(rows.column(0)), _unit_matrix(rows.column(1)), np.asarray(rows.column(2))
+                for at in range(0, len(other), 8 * BLOCK):
+                    right = slice(at, at + 8 * BLOCK)
+                    cos = m @ other[right].T
+                    x, y = np.nonzero((cos > tau) & ((own[:, None] != part) | (ids[:, None] < other_ids[right][None, :])))
+                    made = use(ids, m, other_ids[right], other[right])(x, y, cos[x, y])
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in made], names)
 
-    return dealt.groupBy(*keys, "i", "j").applyInArrow(within, "a bigint, b bigint, cosine double")
+    return run
 
 
 def bands_for(tau: float, bits: int, recall: float) -> int:
@@ -104,6 +131,54 @@ def bands_for(tau: float, bits: int, recall: float) -> int:
     return max(1, math.ceil(math.log(1.0 - recall) / math.log(1.0 - same)))
 
 
+class Buckets:
+    """Random hyperplanes: the bucket of a unit vector in each band, and its sketch. ``close_pairs_lsh`` and ``lsh_recall`` share it."""
+
+    def __init__(self, size: int, tau: float, bits: int, recall: float, seed: int):
+        self.bits, self.bands = bits, bands_for(tau, bits, recall)
+        rng = np.random.default_rng(seed)
+        self.planes, self.others = rng.standard_normal((size, self.bands * bits)), rng.standard_normal((size, SKETCH))
+
+    def __call__(self, m: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        code = ((m @ self.planes > 0).reshape(len(m), self.bands, self.bits) * (1 << np.arange(self.bits))).sum(axis=2)
+        return code.astype(np.int32), np.packbits(m @ self.others > 0, axis=1)
+
+
+def most_differing(tau: float) -> float:
+    """Share of sketch bits that may differ: four standard deviations above what is expected at the threshold."""
+    share = math.acos(tau) / math.pi
+    return share + 4.0 * math.sqrt(max(share * (1.0 - share), 1e-4) / SKETCH)
+
+
+def lsh_recall(vectors: DataFrame, taus: list[float], key: str = "vec_id", vec: str = "embedding", bits: int = 6, recall: float = 0.97, seed: int = 3) -> DataFrame:
+    """(tau, pairs, found, recall): pairs above each threshold, and those that ``close_pairs_lsh`` at the lowest one gives.
+
+    That search compares all pairs of a bucket, so it gives a pair exactly if some bucket has both and their sketches do
+    not rule it out. Both are decided here where the exact way meets the pair; no pair is written.
+    """
+    low = min(taus)
+    most = most_differing(low)
+
+    def hits(ids, m, other_ids, other):
+        buckets = Buckets(m.shape[1], low, bits, recall, seed)
+        left, right = buckets(m), [np.concatenate(c) for c in zip(*[buckets(other[i : i + BLOCK]) for i in range(0, len(other), BLOCK)])]
+
+        def rows(x, y, cos):
+            hit = np.zeros(len(x), dtype=bool)
+            for i in range(0, len(x), 16 * BLOCK):
+                a, b = x[i : i + 16 * BLOCK], y[i : i + 16 * BLOCK]
+                same = (left[0][a] == right[0][b]).any(axis=1)
+                hit[i : i + 16 * BLOCK] = same & (np.bitwise_count(left[1][a] ^ right[1][b]).sum(axis=1, dtype=np.int64) <= most * SKETCH)
+            above = [cos > t for t in taus]
+            return [np.array(taus, dtype=np.float64), np.array([c.sum() for c in above], dtype=np.int64), np.array([(c & hit).sum() for c in above], dtype=np.int64)]
+
+        return rows
+
+    counted = _all_pairs(vectors, low, key, vec, hits, ["tau", "pairs", "found"], "tau double, pairs bigint, found bigint")
+    summed = counted.groupBy("tau").agg(F.sum("pairs").alias("pairs"), F.sum("found").alias("found")).filter("pairs > 0")
+    return summed.select("tau", "pairs", "found", (F.col("found") / F.col("pairs")).alias("recall"))
+
+
 def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: str = "embedding", bits: int = 6, recall: float = 0.97, seed: int = 3, block: int = BLOCK) -> DataFrame:
     """(a, b, cosine): pairs with cosine above tau that agree in all bits of some band; at least ``recall`` of the pairs
     at ``tau`` in expectation, and more of closer ones.
@@ -112,21 +187,18 @@ def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: st
     is left out. A sketch rules a pair out only where it is four standard deviations below the threshold.
     """
     clean = materialize(usable(vectors, key, vec), "vectors")
-    bands = bands_for(tau, bits, recall)
-    share = math.acos(tau) / math.pi
-    most = share + 4.0 * math.sqrt(max(share * (1.0 - share), 1e-4) / SKETCH)  #: differing share of sketch bits
+    most = most_differing(tau)
 
     def bucket(batches):
+        buckets = None
         for batch in batches:
             m = _unit_matrix(batch.column(1))
-            rng = np.random.default_rng(seed)
-            sign = m @ rng.standard_normal((m.shape[1], bands * bits)) > 0
-            code = (sign.reshape(len(m), bands, bits) * (1 << np.arange(bits))).sum(axis=2)
-            sketch = np.packbits(m @ rng.standard_normal((m.shape[1], SKETCH)) > 0, axis=1)
+            buckets = buckets or Buckets(m.shape[1], tau, bits, recall, seed)
+            (code, sketch), bands = buckets(m), buckets.bands
             row = np.repeat(np.arange(len(m)), bands)
             ids = np.asarray(batch.column(0))
             yield pa.RecordBatch.from_arrays(
-                [pa.array(ids[row]), pa.array([sketch[r].tobytes() for r in range(len(m))], pa.binary()).take(pa.array(row)), pa.array(np.tile(np.arange(bands, dtype=np.int32), len(m))), pa.array(code.ravel().astype(np.int32))],
+                [pa.array(ids[row]), pa.array([sketch[r].tobytes() for r in range(len(m))], pa.binary()).take(pa.array(row)), pa.array(np.tile(np.arange(bands, dtype=np.int32), len(m))), pa.array(code.ravel())],
                 ["id", "sketch", "band", "code"],
             )
 
