@@ -361,3 +361,17 @@ def test_documents_are_numbered_without_moving_their_texts(spark):
     twice = df.unionByName(df.filter("id = 7"))
     assert sorted(r.n for r in numbered_by_id(twice, "id", "n").collect()) == list(range(1, 13))
     assert ordinal(df, ["id"], [F.floor(F.col("id") / 4096)], "n").count() == len(ids)
+
+
+def test_close_pairs_are_decided_beside_packed_vectors_or_by_joins(spark, monkeypatch):
+    rng = np.random.default_rng(5)
+    base = rng.integers(0, 4, (12, 20))
+    rows = [(i, [float(x) for x in base[i % 12] + (rng.random(20) < 0.1) * (0.5 if i % 2 else 1)]) for i in range(90)] + [(90, [0.0] * 20)]
+    vectors = spark.createDataFrame(rows, "tu_id bigint, vec array<double>")
+    want = {(r.a, r.b): round(r.cosine, 9) for r in diversity.close_pairs_exact(vectors, 0.9, "tu_id", "vec").collect()}
+    for limit, tile in ((diversity.BESIDE_BYTES, 1024), (0, 1024), (diversity.BESIDE_BYTES, 7)):
+        monkeypatch.setattr(diversity, "BESIDE_BYTES", limit)
+        monkeypatch.setattr(diversity, "TILE", tile)
+        found = diversity.close_pairs_lsh(vectors, 0.9, "tu_id", "vec", bits=2, recall=0.999999, block=1 << 20)
+        assert {(r.a, r.b): round(r.cosine, 9) for r in found.collect()} == want
+    assert diversity.bits_for(1000, 6) == 6 and diversity.bits_for(1_200_000, 6) == 8

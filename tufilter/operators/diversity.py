@@ -3,7 +3,8 @@
 ``exact``: all pairs above the threshold, compared in blocks of bounded size, for small tables.
 ``lsh``: pairs that share a bucket of random-hyperplane bits in some band. A bucket carries ids and sign sketches only; large
 buckets are cut into blocks and all pairs of blocks are compared, so the number of bands alone decides the recall.
-Vectors are joined to the pairs that the sketches leave, and the cosine is exact.
+The pairs that the sketches leave are decided by packed vectors, which are broadcast or, where there are many, joined to them;
+the cosine is exact.
 ``window``: compares a unit with the units ranked just before it.
 Greedy keeping (best first, drop what is too close to something kept) is reached by rounds in which every unit that is
 better than all its undecided neighbours stays and its neighbours go; the result equals the sequential walk.
@@ -27,6 +28,9 @@ from tufilter.sources.tables import materialize
 EXACT_BYTES = 256 << 20  #: the exact way is refused above this size of all vectors
 PART_BYTES = 8 << 20  #: vectors that a task of the exact way holds
 BLOCK = 512
+BUCKET = 16384  #: vectors of a bucket that one task compares
+TILE = 1024
+BESIDE_BYTES = 48 << 20  #: packed vectors that are broadcast to the buckets, at most
 SKETCH = 256  #: sign bits that a bucket compares
 
 
@@ -131,6 +135,11 @@ def bands_for(tau: float, bits: int, recall: float) -> int:
     return max(1, math.ceil(math.log(1.0 - recall) / math.log(1.0 - same)))
 
 
+def bits_for(n: int, bits: int) -> int:
+    """Hyperplanes of a band: more than ``bits`` where buckets would hold more than half of ``BUCKET`` of the ``n`` vectors."""
+    return max(bits, min(20, math.ceil(math.log2(max(1, 2 * n / BUCKET)))))
+
+
 class Buckets:
     """Random hyperplanes: the bucket of a unit vector in each band, and its sketch. ``close_pairs_lsh`` and ``lsh_recall`` share it."""
 
@@ -179,56 +188,146 @@ def lsh_recall(vectors: DataFrame, taus: list[float], key: str = "vec_id", vec:
     return summed.select("tau", "pairs", "found", (F.col("found") / F.col("pairs")).alias("recall"))
 
 
-def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: str = "embedding", bits: int = 6, recall: float = 0.97, seed: int = 3, block: int = BLOCK) -> DataFrame:
+def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: str = "embedding", bits: int = 6, recall: float = 0.97, seed: int = 3, block: int = BUCKET) -> DataFrame:
     """(a, b, cosine): pairs with cosine above tau that agree in all bits of some band; at least ``recall`` of the pairs
     at ``tau`` in expectation, and more of closer ones.
 
     A bucket of more than ``block`` vectors is cut into blocks, and every pair of blocks is compared: nothing in a bucket
-    is left out. A sketch rules a pair out only where it is four standard deviations below the threshold.
+    is left out. A sketch rules a pair out only where it is four standard deviations below the threshold. Buckets are sized
+    first, in a pass that moves no row; then a vector is moved once for each band, and in a large bucket once for each block.
     """
     clean = materialize(usable(vectors, key, vec), "vectors")
     most = most_differing(tau)
+    n, size = clean.agg(F.count("*"), F.max(F.size("v"))).first()
+    bits = bits_for(n, bits)
+
+    def pack(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), _pack(batch.column(1))], ["id", "v"])
 
-    def bucket(batches):
+    packed = materialize(clean.mapInArrow(pack, "id bigint, v binary"), "packed")
+    beside = None
+    if (packed.agg(F.sum(F.length("v"))).first()[0] or 0) + 16 * n <= BESIDE_BYTES:
+        held = packed.sort("id").toArrow().combine_chunks()
+        beside = clean.sparkSession.sparkContext.broadcast(Vectors(np.asarray(held["id"]), held["v"].combine_chunks() if len(held) else pa.array([], pa.binary()), size))
+
+    def coded(batches):
         buckets = None
         for batch in batches:
-            m = _unit_matrix(batch.column(1))
-            buckets = buckets or Buckets(m.shape[1], tau, bits, recall, seed)
-            (code, sketch), bands = buckets(m), buckets.bands
-            row = np.repeat(np.arange(len(m)), bands)
-            ids = np.asarray(batch.column(0))
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(ids[row]), pa.array([sketch[r].tobytes() for r in range(len(m))], pa.binary()).take(pa.array(row)), pa.array(np.tile(np.arange(bands, dtype=np.int32), len(m))), pa.array(code.ravel())],
-                ["id", "sketch", "band", "code"],
-            )
-
-    rows = materialize(clean.mapInArrow(bucket, "id bigint, sketch binary, band int, code int"), "bands")
-    sizes = rows.groupBy("band", "code").agg(F.count("*").alias("n")).filter("n > 1")
-    keyed = rows.join(F.broadcast(sizes), ["band", "code"])  # at most bands * 2^bits rows
-    k = F.ceil(F.col("n") / block).cast("int")
-    own = F.pmod(F.xxhash64("id", F.lit(1)), k).cast("int")
-    dealt = keyed.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), k - 1)))
-    dealt = dealt.select("band", "code", "id", "sketch", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+            for start in range(0, len(batch), 4 * BLOCK):
+                rows = batch.slice(start, 4 * BLOCK)
+                m = _unit_matrix(rows.column(1))
+                buckets = buckets or Buckets(m.shape[1], tau, bits, recall, seed)
+                yield np.asarray(rows.column(0)), *buckets(m)
+
+    def count(batches):
+        n = None
+        for _, code, _ in coded(batches):
+            at = (np.arange(code.shape[1]) << bits) + code
+            n = np.bincount(at.ravel(), minlength=code.shape[1] << bits) + (0 if n is None else n)
+        if n is not None:
+            at = np.flatnonzero(n)
+            yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(n[at])], ["bucket", "n"])
+
+    counted = clean.mapInArrow(count, "bucket bigint, n bigint").groupBy("bucket").agg(F.sum("n").alias("n")).filter("n > 1").toArrow()  # at most bands * 2^bits rows
+    blocks = np.zeros(bands_for(tau, bits, recall) << bits, dtype=np.int64)  # of each bucket; none where a vector is alone
+    blocks[np.asarray(counted["bucket"])] = -(-np.asarray(counted["n"]) // block)
+    shared = clean.sparkSession.sparkContext.broadcast(blocks)
+
+    def deal(batches):
+        blocks = shared.value
+        for ids, code, sketch in coded(batches):
+            at = ((np.arange(code.shape[1]) << bits) + code).ravel()
+            row = np.repeat(np.arange(len(ids)), code.shape[1])
+            k = blocks[at]
+            # a vector goes once to each pair of blocks that its own is in; most buckets are one block
+            copy = np.repeat(np.arange(len(at)), k)
+            other = np.arange(len(copy)) - np.repeat(np.cumsum(k) - k, k)
+            own = (((ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(33)).astype(np.int64))[row[copy]] % k[copy]
+            flat = pa.FixedSizeBinaryArray.from_buffers(pa.binary(SKETCH // 8), len(ids), [None, pa.py_buffer(np.ascontiguousarray(sketch))]).cast(pa.binary())
+            columns = [pa.array(at[copy]), pa.array(ids[row[copy]]), flat.take(pa.array(row[copy])), *[pa.array(c.astype(np.int32)) for c in (own, np.minimum(own, other), np.maximum(own, other))]]
+            yield pa.RecordBatch.from_arrays(columns, ["bucket", "id", "sketch", "own", "i", "j"])
+
+    dealt = clean.mapInArrow(deal, "bucket bigint, id bigint, sketch binary, own int, i int, j int")
 
     def within(t: pa.Table) -> pa.Table:
         ids, own = np.asarray(t["id"].combine_chunks()), np.asarray(t["own"].combine_chunks())
         words = np.frombuffer(b"".join(t["sketch"].to_pylist()), dtype=np.uint64).reshape(len(ids), -1)
         i, j = t["i"][0].as_py(), t["j"][0].as_py()
         left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
-        differ = np.zeros((len(left), len(right)), dtype=np.int32)
-        for w in range(words.shape[1]):
-            differ += np.bitwise_count(words[left, w][:, None] ^ words[right, w][None, :])
-        order = ids[left][:, None] < ids[right][None, :] if i == j else ids[left][:, None] != ids[right][None, :]
-        x, y = np.nonzero((differ <= most * SKETCH) & order)
-        a, b = ids[left[x]], ids[right[y]]
-        return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b)})
-
-    pairs = materialize(dealt.groupBy("band", "code", "i", "j").applyInArrow(within, "a bigint, b bigint").distinct(), "pairs")
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    unit = clean.select("id", "v", F.sqrt(dot(F.col("v"), F.col("v"))).alias("norm"))
-    side = lambda c: unit.select(F.col("id").alias(c), F.col("v").alias(f"v{c}"), F.col("norm").alias(f"n{c}"))
-    cosine = F.coalesce(F.try_divide(dot(F.col("va"), F.col("vb")), F.col("na") * F.col("nb")), F.lit(0.0))
-    return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", cosine.alias("cosine")).filter(F.col("cosine") > tau)
+        found = []
+        for p in range(0, len(left), TILE):
+            for q in range(p if i == j else 0, len(right), TILE):  # tiles of one block meet once
+                a, b = left[p : p + TILE], right[q : q + TILE]
+                differ = np.zeros((len(a), len(b)), dtype=np.uint16)
+                for w in range(words.shape[1]):
+                    differ += np.bitwise_count(words[a, w][:, None] ^ words[b, w][None, :])
+                x, y = np.nonzero(differ <= most * SKETCH)
+                met = ids[a[x]] < ids[b[y]] if i == j and p == q else ids[a[x]] != ids[b[y]]
+                x, y = x[met], y[met]
+                if beside is None:
+                    found.append((ids[a[x]], ids[b[y]], np.zeros(len(x))))
+                elif len(x):
+                    (some, x), (others, y) = np.unique(x, return_inverse=True), np.unique(y, return_inverse=True)
+                    some, others = ids[a[some]], ids[b[others]]
+                    cos = _cosines(beside.value.of(some), beside.value.of(others), x, y)
+                    above = cos > tau
+                    found.append((some[x[above]], others[y[above]], cos[above]))
+        x, y, cos = [np.concatenate(c) for c in zip(*found)] if found else [np.array([], dtype=np.int64)] * 2 + [np.array([])]
+        return pa.table({"a": np.minimum(x, y), "b": np.maximum(x, y), "cosine": cos})
+
+    met = dealt.groupBy("bucket", "i", "j").applyInArrow(within, "a bigint, b bigint, cosine double").groupBy("a", "b").agg(F.max("cosine").alias("cosine"))
+    if beside is not None:
+        return materialize(met, "pairs")
+    pairs = materialize(met.select("a", "b"), "pairs")
+    side = lambda c: packed.select(F.col("id").alias(c), F.col("v").alias(f"v{c}"))
+
+    @F.arrow_udf("double")
+    def cosine(va: pa.Array, vb: pa.Array) -> pa.Array:
+        out = []
+        for start in range(0, len(va), TILE):
+            m = [Vectors(None, c.slice(start, TILE), size).dense(np.arange(len(c.slice(start, TILE)))) for c in (va, vb)]
+            out.append(_cosines(*m, *[np.arange(len(m[0]))] * 2))
+        return pa.array(np.concatenate(out) if out else np.array([]))
+
+    return materialize(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", cosine("va", "vb").alias("cosine")).filter(F.col("cosine") > tau), "close")
+
+
+def _pack(v: pa.Array) -> pa.Array:
+    """Vectors as bytes: a flag, the places that are not zero, and their values, of a byte each where all are whole and small."""
+    m = np.asarray(v.flatten(), dtype=np.float64).reshape(len(v), -1)
+    row, place = np.nonzero(m)
+    value = m[row, place]
+    small = bool(((value == np.floor(value)) & (value >= 0) & (value < 256)).all())
+    place, value = place.astype(np.uint32 if m.shape[1] > 65536 else np.uint16), value.astype(np.uint8 if small else np.float64)
+    ends = np.cumsum(np.bincount(row, minlength=len(m))).tolist()
+    return pa.array([bytes([small]) + place[s:e].tobytes() + value[s:e].tobytes() for s, e in zip([0, *ends], ends)], pa.binary())
+
+
+class Vectors:
+    """Packed vectors of ``size`` numbers, found by id."""
+
+    def __init__(self, ids: np.ndarray | None, packed: pa.Array, size: int):
+        self.ids, self.packed, self.size = ids, packed, size
+
+    def of(self, ids: np.ndarray) -> np.ndarray:
+        return self.dense(np.searchsorted(self.ids, ids))
+
+    def dense(self, at: np.ndarray) -> np.ndarray:
+        m, kind = np.zeros((len(at), self.size)), np.dtype(np.uint32 if self.size > 65536 else np.uint16)
+        for i, raw in enumerate(self.packed.take(pa.array(at)).to_pylist()):
+            value = np.dtype(np.uint8 if raw[0] else np.float64)
+            n = (len(raw) - 1) // (kind.itemsize + value.itemsize)
+            m[i, np.frombuffer(raw, kind, n, 1)] = np.frombuffer(raw, value, n, 1 + n * kind.itemsize)
+        return m
+
+
+def _cosines(left: np.ndarray, right: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Cosines of the pairs of rows at the places ``x`` and ``y``; 0 for a vector of zeros."""
+    norm = [np.sqrt((m * m).sum(axis=1)) for m in (left, right)]
+    dot = np.concatenate([np.einsum("ij,ij->i", left[x[i : i + 4 * BLOCK]], right[y[i : i + 4 * BLOCK]]) for i in range(0, max(1, len(x)), 4 * BLOCK)])
+    scale = norm[0][x] * norm[1][y]
+    return np.where(scale > 0, dot / np.where(scale > 0, scale, 1.0), 0.0)
 
 
 def keep_best(scored: DataFrame, pairs: DataFrame, key: str = "tu_id", score: str = "score", max_rounds: int = 200) -> DataFrame:
