@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from tufilter.operators import classify, diversity, lm, rules
+from tufilter.operators import classify, diversity, lm, packedlm, rules
 from tufilter.operators import select as selection
 from tufilter.sources import fixtures
 from tufilter.streaming import units as streams
@@ -74,6 +74,50 @@ def test_modified_discounts(spark, sentences):
     assert 0 < lm.token_probabilities(sentences, ["id"], model).agg(F.min("p")).first()[0] < 1
 
 
+HELD = ["a b c", "d z a", "", "z z", "c a b d", "a b c a b", None]
+
+
+@pytest.mark.parametrize("part, modified, unknown", [(packedlm.PART, True, "exclude"), (5, False, "include"), (5, True, "include")])
+def test_packed_trigrams_give_the_perplexities_of_the_joined_ones(spark, sentences, monkeypatch, part, modified, unknown):
+    monkeypatch.setattr(packedlm, "PART", part)
+    joined, packed = lm.train_kn(lm.ngram_counts(sentences, 3), 3, modified=modified), packedlm.train(sentences, modified)
+    assert isinstance(packed, packedlm.PackedModel) and packed.n_parts == (1 if part > 100 else 4)
+    held = spark.createDataFrame(list(enumerate(HELD)) + [(0, "b a")], "id bigint, text string").repartition(3, "id")
+    for end in (True, False):
+        want = {r.id: r.ppl for r in lm.perplexity(held, ["id"], joined, end=end, unknown=unknown).collect()}
+        got = {r.id: r.ppl_text for r in packedlm.perplexities(held, ["id"], {"text": packed}, end, unknown).collect()}
+        assert {k: v for k, v in got.items() if v is not None} == pytest.approx(want) and set(got) == set(range(len(HELD)))
+
+
+def test_packed_trigrams_move_few_bytes(spark):
+    """2,000 sentences of 40 words: at most 16 bytes are shuffled for a token and its answer."""
+    rng = random.Random(5)
+    text = spark.createDataFrame([(i, " ".join(rng.choice("abcdefghij") + rng.choice("klmnop") for _ in range(40))) for i in range(2000)], "id bigint, text string").repartition(2)
+    found = packedlm.perplexities(text, ["id"], {"text": packedlm.train(text)})
+    written = lambda: spark._jsc.sc().statusStore().executorList(True).apply(0).totalShuffleWrite()
+    before = written()
+    assert found.count() == 2000
+    assert written() - before < 2000 * 41 * 16  # bytes
+
+
+def test_a_model_that_cannot_be_packed_is_joined(spark, sentences, monkeypatch):
+    joined = lm.train_kn(lm.ngram_counts(sentences, 3), 3)
+    want = {r.id: r.ppl for r in lm.perplexity(sentences, ["id"], joined).collect()}
+    for limit in ("MOST_WORDS", "MOST_MIDDLE"):
+        with monkeypatch.context() as m:
+            m.setattr(packedlm, limit, 3)
+            other = packedlm.train(sentences)
+        assert isinstance(other, lm.NgramModel)
+        assert {r.id: r.ppl_text for r in packedlm.perplexities(sentences, ["id"], {"text": other}).collect()} == pytest.approx(want)
+
+
+def test_packed_trigrams_of_no_sentence(spark, sentences):
+    empty = packedlm.train(sentences.filter("id < 0"))
+    joined = lm.train_kn(lm.ngram_counts(sentences.filter("id < 0"), 3), 3)
+    want = {r.id: r.ppl for r in lm.perplexity(sentences, ["id"], joined).collect()}
+    assert {r.id: r.ppl_text for r in packedlm.perplexities(sentences, ["id"], {"text": empty}).collect()} == pytest.approx(want)
+
+
 def test_perplexity_of_a_uniform_unigram_is_the_vocabulary_size(spark):
     text = spark.createDataFrame([(1, "a b c d")], "id bigint, text string")
     model = lm.train_addk(lm.ngram_counts(text, 1), 1, k=1e-12)

@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 from tufilter.functions.alignment import lang_match, length_score
 from tufilter.functions.entities import COSINE_KINDS, KINDS, allcaps_word_ratio, bag_cosine, caps_word_ratio, entity_presence, extract_entities
 from tufilter.operators.langid import detect_by_stopwords
-from tufilter.operators.lm import NgramModel, perplexity
+from tufilter.operators.lm import NgramModel
+from tufilter.operators.packedlm import PackedModel, perplexities
 
 
 @dataclass(frozen=True)
@@ -39,8 +40,8 @@ def feature_names(config: FeatureConfig = FeatureConfig()) -> list[str]:
     return [n for n in names if n not in config.drop]
 
 
-def assemble_features(units: DataFrame, config: FeatureConfig = FeatureConfig(), lm_src: NgramModel | None = None, lm_tgt: NgramModel | None = None) -> DataFrame:
-    """tu_id, the features, and the label columns that are there.
+def assemble_features(units: DataFrame, config: FeatureConfig = FeatureConfig(), lm_src: PackedModel | NgramModel | None = None, lm_tgt: PackedModel | NgramModel | None = None, beside: tuple[str, ...] = ()) -> DataFrame:
+    """tu_id, the features, and the label columns that are there, and other columns of ``units`` named by ``beside``.
 
     Languages that are detected already (src_det, tgt_det) are used as they are, whatever the detector.
     lang_match is constant on units that passed the language rule; it is kept for fidelity and can be dropped. A null
@@ -62,8 +63,7 @@ def assemble_features(units: DataFrame, config: FeatureConfig = FeatureConfig(),
             "align_score": F.coalesce("align_score", F.lit(0.0)),
         })
     if "fluency" in config.groups:
-        for side, lm in (("src", lm_src), ("tgt", lm_tgt)):
-            ppl = perplexity(df.select("tu_id", side), ["tu_id"], lm, c=side).select("tu_id", F.log("ppl").alias(f"log_ppl_{side}"))
-            df = df.join(ppl, "tu_id", "left").withColumn(f"log_ppl_{side}", F.coalesce(f"log_ppl_{side}", F.lit(0.0)))
+        ppl = perplexities(units.select("tu_id", "src", "tgt"), ["tu_id"], {"src": lm_src, "tgt": lm_tgt})
+        df = df.join(ppl, "tu_id", "left").withColumns({f"log_ppl_{side}": F.coalesce(F.log(f"ppl_{side}"), F.lit(0.0)) for side in ("src", "tgt")})
     names = feature_names(config)
-    return df.select("tu_id", *[F.col(n).cast("double").alias(n) for n in names], *[c for c in keep if c not in names])
+    return df.select("tu_id", *[F.col(n).cast("double").alias(n) for n in names], *[c for c in keep if c not in names], *beside)

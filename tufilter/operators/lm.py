@@ -86,7 +86,10 @@ def train_kn(counts: DataFrame, order: int, discount: float = 0.75, modified: bo
 
 def _discounts(table: DataFrame) -> list[float]:
     """Three discounts from the numbers of n-grams seen one to four times (a row of four numbers)."""
-    n1, n2, n3, n4 = table.agg(*[F.count_if(F.col("n") == k) for k in (1, 2, 3, 4)]).first()
+    return discounts_of(*table.agg(*[F.count_if(F.col("n") == k) for k in (1, 2, 3, 4)]).first())
+
+
+def discounts_of(n1: int, n2: int, n3: int, n4: int) -> list[float]:
     y = n1 / (n1 + 2 * n2) if n1 + 2 * n2 else 0.5
     raw = [1 - 2 * y * (n2 / n1 if n1 else 0), 2 - 3 * y * (n3 / n2 if n2 else 0), 3 - 4 * y * (n4 / n3 if n3 else 0)]
     return [min(max(v, 0.0), k) for v, k in zip(raw, (1.0, 2.0, 3.0))]

@@ -7,7 +7,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tufilter.operators import annotate, classify, diversity, features, lm, rerank, rules
+from tufilter.operators import annotate, classify, diversity, features, lm, packedlm, rerank, rules
 from tufilter.operators.select import budget_levels
 from tufilter.sources.tables import load_table, materialize
 
@@ -41,6 +41,13 @@ def unit_vectors(units: DataFrame) -> DataFrame:
     return diversity.segment_vector(units.select("tu_id", F.concat_ws(" ", "src", "tgt").alias("_both")), "tu_id", "_both")
 
 
+def language_model(docs: DataFrame, lang: str, config: PipelineConfig) -> packedlm.PackedModel | lm.NgramModel:
+    sentences, tag = lm.lm_corpus(docs, lang), f"pipe-{lang}"
+    if config.lm_order == 3:
+        return packedlm.train(sentences, config.lm_modified, tag=tag)
+    return lm.train_kn(lm.ngram_counts(sentences, config.lm_order), config.lm_order, modified=config.lm_modified, tag=tag)
+
+
 def filter_units(units: DataFrame, docs: DataFrame, config: PipelineConfig = PipelineConfig()) -> DataFrame:
     """All units with score (-100 or the probability), rank_score and the two selection flags.
 
@@ -50,7 +57,7 @@ def filter_units(units: DataFrame, docs: DataFrame, config: PipelineConfig = Pip
     ruled = rules.apply_rules(units, config.rules)
     marked = materialize(ruled.select("tu_id", "rule_reason", "gold_label", F.col("src_words").cast("bigint").alias("words")), "verdicts")
     passed = materialize(ruled.filter("passed").select(*units.columns, F.col("src_words").cast("bigint").alias("words"), "src_det", "tgt_det"), "survivors")
-    models = [lm.train_kn(lm.ngram_counts(lm.lm_corpus(docs, lang), config.lm_order), config.lm_order, modified=config.lm_modified, tag=f"pipe-{lang}") for lang in config.rules.langs]
+    models = [language_model(docs, lang, config) for lang in config.rules.langs]
     matrix = materialize(features.assemble_features(passed, config.features, *models), "matrix")
     sample = annotate.auto_label(annotate.draw_training(matrix, annotate.draw_size(matrix.count(), config.draw, config.draw_share)), config.threshold)
     model = classify.train_classifier(sample, features.feature_names(config.features))
