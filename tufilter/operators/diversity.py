@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tufilter.functions.text import hash_number, text
-from tufilter.sources.tables import materialize
+from tufilter.sources.tables import give_back, materialize
 
 EXACT_BYTES = 256 << 20  #: the exact way is refused above this size of all vectors
 PART_BYTES = 8 << 20  #: vectors that a task of the exact way holds
@@ -210,6 +210,8 @@ def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: st
     if (packed.agg(F.sum(F.length("v"))).first()[0] or 0) + 16 * n <= BESIDE_BYTES:
         held = packed.sort("id").toArrow().combine_chunks()
         beside = clean.sparkSession.sparkContext.broadcast(Vectors(np.asarray(held["id"]), held["v"].combine_chunks() if len(held) else pa.array([], pa.binary()), size))
+        del held
+        give_back()
 
     def coded(batches):
         buckets = None

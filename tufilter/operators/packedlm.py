@@ -23,7 +23,7 @@ from pyspark.sql import types as T
 
 from tufilter.functions.text import ratio, tokens
 from tufilter.operators import lm
-from tufilter.sources.tables import materialize
+from tufilter.sources.tables import give_back, materialize
 
 BITS = 21  #: of a word's place
 LOW = (1 << BITS) - 1
@@ -202,6 +202,7 @@ def train(sentences: DataFrame, modified: bool = False, discount: float = 0.75,
     words = spark.sparkContext.broadcast(Vocabulary(hashes, places))
     size = FIRST + len(n)
     del hashes, n, places
+    give_back()
 
     def count(batches):
         vocabulary = words.value
@@ -227,7 +228,10 @@ def train(sentences: DataFrame, modified: bool = False, discount: float = 0.75,
     mass = float(d.sum() / total) if total else 1.0
     first = np.full(size, mass * floor)
     first[at] = (before - d) / max(total, 1) + mass * floor
-    return PackedModel(parts.select("part", "codes", "n"), n_parts, words, spark.sparkContext.broadcast(first), mass, (cuts[1], cuts[2]), floor)
+    shared = spark.sparkContext.broadcast(first)
+    del at, before, d, first
+    give_back()
+    return PackedModel(parts.select("part", "codes", "n"), n_parts, words, shared, mass, (cuts[1], cuts[2]), floor)
 
 
 def _hashes(c: str):
