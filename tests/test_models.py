@@ -445,3 +445,63 @@ def test_a_written_table_leaves_no_shuffle_files(spark):
         time.sleep(0.2)
     assert not shuffles() - before
     assert made.count() == 7
+
+
+def _alike(n: int, seed: int) -> np.ndarray:
+    rng = np.random.default_rng(seed)
+    return rng.integers(0, 4, (n // 2, 20)).repeat(2, axis=0) + (rng.random((n // 2 * 2, 20)) < 0.1)
+
+
+def test_passes_over_bands_join_nothing_and_write_only_close_pairs(spark, monkeypatch):
+    m = _alike(120, 3).astype(float)
+    vectors = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(m)], "tu_id bigint, vec array<double>")
+    want = {(r.a, r.b) for r in diversity.close_pairs_exact(vectors, 0.9, "tu_id", "vec").collect()}
+    written, plain = [], diversity.materialize
+
+    def seen(df, tag):
+        out = plain(df, tag)
+        written.append((tag, out, df._jdf.queryExecution().optimizedPlan().toString()))
+        return out
+
+    monkeypatch.setattr(diversity, "materialize", seen)
+    monkeypatch.setattr(diversity, "BESIDE_BYTES", 0)
+    found = diversity.close_pairs_lsh(vectors, 0.9, "tu_id", "vec", bits=3, recall=0.999999, block=16)
+    assert {(r.a, r.b) for r in found.collect()} == want and found.count() == len(want)
+    assert not any("Join" in plan for _, _, plan in written)
+    passes = [out for tag, out, _ in written if tag == "pairs"]
+    assert len(passes) == -(-diversity.bands_for(0.9, 3, 0.999999) // diversity.PASS) > 1
+    for out in passes:
+        rows = [(r.a, r.b) for r in out.collect()]
+        assert len(rows) == len(set(rows)) and set(rows) <= want
+
+
+def test_bits_follow_from_the_work_they_leave(spark):
+    assert diversity.cheapest_bits(700, 0.3, 0.6, 0.0) <= 6
+    few, many, alike = (diversity.cheapest_bits(n, 0.9, 0.9999, like) for n, like in ((10_000, 0.0), (1_000_000, 0.0), (1_000_000, 0.35)))
+    assert few < many < 20 and alike > 8
+
+
+@pytest.mark.parametrize("size", [20, 300])
+def test_packed_vectors_come_back(size):
+    import pyarrow as pa
+
+    rng = np.random.default_rng(1)
+    whole = np.where(rng.random((9, size)) < 0.2, rng.integers(0, 256, (9, size)), 0).astype(float)
+    whole[3] = 0
+    broken = np.where(rng.random((5, size)) < 0.3, rng.standard_normal((5, size)), 0.0)
+    packed = pa.concat_arrays([diversity._pack(pa.array(m.tolist())) for m in (whole, broken)])
+    assert (diversity._dense(packed, size) == np.concatenate([whole, broken])).all()
+    assert (diversity._dense(packed.slice(2, 8), size) == np.concatenate([whole, broken])[2:10]).all()
+
+
+def test_each_close_pair_is_one_narrow_link(spark, monkeypatch):
+    m = _alike(80, 4).astype(float)
+    vectors = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(m)], "tu_id bigint, vec array<double>")
+    pairs = diversity.close_pairs_exact(vectors, 0.9, "tu_id", "vec").localCheckpoint()
+    close = {(r.a, r.b) for r in pairs.collect()}
+    scores = {i: float((i * 37) % 11) for i in range(80)}
+    links, plain = [], diversity.materialize
+    monkeypatch.setattr(diversity, "materialize", lambda df, tag: links.append(df) or plain(df, tag) if tag == "links" else plain(df, tag))
+    kept = diversity.keep_best(spark.createDataFrame(list(scores.items()), "tu_id bigint, score double"), pairs)
+    assert {r.tu_id for r in kept.collect()} == greedy(scores, close)
+    assert links[0].count() == len(close) > 10 and links[0].columns == ["x", "y"]

@@ -1,10 +1,9 @@
 """Diversity of a selection by cosine similarity (the vectors and thresholds are ours; the reference gives none).
 
 ``exact``: all pairs above the threshold, compared in blocks of bounded size, for small tables.
-``lsh``: pairs that share a bucket of random-hyperplane bits in some band. A bucket carries ids and sign sketches only; large
-buckets are cut into blocks and all pairs of blocks are compared, so the number of bands alone decides the recall.
-The pairs that the sketches leave are decided by packed vectors, which are broadcast or, where there are many, joined to them;
-the cosine is exact.
+``lsh``: pairs that share a bucket of random-hyperplane bits in some band. Packed vectors go to their buckets, where all pairs
+are compared; large buckets are cut into blocks and all pairs of blocks meet, so the number of bands alone decides the recall.
+Bands are taken a few at a time, so the disk holds a few copies of the vectors and not one for each band; the cosine is exact.
 ``window``: compares a unit with the units ranked just before it.
 Greedy keeping (best first, drop what is too close to something kept) is reached by rounds in which every unit that is
 better than all its undecided neighbours stays and its neighbours go; the result equals the sequential walk.
@@ -15,7 +14,10 @@ zeros has cosine 0 to all.
 
 from __future__ import annotations
 
+import ctypes
+import functools
 import math
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -23,15 +25,17 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tufilter.functions.text import hash_number, text
-from tufilter.sources.tables import give_back, materialize
+from tufilter.sources.tables import materialize
 
 EXACT_BYTES = 256 << 20  #: the exact way is refused above this size of all vectors
 PART_BYTES = 8 << 20  #: vectors that a task of the exact way holds
 BLOCK = 512
 BUCKET = 16384  #: vectors of a bucket that one task compares
+BLOCK_BYTES = 64 << 20  #: numbers of a block, at most
 TILE = 1024
-BESIDE_BYTES = 48 << 20  #: packed vectors that are broadcast to the buckets, at most
-SKETCH = 256  #: sign bits that a bucket compares
+BESIDE_BYTES = 192 << 20  #: packed vectors that one pass deals to buckets, unless ``PASS`` bands have more
+PASS = 8  #: bands of a pass, at least
+PAIR_S, ROW_S = 7e-9, 8e-6  #: seconds for a pair that is compared and for a vector that is dealt, to weigh bits against bands
 
 
 def segment_vector(df: DataFrame, key: str, c: str, kind: str = "words", size: int = 256, n: int = 3) -> DataFrame:
@@ -140,44 +144,44 @@ def bits_for(n: int, bits: int) -> int:
     return max(bits, min(20, math.ceil(math.log2(max(1, 2 * n / BUCKET)))))
 
 
+def cheapest_bits(n: int, tau: float, recall: float, like: float) -> int:
+    """Hyperplanes of a band for which ``n`` vectors of mean cosine ``like`` take least work: more leave fewer pairs to
+    compare, but need more bands. The recall is the same."""
+    same = 1.0 - math.acos(min(1.0, max(-1.0, like))) / math.pi
+    work = lambda b: bands_for(tau, b, recall) * (ROW_S * n + PAIR_S * n * n / 2 * same**b)
+    return min(range(1, 21), key=work)
+
+
 class Buckets:
-    """Random hyperplanes: the bucket of a unit vector in each band, and its sketch. ``close_pairs_lsh`` and ``lsh_recall`` share it."""
+    """Random hyperplanes: the bucket of a unit vector in each band. ``close_pairs_lsh`` and ``lsh_recall`` share it."""
 
     def __init__(self, size: int, tau: float, bits: int, recall: float, seed: int):
         self.bits, self.bands = bits, bands_for(tau, bits, recall)
-        rng = np.random.default_rng(seed)
-        self.planes, self.others = rng.standard_normal((size, self.bands * bits)), rng.standard_normal((size, SKETCH))
-
-    def __call__(self, m: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        code = ((m @ self.planes > 0).reshape(len(m), self.bands, self.bits) * (1 << np.arange(self.bits))).sum(axis=2)
-        return code.astype(np.int32), np.packbits(m @ self.others > 0, axis=1)
+        self.planes = np.random.default_rng(seed).standard_normal((size, self.bands * bits))
 
-
-def most_differing(tau: float) -> float:
-    """Share of sketch bits that may differ: four standard deviations above what is expected at the threshold."""
-    share = math.acos(tau) / math.pi
-    return share + 4.0 * math.sqrt(max(share * (1.0 - share), 1e-4) / SKETCH)
+    def __call__(self, m: np.ndarray, first: int = 0, end: int | None = None) -> np.ndarray:
+        """Codes of the bands from ``first`` to before ``end``."""
+        end = self.bands if end is None else end
+        signs = m @ self.planes[:, first * self.bits : end * self.bits] > 0
+        return (signs.reshape(len(m), end - first, self.bits) * (1 << np.arange(self.bits))).sum(axis=2).astype(np.int32)
 
 
 def lsh_recall(vectors: DataFrame, taus: list[float], key: str = "vec_id", vec: str = "embedding", bits: int = 6, recall: float = 0.97, seed: int = 3) -> DataFrame:
     """(tau, pairs, found, recall): pairs above each threshold, and those that ``close_pairs_lsh`` at the lowest one gives.
 
-    That search compares all pairs of a bucket, so it gives a pair exactly if some bucket has both and their sketches do
-    not rule it out. Both are decided here where the exact way meets the pair; no pair is written.
+    That search compares all pairs of a bucket, so it gives a pair exactly if some bucket has both. This is decided here
+    where the exact way meets the pair; no pair is written.
     """
     low = min(taus)
-    most = most_differing(low)
 
     def hits(ids, m, other_ids, other):
         buckets = Buckets(m.shape[1], low, bits, recall, seed)
-        left, right = buckets(m), [np.concatenate(c) for c in zip(*[buckets(other[i : i + BLOCK]) for i in range(0, len(other), BLOCK)])]
+        left, right = buckets(m), np.concatenate([buckets(other[i : i + BLOCK]) for i in range(0, len(other), BLOCK)])
 
         def rows(x, y, cos):
             hit = np.zeros(len(x), dtype=bool)
             for i in range(0, len(x), 16 * BLOCK):
-                a, b = x[i : i + 16 * BLOCK], y[i : i + 16 * BLOCK]
-                same = (left[0][a] == right[0][b]).any(axis=1)
-                hit[i : i + 16 * BLOCK] = same & (np.bitwise_count(left[1][a] ^ right[1][b]).sum(axis=1, dtype=np.int64) <= most * SKETCH)
+                hit[i : i + 16 * BLOCK] = (left[x[i : i + 16 * BLOCK]] == right[y[i : i + 16 * BLOCK]]).any(axis=1)
             above = [cos > t for t in taus]
             return [np.array(taus, dtype=np.float64), np.array([c.sum() for c in above], dtype=np.int64), np.array([(c & hit).sum() for c in above], dtype=np.int64)]
 
@@ -192,107 +196,189 @@ def close_pairs_lsh(vectors: DataFrame, tau: float, key: str = "vec_id", vec: st
     """(a, b, cosine): pairs with cosine above tau that agree in all bits of some band; at least ``recall`` of the pairs
     at ``tau`` in expectation, and more of closer ones.
 
-    A bucket of more than ``block`` vectors is cut into blocks, and every pair of blocks is compared: nothing in a bucket
-    is left out. A sketch rules a pair out only where it is four standard deviations below the threshold. Buckets are sized
-    first, in a pass that moves no row; then a vector is moved once for each band, and in a large bucket once for each block.
+    A pass deals the packed vectors to their buckets of some bands. A bucket of more than ``block`` vectors is cut into
+    blocks, and every pair of blocks is compared: nothing in a bucket is left out. A pair is given by the first band of a
+    pass that it shares, and written; the shuffle of a pass is gone before the next.
     """
-    clean = materialize(usable(vectors, key, vec), "vectors")
-    most = most_differing(tau)
-    n, size = clean.agg(F.count("*"), F.max(F.size("v"))).first()
-    bits = bits_for(n, bits)
-
-    def pack(batches):
-        for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), _pack(batch.column(1))], ["id", "v"])
-
-    packed = materialize(clean.mapInArrow(pack, "id bigint, v binary"), "packed")
-    beside = None
-    if (packed.agg(F.sum(F.length("v"))).first()[0] or 0) + 16 * n <= BESIDE_BYTES:
-        held = packed.sort("id").toArrow().combine_chunks()
-        beside = clean.sparkSession.sparkContext.broadcast(Vectors(np.asarray(held["id"]), held["v"].combine_chunks() if len(held) else pa.array([], pa.binary()), size))
-        del held
-        give_back()
-
-    def coded(batches):
-        buckets = None
+    held = materialize(vectors.select(key, vec), "vectors")  # making them may be dear, and they are read twice
+    packed = materialize(usable(held, key, vec).mapInArrow(_packed_batches, "id bigint, v binary, size int"), "packed")
+    n, size, bytes_ = packed.agg(F.count("*"), F.max("size"), F.sum(F.length("v"))).first()
+    if not n:
+        return packed.select(F.col("id").alias("a"), F.col("id").alias("b"), F.lit(0.0).alias("cosine"))
+    like = _mean_cosine(packed, size, n)
+    bits = max(bits_for(n, bits), cheapest_bits(n, tau, recall, like))
+    bands = bands_for(tau, bits, recall)
+    step = max(PASS, BESIDE_BYTES // (bytes_ + 64 * n))
+    block = min(block, max(TILE, BLOCK_BYTES // (8 * size)))
+    out = None
+    for first in range(0, bands, step):
+        found = materialize(_pairs_of_bands(packed, Search(size, tau, bits, recall, seed, block, first, min(bands, first + step)), n), "pairs")
+        out = found if out is None else out.unionByName(found)
+    return out if bands <= step else materialize(out.groupBy("a", "b").agg(F.max("cosine").alias("cosine")), "close")
+
+
+@dataclass(frozen=True)
+class Search:
+    """What a pass of ``close_pairs_lsh`` does: the bands from ``first`` to before ``end``."""
+
+    size: int
+    tau: float
+    bits: int
+    recall: float
+    seed: int
+    block: int
+    first: int
+    end: int
+
+    def coded(self, batches):
+        """(ids, packed vectors, place of the bucket in each band, codes) of a few vectors at a time."""
+        _one_thread()
+        buckets = Buckets(self.size, self.tau, self.bits, self.recall, self.seed)
         for batch in batches:
             for start in range(0, len(batch), 4 * BLOCK):
                 rows = batch.slice(start, 4 * BLOCK)
-                m = _unit_matrix(rows.column(1))
-                buckets = buckets or Buckets(m.shape[1], tau, bits, recall, seed)
-                yield np.asarray(rows.column(0)), *buckets(m)
-
-    def count(batches):
-        n = None
-        for _, code, _ in coded(batches):
-            at = (np.arange(code.shape[1]) << bits) + code
-            n = np.bincount(at.ravel(), minlength=code.shape[1] << bits) + (0 if n is None else n)
-        if n is not None:
-            at = np.flatnonzero(n)
-            yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(n[at])], ["bucket", "n"])
-
-    counted = clean.mapInArrow(count, "bucket bigint, n bigint").groupBy("bucket").agg(F.sum("n").alias("n")).filter("n > 1").toArrow()  # at most bands * 2^bits rows
-    blocks = np.zeros(bands_for(tau, bits, recall) << bits, dtype=np.int64)  # of each bucket; none where a vector is alone
-    blocks[np.asarray(counted["bucket"])] = -(-np.asarray(counted["n"]) // block)
-    shared = clean.sparkSession.sparkContext.broadcast(blocks)
+                m = _dense(rows.column(1), self.size)
+                norm = np.sqrt((m * m).sum(axis=1))
+                code = buckets(m / np.where(norm > 0, norm, 1.0)[:, None], self.first, self.end)
+                yield np.asarray(rows.column(0)), rows.column(1), (np.arange(code.shape[1], dtype=np.int64) << self.bits) + code, code
+
+
+@functools.cache
+def _one_thread() -> None:
+    """A task has one core: the threads of the matrix library would only wait for each other beside it."""
+    with open("/proc/self/maps") as maps:
+        libraries = {line.split()[-1] for line in maps if "openblas" in line}
+    for path in libraries:
+        library = ctypes.CDLL(path)
+        for name in ("scipy_openblas_set_num_threads64_", "scipy_openblas_set_num_threads", "openblas_set_num_threads64_", "openblas_set_num_threads"):
+            if hasattr(library, name):
+                getattr(library, name)(1)
+                break
+
+
+def _pairs_of_bands(packed: DataFrame, search: Search, n: int) -> DataFrame:
+    """(a, b, cosine) of pairs that share a bucket of the bands of ``search``, each once."""
+    shared = None
+    if n > search.block:  # else no bucket is larger
+
+        def count(batches):
+            n = None
+            for _, _, at, _ in search.coded(batches):
+                n = np.bincount(at.ravel(), minlength=at.shape[1] << search.bits) + (0 if n is None else n)
+            if n is not None:
+                at = np.flatnonzero(n)
+                yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(n[at])], ["bucket", "n"])
+
+        sizes = packed.select("id", "v").mapInArrow(count, "bucket bigint, n bigint").groupBy("bucket").agg(F.sum("n").alias("n"))
+        large = materialize(sizes.filter(F.col("n") > search.block), "large").sort("bucket").toArrow()  # a row for ``block`` vectors of a band, at most
+        shared = packed.sparkSession.sparkContext.broadcast((np.asarray(large["bucket"]), -(-np.asarray(large["n"]) // search.block)))
 
     def deal(batches):
-        blocks = shared.value
-        for ids, code, sketch in coded(batches):
-            at = ((np.arange(code.shape[1]) << bits) + code).ravel()
-            row = np.repeat(np.arange(len(ids)), code.shape[1])
-            k = blocks[at]
+        names, blocks = shared.value if shared else (np.array([], dtype=np.int64),) * 2
+        for ids, vectors, at, code in search.coded(batches):
+            flat = at.ravel()
+            row = np.repeat(np.arange(len(ids)), at.shape[1])
+            k = np.ones(len(flat), dtype=np.int64)
+            if len(names):
+                place = np.minimum(np.searchsorted(names, flat), len(names) - 1)
+                k = np.where(names[place] == flat, blocks[place], 1)
             # a vector goes once to each pair of blocks that its own is in; most buckets are one block
-            copy = np.repeat(np.arange(len(at)), k)
+            copy = np.repeat(np.arange(len(flat)), k)
             other = np.arange(len(copy)) - np.repeat(np.cumsum(k) - k, k)
             own = (((ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(33)).astype(np.int64))[row[copy]] % k[copy]
-            flat = pa.FixedSizeBinaryArray.from_buffers(pa.binary(SKETCH // 8), len(ids), [None, pa.py_buffer(np.ascontiguousarray(sketch))]).cast(pa.binary())
-            columns = [pa.array(at[copy]), pa.array(ids[row[copy]]), flat.take(pa.array(row[copy])), *[pa.array(c.astype(np.int32)) for c in (own, np.minimum(own, other), np.maximum(own, other))]]
-            yield pa.RecordBatch.from_arrays(columns, ["bucket", "id", "sketch", "own", "i", "j"])
-
-    dealt = clean.mapInArrow(deal, "bucket bigint, id bigint, sketch binary, own int, i int, j int")
-
-    def within(t: pa.Table) -> pa.Table:
-        ids, own = np.asarray(t["id"].combine_chunks()), np.asarray(t["own"].combine_chunks())
-        words = np.frombuffer(b"".join(t["sketch"].to_pylist()), dtype=np.uint64).reshape(len(ids), -1)
-        i, j = t["i"][0].as_py(), t["j"][0].as_py()
-        left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
-        found = []
+            met = (flat[copy] << 32) | (np.minimum(own, other) << 16) | np.maximum(own, other)
+            side = np.where(own == other, 3, np.where(own < other, 1, 2)).astype(np.int8)
+            codes = pa.FixedSizeBinaryArray.from_buffers(pa.binary(4 * code.shape[1]), len(ids), [None, pa.py_buffer(np.ascontiguousarray(code))]).cast(pa.binary())
+            back = pa.array(row[copy])
+            for start in range(0, len(copy), 16 * BLOCK):
+                some = slice(start, start + 16 * BLOCK)
+                part = back.slice(start, 16 * BLOCK)
+                yield pa.RecordBatch.from_arrays([pa.array(met[some]), pa.array(ids[row[copy[some]]]), pa.array(side[some]), codes.take(part), vectors.take(part)], ["met", "id", "side", "code", "v"])
+
+    dealt = packed.select("id", "v").mapInArrow(deal, "met bigint, id bigint, side tinyint, code binary, v binary")
+
+    def compare(batches):
+        _one_thread()
+        waiting: list[pa.RecordBatch] = []  # of a bucket that goes on
+        for batch in batches:
+            if not len(batch):
+                continue
+            met = np.asarray(batch.column(0))
+            cuts = np.flatnonzero(met[1:] != met[:-1]) + 1
+            if waiting and waiting[-1].column(0)[0].as_py() != met[0]:
+                cuts = np.concatenate([[0], cuts])
+            if len(cuts):
+                yield _found(search, [*waiting, batch.slice(0, cuts[-1])])
+                waiting = []
+            waiting.append(batch.slice(cuts[-1] if len(cuts) else 0))
+        if waiting:
+            yield _found(search, waiting)
+
+    return dealt.repartition("met").sortWithinPartitions("met").mapInArrow(compare, "a bigint, b bigint, cosine double")
+
+
+def _found(search: Search, batches: list[pa.RecordBatch]) -> pa.RecordBatch:
+    """The pairs above tau of whole buckets (or pairs of blocks), whose rows stand together."""
+    t = pa.Table.from_batches(batches)
+    met, ids, side = (np.asarray(t[c].combine_chunks()) for c in ("met", "id", "side"))
+    v, code = t["v"].combine_chunks(), np.frombuffer(b"".join(t["code"].to_pylist()), dtype=np.int32).reshape(len(t), -1)
+    starts = np.concatenate([[0], np.flatnonzero(met[1:] != met[:-1]) + 1, [len(met)]])
+    slack = 1e-6 + 2e-7 * search.size  # more than sums of 32-bit products can be off
+    found, begin, until = [], 0, 0
+    for s, e in zip(starts[:-1].tolist(), starts[1:].tolist()):
+        if e - s < 2:
+            continue
+        if e > until:  # small buckets are unpacked many at a time
+            begin, until = s, int(starts[max(np.searchsorted(starts, e), np.searchsorted(starts, s + 2 * BLOCK, "right") - 1)])
+            m = _dense(v.slice(begin, until - begin), search.size)
+            norm = np.sqrt((m * m).sum(axis=1))
+            low = (m / np.where(norm > 0, norm, 1.0)[:, None]).astype(np.float32)
+        left, right = s + np.flatnonzero(side[s:e] & 1), s + np.flatnonzero(side[s:e] & 2)
+        alone = (side[s] == 3).item()  # one block that meets itself
+        band = int(met[s] >> 32) >> search.bits
         for p in range(0, len(left), TILE):
-            for q in range(p if i == j else 0, len(right), TILE):  # tiles of one block meet once
+            for q in range(p if alone else 0, len(right), TILE):  # tiles of one block meet once
                 a, b = left[p : p + TILE], right[q : q + TILE]
-                differ = np.zeros((len(a), len(b)), dtype=np.uint16)
-                for w in range(words.shape[1]):
-                    differ += np.bitwise_count(words[a, w][:, None] ^ words[b, w][None, :])
-                x, y = np.nonzero(differ <= most * SKETCH)
-                met = ids[a[x]] < ids[b[y]] if i == j and p == q else ids[a[x]] != ids[b[y]]
-                x, y = x[met], y[met]
-                if beside is None:
-                    found.append((ids[a[x]], ids[b[y]], np.zeros(len(x))))
-                elif len(x):
-                    (some, x), (others, y) = np.unique(x, return_inverse=True), np.unique(y, return_inverse=True)
-                    some, others = ids[a[some]], ids[b[others]]
-                    cos = _cosines(beside.value.of(some), beside.value.of(others), x, y)
-                    above = cos > tau
-                    found.append((some[x[above]], others[y[above]], cos[above]))
-        x, y, cos = [np.concatenate(c) for c in zip(*found)] if found else [np.array([], dtype=np.int64)] * 2 + [np.array([])]
-        return pa.table({"a": np.minimum(x, y), "b": np.maximum(x, y), "cosine": cos})
-
-    met = dealt.groupBy("bucket", "i", "j").applyInArrow(within, "a bigint, b bigint, cosine double").groupBy("a", "b").agg(F.max("cosine").alias("cosine"))
-    if beside is not None:
-        return materialize(met, "pairs")
-    pairs = materialize(met.select("a", "b"), "pairs")
-    side = lambda c: packed.select(F.col("id").alias(c), F.col("v").alias(f"v{c}"))
-
-    @F.arrow_udf("double")
-    def cosine(va: pa.Array, vb: pa.Array) -> pa.Array:
-        out = []
-        for start in range(0, len(va), TILE):
-            m = [Vectors(None, c.slice(start, TILE), size).dense(np.arange(len(c.slice(start, TILE)))) for c in (va, vb)]
-            out.append(_cosines(*m, *[np.arange(len(m[0]))] * 2))
-        return pa.array(np.concatenate(out) if out else np.array([]))
-
-    return materialize(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", cosine("va", "vb").alias("cosine")).filter(F.col("cosine") > tau), "close")
+                x, y = np.nonzero(low[a - begin] @ low[b - begin].T > search.tau - slack)
+                x, y = a[x], b[y]
+                new = ids[x] < ids[y] if alone and p == q else ids[x] != ids[y]
+                x, y = x[new], y[new]
+                if not len(x):
+                    continue
+                new = (code[x] == code[y]).argmax(axis=1) == band
+                x, y = x[new], y[new]
+                cos = _cosines(m, x - begin, y - begin, norm)
+                above = cos > search.tau
+                found.append((ids[x[above]], ids[y[above]], cos[above]))
+    x, y, cos = [np.concatenate(c) for c in zip(*found)] if found else [np.array([], dtype=np.int64)] * 2 + [np.array([])]
+    return pa.RecordBatch.from_arrays([pa.array(c) for c in (np.minimum(x, y), np.maximum(x, y), cos)], ["a", "b", "cosine"])
+
+
+def _mean_cosine(packed: DataFrame, size: int, n: int) -> float:
+    """Mean cosine of two vectors drawn at random: the squared length of the mean of all unit vectors."""
+
+    def add(batches):
+        total = np.zeros(size)
+        for batch in batches:
+            for start in range(0, len(batch), 4 * BLOCK):
+                m = _dense(batch.column(0).slice(start, 4 * BLOCK), size)
+                norm = np.sqrt((m * m).sum(axis=1))
+                total += (m / np.where(norm > 0, norm, 1.0)[:, None]).sum(axis=0)
+        yield pa.RecordBatch.from_arrays([pa.array([total.tolist()], pa.list_(pa.float64()))], ["total"])
+
+    summed = packed.select("v").mapInArrow(add, "total array<double>").select(F.posexplode("total").alias("at", "x")).groupBy("at").agg(F.sum("x").alias("x"))
+    return float(sum((r.x / n) ** 2 for r in summed.collect()))  # a row for each number of a vector
+
+
+def _place_kind(size: int) -> np.dtype:
+    return np.dtype(np.uint8 if size <= 256 else np.uint16 if size <= 65536 else np.uint32)
+
+
+def _packed_batches(batches):
+    for batch in batches:
+        if len(batch):
+            size = len(batch.column(1)[0])
+            yield pa.RecordBatch.from_arrays([batch.column(0), _pack(batch.column(1)), pa.array(np.full(len(batch), size, dtype=np.int32))], ["id", "v", "size"])
 
 
 def _pack(v: pa.Array) -> pa.Array:
@@ -301,54 +387,59 @@ def _pack(v: pa.Array) -> pa.Array:
     row, place = np.nonzero(m)
     value = m[row, place]
     small = bool(((value == np.floor(value)) & (value >= 0) & (value < 256)).all())
-    place, value = place.astype(np.uint32 if m.shape[1] > 65536 else np.uint16), value.astype(np.uint8 if small else np.float64)
+    place, value = place.astype(_place_kind(m.shape[1])), value.astype(np.uint8 if small else np.float64)
     ends = np.cumsum(np.bincount(row, minlength=len(m))).tolist()
     return pa.array([bytes([small]) + place[s:e].tobytes() + value[s:e].tobytes() for s, e in zip([0, *ends], ends)], pa.binary())
 
 
-class Vectors:
-    """Packed vectors of ``size`` numbers, found by id."""
-
-    def __init__(self, ids: np.ndarray | None, packed: pa.Array, size: int):
-        self.ids, self.packed, self.size = ids, packed, size
-
-    def of(self, ids: np.ndarray) -> np.ndarray:
-        return self.dense(np.searchsorted(self.ids, ids))
-
-    def dense(self, at: np.ndarray) -> np.ndarray:
-        m, kind = np.zeros((len(at), self.size)), np.dtype(np.uint32 if self.size > 65536 else np.uint16)
-        for i, raw in enumerate(self.packed.take(pa.array(at)).to_pylist()):
-            value = np.dtype(np.uint8 if raw[0] else np.float64)
-            n = (len(raw) - 1) // (kind.itemsize + value.itemsize)
-            m[i, np.frombuffer(raw, kind, n, 1)] = np.frombuffer(raw, value, n, 1 + n * kind.itemsize)
+def _dense(packed: pa.Array, size: int) -> np.ndarray:
+    """Packed vectors of ``size`` numbers as a matrix."""
+    m, kind = np.zeros((len(packed), size)), _place_kind(size)
+    if not len(packed):
         return m
-
-
-def _cosines(left: np.ndarray, right: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
-    """Cosines of the pairs of rows at the places ``x`` and ``y``; 0 for a vector of zeros."""
-    norm = [np.sqrt((m * m).sum(axis=1)) for m in (left, right)]
-    dot = np.concatenate([np.einsum("ij,ij->i", left[x[i : i + 4 * BLOCK]], right[y[i : i + 4 * BLOCK]]) for i in range(0, max(1, len(x)), 4 * BLOCK)])
-    scale = norm[0][x] * norm[1][y]
+    offsets = np.frombuffer(packed.buffers()[1], dtype=np.int32)[packed.offset : packed.offset + len(packed) + 1].astype(np.int64)
+    raw = np.frombuffer(packed.buffers()[2], dtype=np.uint8) if packed.buffers()[2] else np.array([], dtype=np.uint8)
+    flags = raw[offsets[:-1]]
+    for small in (0, 1):
+        rows = np.flatnonzero(flags == small)
+        value = np.dtype(np.uint8 if small else np.float64)
+        n = (offsets[rows + 1] - offsets[rows] - 1) // (kind.itemsize + value.itemsize)
+        if not n.sum():
+            continue
+        row, begin = np.repeat(rows, n), offsets[rows] + 1
+        at = np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
+        place = (np.repeat(begin, n) + at * kind.itemsize)[:, None] + np.arange(kind.itemsize)
+        number = (np.repeat(begin + n * kind.itemsize, n) + at * value.itemsize)[:, None] + np.arange(value.itemsize)
+        m[row, raw[place].view(kind).ravel()] = raw[number].view(value).ravel()
+    return m
+
+
+def _cosines(m: np.ndarray, x: np.ndarray, y: np.ndarray, norm: np.ndarray) -> np.ndarray:
+    """Cosines of the pairs of rows at the places ``x`` and ``y``, given all lengths; 0 for a vector of zeros."""
+    dot = np.concatenate([np.einsum("ij,ij->i", m[x[i : i + 4 * BLOCK]], m[y[i : i + 4 * BLOCK]]) for i in range(0, max(1, len(x)), 4 * BLOCK)])
+    scale = norm[x] * norm[y]
     return np.where(scale > 0, dot / np.where(scale > 0, scale, 1.0), 0.0)
 
 
 def keep_best(scored: DataFrame, pairs: DataFrame, key: str = "tu_id", score: str = "score", max_rounds: int = 200) -> DataFrame:
     """(key) of the units that stay: greedy by score (ties: smaller key) with respect to the given close pairs.
 
-    Each round is two equi joins; only the number of undecided links reaches the driver.
+    Each pair is one link, from the better unit to the worse. A round joins the links by either end; only the number of
+    undecided links reaches the driver.
     """
     rank = scored.select(F.col(key).alias("id"), F.struct((-F.col(score)).alias("s"), F.col(key).alias("k")).alias("r"))
-    both = pairs.select(F.col("a").alias("x"), F.col("b").alias("y")).unionByName(pairs.select(F.col("b").alias("x"), F.col("a").alias("y")))
-    ranked = both.join(rank.select(F.col("id").alias("x"), F.col("r").alias("rx")), "x").join(rank.select(F.col("id").alias("y"), F.col("r").alias("ry")), "y")
-    links = materialize(ranked.select("x", "y", "rx", "ry"), "links")  # x is a unit, y a neighbour
+    side = lambda c: rank.select(F.col("id").alias(c), F.col("r").alias(f"r{c}"))
+    ranked = pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b")
+    first = F.col("ra") < F.col("rb")
+    links = materialize(ranked.select(F.when(first, F.col("a")).otherwise(F.col("b")).alias("x"), F.when(first, F.col("b")).otherwise(F.col("a")).alias("y")), "links")
     gone = None
     for _ in range(max_rounds):
         if not links.take(1):
             break
-        best = links.groupBy("x", "rx").agg(F.min("ry").alias("best")).filter(F.col("rx") < F.col("best")).select("x")
-        dropped = materialize(links.join(best, "x", "left_semi").select(F.col("y").alias("d")).distinct(), "dropped")
+        worse = links.select(F.col("y").alias("x")).distinct()  # units with a better undecided neighbour; the others stay
+        dropped = materialize(links.join(worse, "x", "left_anti").select(F.col("y").alias("d")).distinct(), "dropped")
         gone = dropped if gone is None else gone.unionByName(dropped)
-        rest = links.join(best, "x", "left_anti").join(dropped.withColumnRenamed("d", "x"), "x", "left_anti").join(dropped.withColumnRenamed("d", "y"), "y", "left_anti")
+        rest = links.join(dropped.withColumnRenamed("d", "x"), "x", "left_anti").join(dropped.withColumnRenamed("d", "y"), "y", "left_anti")
         links = materialize(rest, "links")
     else:
         raise RuntimeError("diversity rounds did not settle")
